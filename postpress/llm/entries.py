@@ -3,17 +3,58 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import quality, warc
+from . import bpe, license, mixing, pii, quality, tokenfile, warc
 from .common import table
 
 
+def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Exact licence phrases and notices within their edits, for every document."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return license.scan_documents(docs).drop("spans")
+
+
+def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents mixed to targets by source; words that the mix takes of each."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "source")
+    made = mixing.mix(docs, ["doc_id", "source"])
+    rows = [([s], made.sizes[s], float(t)) for s, t in made.targets.items()]
+    sources = spark.createDataFrame(rows, "member array<string>, source_size long, target double")
+    sources = F.broadcast(sources) if len(rows) <= mixing.SMALL_PLAN else sources
+    out = made.documents.join(sources, F.col("_pattern").eqNullSafe(F.col("member")), "left")
+    return out.select("doc_id", F.col("_size").alias("size"), "source_size", "target", (F.col("_size") * F.col("_copies")).alias("taken"))
+
+
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Counts, base verdict and verdict of the quality rules for every document."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return quality.judge(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
+def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Personal data of every document, by the base patterns and the field."""
+    return pii.find(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+def _vocabulary(name: str) -> str:
+    from postpress import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents' ids written as bit-plane files in doc_id order and read back."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return tokenfile.round_trip(docs, _vocabulary("word_bpe_49k.json")).select("doc_id", "start", "n_tokens", "ids_crc32")
+
+
+def op6_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents encoded by backtracking and decoded by the offset table."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return bpe.encode_digests(docs, _vocabulary("byte_bpe_50k.json"))
+
+
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every page written to WARC archives and read back."""
     pages = table(spark, sf_dir, "pages").select("page_id", "url", "html")
@@ -55,7 +96,7 @@ FROM g"""
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op3_quality_rules, op9_warc)}
+    return {f.__name__: f for f in (op1_license_scan, op2_mixing, op3_quality_rules, op4_pii, op5_token_files, op6_bpe, op9_warc)}
 
 
 def oracle_sql() -> dict[str, str]:
