@@ -11,15 +11,27 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Text bytes that a kernel works on at once.
 CHUNK_BYTES = 4 << 20
 
 
+#: Most bits of a key filter: what is broadcast is bounded (64 MB), whatever the data.
+MOST_BITS = 1 << 29
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def vocabulary(name: str) -> str:
+    """The file of a public tokenizer."""
+    from postpress import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share; set here only where the session has none (tests)."""
     sc = spark.sparkContext
@@ -102,3 +114,21 @@ def ragged_index(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
 
 def column(batch: pa.RecordBatch, name: str) -> pa.Array:
     return batch.column(batch.schema.get_field_index(name))
+
+
+def bit_filter(keys: DataFrame, col: str, expected: int) -> tuple[bytes, int]:
+    """A bit for each key modulo a power of two; at most MOST_BITS, so that its size is bounded. Built by partial sums."""
+    bits = 1 << max(20, min(MOST_BITS.bit_length() - 1, (16 * max(1, expected)).bit_length()))
+    k = F.col(col).bitwiseAND(F.lit(bits - 1)) + 1  # the built-in functions count values from 1
+    rows = keys.groupBy(F.bitmap_bucket_number(k).alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(k)).alias("m")).collect()
+    data = bytearray(bits // 8)
+    step = 4096
+    for r in rows:
+        data[(r.b - 1) * step : (r.b - 1) * step + min(step, len(data))] = bytes(r.m)[: len(data)]
+    return bytes(data), bits
+
+
+def may_hold(data: bytes, bits: int, keys: np.ndarray) -> np.ndarray:
+    at = keys.astype(np.int64) & (bits - 1)
+    # position p of a bucket is bit p % 8 of byte p / 8
+    return (np.frombuffer(data, np.uint8)[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1

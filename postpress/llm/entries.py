@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
+import corpus_pipeline
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, license, mixing, pii, quality, tokenfile, warc
-from .common import table
+from . import ann, bpe, license, mixing, ordermin, pii, quality, suffix, tokenfile, warc
+from .common import table, vocabulary
 
 
 def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -37,22 +38,26 @@ def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
-def _vocabulary(name: str) -> str:
-    from postpress import _tokenizer_assets
-
-    return _tokenizer_assets.path(name)
-
-
 def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents' ids written as bit-plane files in doc_id order and read back."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return tokenfile.round_trip(docs, _vocabulary("word_bpe_49k.json")).select("doc_id", "start", "n_tokens", "ids_crc32")
+    return tokenfile.round_trip(docs, vocabulary("word_bpe_49k.json")).select("doc_id", "start", "n_tokens", "ids_crc32")
 
 
 def op6_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents encoded by backtracking and decoded by the offset table."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return bpe.encode_digests(docs, _vocabulary("byte_bpe_50k.json"))
+    return bpe.encode_digests(docs, vocabulary("byte_bpe_50k.json"))
+
+
+def op7_prefix_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 20 nearest rows found for each row whose id is divisible by 20."""
+    return ann.search(table(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
+
+
+def op8_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes of every document less all 200-byte strings that occur elsewhere."""
+    return suffix.remove_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -61,6 +66,11 @@ def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(pages).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op10_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The near-duplicate class of every document."""
+    return ordermin.classes(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def _quality_sql() -> str:
     stops = ", ".join("'" + w + "'" for w in sorted({w for ws in quality.STOP_WORDS.values() for w in ws}))
     chars = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
@@ -95,8 +105,11 @@ SELECT page_id, n AS payload_bytes, h AS payload_digest,
 FROM g"""
 
 
+OPERATORS = (op1_license_scan, op2_mixing, op3_quality_rules, op4_pii, op5_token_files, op6_bpe, op7_prefix_forest, op8_suffix_dedup, op9_warc, op10_order_minhash)
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_license_scan, op2_mixing, op3_quality_rules, op4_pii, op5_token_files, op6_bpe, op9_warc)}
+    return {f.__name__: f for f in OPERATORS} | {"pipeline": corpus_pipeline.run}
 
 
 def oracle_sql() -> dict[str, str]:
