@@ -6,7 +6,7 @@ chance that falls with their edit distance, order included. Texts that share a s
 a link if its edit similarity, 1 - distance / longer length in words, is at least 0.8, found by alignment in a band.
 
 Equal texts are grouped by digest first, so that only different texts are compared. Buckets of up to ALL_PAIRS different
-texts compare all of them. In a larger bucket each text meets a leader, another one in each bucket, and its neighbours in
+texts compare all of them. In a larger bucket each text meets the leader, the text of least hash, and its neighbour in
 the order of another sketch: linear work whatever the bucket holds, and as texts that are alike share most of the
 SKETCHES buckets, each meets many of the others. No text is left out and no bucket is cut.
 
@@ -32,7 +32,7 @@ SIMILARITY = 0.8
 #: Different texts up to which a bucket compares all pairs.
 ALL_PAIRS = 12
 #: Neighbours that a text of a larger bucket meets, besides the leader.
-NEIGHBOURS = 2
+NEIGHBOURS = 1
 #: Parts that the rows of one digest are dealt into when classes go back to documents.
 SALTS = 16
 
@@ -129,39 +129,69 @@ def sketches(labelled: np.ndarray, begin: np.ndarray, number: int = SKETCHES, se
 # --- alignment ------------------------------------------------------------------------------------------------
 
 
-def _band(a: list[np.ndarray], b: list[np.ndarray], width: int) -> np.ndarray:
-    """Edit distances of many pairs at once inside a band of `width` on both sides (an upper bound beyond it)."""
-    p, rows = len(a), max(len(x) for x in a)
+#: Words that a match is followed over at once.
+STRIDE = 16
+#: Diagonals of all pairs that are aligned at once.
+MOST_CELLS = 1 << 20
+
+
+def _flat(texts: list[np.ndarray], pad: int) -> tuple[np.ndarray, np.ndarray]:
+    """All words in a row with a pad behind each text (words are odd, pads even), and where each begins."""
+    size = np.array([len(t) + STRIDE + 1 for t in texts])
+    at = np.cumsum(size) - size
+    out = np.full(int(size.sum()), pad, np.uint32)
+    for t, k in zip(texts, at.tolist(), strict=True):
+        out[k : k + len(t)] = t
+    return out, at
+
+
+def _band(a: list[np.ndarray], b: list[np.ndarray], limits: np.ndarray) -> np.ndarray:
+    """Edit distances of many pairs at once, -1 over the limits.
+
+    The band is walked by diagonals: after e edits, each of the 2 e + 1 diagonals around the first knows the
+    farthest place it can reach; a step adds an edit and follows the match behind it.
+    """
+    p, most = len(a), int(limits.max())
     la, lb = np.array([len(x) for x in a]), np.array([len(x) for x in b])
-    side = 2 * width + 1
-    # 0 stands for no word: words are never 0 here
-    left = np.zeros((p, rows), np.uint32)
-    right = np.zeros((p, max(lb.max(), rows) + 2 * width + 1), np.uint32)
-    for k in range(p):
-        left[k, : la[k]] = a[k]
-        right[k, width : width + lb[k]] = b[k]
-    far = np.int32(1 << 20)
-    lane = np.arange(side, dtype=np.int32)
-    cost = np.where(lane < width, far, lane - width)[None, :].repeat(p, 0).astype(np.int32)
-    result = np.where(la == 0, lb, far).astype(np.int64)
-    for i in range(1, rows + 1):
-        # lane j: i words of a against i + j - width words of b
-        miss = left[:, i - 1 : i] != right[:, i - 1 : i - 1 + side]
-        new = cost + miss
-        new[:, :-1] = np.minimum(new[:, :-1], cost[:, 1:] + 1)
-        if i <= width:
-            new[:, : width - i] = far
-            new[:, width - i] = i
-        new -= lane
-        np.minimum.accumulate(new, axis=1, out=new)
-        new += lane
-        cost = new
-        done = np.flatnonzero(la == i)
-        if len(done):
-            at = lb[done] - i + width
-            fits = (at >= 0) & (at < side)
-            result[done[fits]] = cost[done[fits], at[fits]]
-    return result
+    left, left_at = _flat(a, 0)
+    right, right_at = _flat(b, 2)
+    goal, mid, none = lb - la, most + 1, np.int64(-(1 << 40))
+    far = np.full((p, 2 * most + 3), none, np.int64)
+    out = np.full(p, -1, np.int64)
+    steps = np.arange(STRIDE)
+
+    def follow(pair: np.ndarray, i: np.ndarray, k: np.ndarray) -> np.ndarray:
+        x, y = left_at[pair] + i, right_at[pair] + i + k
+        live = np.flatnonzero(left[x] == right[y])
+        run = np.zeros(len(i), np.int64)
+        while len(live):
+            same = left[(x[live] + run[live])[:, None] + steps] == right[(y[live] + run[live])[:, None] + steps]
+            stop = np.where(same.all(1), STRIDE, same.argmin(1))
+            run[live] += stop
+            live = live[stop == STRIDE]
+        return i + run
+
+    active = np.arange(p)
+    far[:, mid] = follow(active, np.zeros(p, np.int64), np.zeros(p, np.int64))
+    out[(goal == 0) & (far[:, mid] >= la)] = 0
+    for e in range(1, most + 1):
+        active = active[(out[active] < 0) & (limits[active] >= e)]
+        if not len(active):
+            break
+        old = far[active, mid - e - 1 : mid + e + 2]
+        k = np.arange(-e, e + 1)
+        new = np.maximum(np.maximum(old[:, 1:-1] + 1, old[:, :-2]), old[:, 2:] + 1)
+        new = np.minimum(new, np.minimum(la[active, None], lb[active, None] - k))
+        # diagonals from which the edits left don't lead to the end are given up
+        useful = (new >= 0) & (new + k >= 0) & (np.abs(k - goal[active, None]) <= limits[active, None] - e)
+        who, col = np.nonzero(useful)
+        new[~useful] = none
+        new[who, col] = follow(active[who], new[who, col], k[col])
+        far[active, mid - e : mid + e + 1] = new
+        near = np.flatnonzero(np.abs(goal[active]) <= e)
+        there = new[near, goal[active[near]] + e] >= la[active[near]]
+        out[active[near[there]]] = e
+    return out
 
 
 def distances(pairs: list[tuple[np.ndarray, np.ndarray]], similarity: float = SIMILARITY) -> np.ndarray:
@@ -189,28 +219,16 @@ def distances(pairs: list[tuple[np.ndarray, np.ndarray]], similarity: float = SI
         low = max(len(a) - int(np.isin(a, b).sum()), len(b) - int(np.isin(b, a).sum()), abs(len(a) - len(b)))
         if low <= limit:
             rest.append((k, low, a, b))
-    width = 8
-    while rest:
-        again = []
-        rest.sort(key=lambda x: len(x[2]))
-        todo = [x for x in rest if x[1] <= width]
-        again += [x for x in rest if x[1] > width]
-        start = 0
-        while start < len(todo):
-            stop, cells = start, 0
-            while stop < len(todo) and (stop == start or cells < 1_000_000):
-                cells += (2 * width + 1) * 8 + len(todo[stop][2]) + len(todo[stop][3])
-                stop += 1
-            part = todo[start:stop]
-            got = _band([x[2] for x in part], [x[3] for x in part], width)
-            for x, d in zip(part, got, strict=True):
-                if d <= width:
-                    if d <= limits[x[0]]:
-                        out[x[0]] = d
-                elif width < limits[x[0]]:
-                    again.append(x)
-            start = stop
-        rest, width = again, width * 3
+    rest.sort(key=lambda x: limits[x[0]])
+    start = 0
+    while start < len(rest):
+        stop = start + 1
+        while stop < len(rest) and (stop + 1 - start) * (2 * limits[rest[stop][0]] + 3) < MOST_CELLS:
+            stop += 1
+        part = rest[start:stop]
+        at = np.array([x[0] for x in part])
+        out[at] = _band([x[2] for x in part], [x[3] for x in part], limits[at])
+        start = stop
     return out
 
 
@@ -245,7 +263,7 @@ def candidate_pairs(reps: DataFrame) -> DataFrame:
     small = each.where(F.col("size") <= ALL_PAIRS).groupBy("key").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n"))).alias("m"))
     small = small.select(F.explode(F.flatten(F.transform("m", lambda x, i: F.transform(F.filter(F.slice(F.col("m"), i + 2, ALL_PAIRS), lambda y: close(x["n"], y["n"])), lambda y: F.struct(x["doc_id"].alias("a"), y["doc_id"].alias("b")))))).alias("p")).select("p.a", "p.b")
 
-    large = each.where(F.col("size") > ALL_PAIRS).withColumn("lead", F.min(F.struct(F.xxhash64("doc_id", "key").alias("h"), F.col("doc_id"), F.col("n"))).over(bucket))
+    large = each.where(F.col("size") > ALL_PAIRS).withColumn("lead", F.min(F.struct(F.xxhash64("doc_id").alias("h"), F.col("doc_id"), F.col("n"))).over(bucket))
     line = bucket.orderBy("other", "n", "doc_id")
     met = [F.struct(F.col("lead.doc_id"), F.col("lead.n"))] + [F.lag(F.struct("doc_id", "n"), j).over(line) for j in range(1, NEIGHBOURS + 1)]
     large = large.withColumn("met", F.array(*met)).select("doc_id", "n", F.explode("met").alias("o")).where(F.col("o").isNotNull()).where(close(F.col("n"), F.col("o.n")))

@@ -36,7 +36,7 @@ def test_distances_equal_dynamic_programming():
                 del b[min(i, len(b) - 1)]
             elif b:
                 b[min(i, len(b) - 1)] = r.randint(1, 30)
-        pairs.append((np.array(a, np.uint32), np.array(b, np.uint32)))
+        pairs.append((np.array(a, np.uint32) * 2 + 1, np.array(b, np.uint32) * 2 + 1))
     for (a, b), got in zip(pairs, ordermin.distances(pairs), strict=True):
         want = distance(a.tolist(), b.tolist())
         assert got == (want if want <= int(0.2 * max(len(a), len(b)) + 1e-9) else -1)
