@@ -1 +1 @@
-
+"""Incremental index segments."""
