@@ -22,7 +22,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import bit_filter, chunks, column, materialise, may_hold, ragged_index
@@ -31,6 +31,8 @@ from .ordermin import _powers, mix64
 SPAN, GRAM = 200, 40
 #: Bytes whose suffix arrays are built at once.
 LANE_BYTES = 1 << 20
+#: Different segments of an anchor beyond which their strings are compared by digests, spread over all tasks.
+HOT_KINDS = 1000
 #: Parts that the rows of one digest are dealt into.
 SALTS = 16
 
@@ -46,26 +48,29 @@ def suffix_arrays(text: np.ndarray, lanes: np.ndarray) -> np.ndarray:
     nowhere else in it. The result holds, in each text's range, its places in suffix order.
     """
     n = len(text)
-    lane = np.repeat(np.arange(len(lanes) - 1), np.diff(lanes))
+    kind = np.int64  # the width that indexing works with
+    lanes = np.asarray(lanes, kind)
+    lane = np.repeat(np.arange(len(lanes) - 1, dtype=kind), np.diff(lanes))
     # places are counted from 1 in each lane; a guard in front of each lane is smaller than all
-    guard = np.arange(len(lanes) - 1)
-    at = np.arange(n) + lane + 1  # place with guards
+    guard = np.arange(len(lanes) - 1, dtype=kind)
+    at = np.arange(n, dtype=kind) + lane + kind(1)  # place with guards
     size_all = n + len(lanes) - 1
     base = lanes[:-1]
 
-    slots = np.lexsort((text, lane))  # by first symbol; slot numbers are those of the result
+    # by first symbol; slot numbers are those of the result
+    slots = np.argsort(lane.astype(np.int64) << 16 | text, kind="stable").astype(kind)
     ranked, owner = text[slots], lane[slots]
     new = np.ones(n, bool)
     new[1:] = (ranked[1:] != ranked[:-1]) | (owner[1:] != owner[:-1])
-    starts = np.flatnonzero(new)
-    group = np.full(size_all, -1, np.int64)
+    starts = np.flatnonzero(new).astype(kind)
+    group = np.full(size_all, -1, kind)
     group[at[slots]] = np.repeat(starts, np.diff(np.append(starts, n)))
-    size = np.zeros(n, np.int64)
+    size = np.zeros(n, kind)
     size[starts] = np.diff(np.append(starts, n))
     held = at[slots]  # place in each slot
-    where = np.empty(size_all, np.int64)
-    where[held] = np.arange(n)
-    prev = np.arange(size_all) - 1
+    where = np.empty(size_all, kind)
+    where[held] = np.arange(n, dtype=kind)
+    prev = np.arange(size_all, dtype=kind) - kind(1)
     moving = np.zeros(size_all, bool)
 
     high = lanes[1:].copy()
@@ -74,7 +79,7 @@ def suffix_arrays(text: np.ndarray, lanes: np.ndarray) -> np.ndarray:
         top = high[live]
         first = group[held[top - 1]]
         width = top - first
-        members = held[ragged_index(first, width)]
+        members = held[_ragged(first, width, kind)]
         mine = np.repeat(first, width)
         # previous smaller group: all places passed over belong to this group or to a higher one
         back = prev[members]
@@ -91,23 +96,23 @@ def suffix_arrays(text: np.ndarray, lanes: np.ndarray) -> np.ndarray:
         head = np.ones(len(seen), bool)
         head[1:] = seen[1:] != seen[:-1]
         cut = np.flatnonzero(head)
-        movers, times = seen[cut], np.diff(np.append(cut, len(seen)))
+        movers, times = seen[cut], np.diff(np.append(cut, len(seen))).astype(kind)
         # a place that is followed more often by the group's prefix comes later in its own group
-        order = np.lexsort((times, group[movers]))
+        order = np.argsort(group[movers].astype(np.int64) << 31 | times, kind="stable")
         movers, times = movers[order], times[order]
         old = group[movers]
         fresh = np.ones(len(movers), bool)
         fresh[1:] = (old[1:] != old[:-1]) | (times[1:] != times[:-1])
         lead = np.ones(len(movers), bool)
         lead[1:] = old[1:] != old[:-1]
-        heads = np.flatnonzero(lead)
-        number = np.diff(np.append(heads, len(movers)))
+        heads = np.flatnonzero(lead).astype(kind)
+        number = np.diff(np.append(heads, len(movers))).astype(kind)
         parents = old[heads]
         stay = parents + size[parents] - number  # first slot of the moved part
-        spot = np.repeat(stay - heads, number) + np.arange(len(movers))
+        spot = np.repeat(stay - heads, number) + np.arange(len(movers), dtype=kind)
         # swap movers into the end of their group's range
         moving[movers] = True
-        inside = ragged_index(stay, number)
+        inside = _ragged(stay, number, kind)
         moved_out = movers[where[movers] < np.repeat(stay, number)]
         if len(moved_out):
             kept = held[inside]
@@ -117,14 +122,14 @@ def suffix_arrays(text: np.ndarray, lanes: np.ndarray) -> np.ndarray:
         moving[movers] = False
         held[spot], where[movers] = movers, spot
         begins = spot[fresh]
-        sizes = np.diff(np.append(np.flatnonzero(fresh), len(movers)))
+        sizes = np.diff(np.append(np.flatnonzero(fresh), len(movers))).astype(kind)
         size[parents] -= number
         size[begins] = sizes
         group[movers] = np.repeat(begins, sizes)
 
     # emit: slots of a group are filled from its first on, in the order in which the suffixes behind are reached
-    free = np.arange(n)
-    out = np.full(n, -1, np.int64)
+    free = np.arange(n, dtype=kind)
+    out = np.full(n, -1, kind)
     placed = np.zeros(size_all, bool)
     placed[guard + lanes[:-1]] = True
     ends = at[lanes[1:][np.diff(lanes) > 0] - 1]
@@ -136,8 +141,8 @@ def suffix_arrays(text: np.ndarray, lanes: np.ndarray) -> np.ndarray:
     while len(live):
         begin = done[live]
         stop = free[group[out[begin]]]
-        source = out[ragged_index(begin, stop - begin)]
-        rank = np.arange(len(source))
+        source = out[_ragged(begin, stop - begin, kind)]
+        rank = np.arange(len(source), dtype=kind)
         found_place, found_rank = [], []
         walk = source - 1
         alive = np.flatnonzero(~placed[walk])
@@ -153,15 +158,20 @@ def suffix_arrays(text: np.ndarray, lanes: np.ndarray) -> np.ndarray:
         if found_place:
             places, ranks = np.concatenate(found_place), np.concatenate(found_rank)
             target = group[places]
-            order = np.lexsort((ranks, target))
+            order = np.argsort(target.astype(np.int64) << 31 | ranks, kind="stable")
             places, target = places[order], target[order]
             lead = np.ones(len(target), bool)
             lead[1:] = target[1:] != target[:-1]
             heads = np.flatnonzero(lead)
-            number = np.diff(np.append(heads, len(target)))
-            out[np.repeat(free[target[heads]] - heads, number) + np.arange(len(target))] = places
+            number = np.diff(np.append(heads, len(target))).astype(kind)
+            out[np.repeat(free[target[heads]] - heads.astype(kind), number) + np.arange(len(target), dtype=kind)] = places
             free[target[heads]] += number
-    return out - lane - 1
+    return out - lane - kind(1)
+
+
+def _ragged(starts: np.ndarray, lengths: np.ndarray, kind) -> np.ndarray:
+    ends = np.cumsum(lengths, dtype=kind)
+    return np.arange(ends[-1] if len(ends) else 0, dtype=kind) + np.repeat(starts - (ends - lengths), lengths)
 
 
 def repeated_starts(segments: list[bytes], bounds: np.ndarray, span: int = SPAN) -> list[np.ndarray]:
@@ -217,10 +227,10 @@ def segments_of(raw: np.ndarray, off: np.ndarray, span: int = SPAN, gram: int =
     total = np.zeros(n + 1, np.uint64)
     np.cumsum((raw.astype(np.uint64) + _U(1)) * up[:-1], out=total[1:])
     grams = mix64((total[gram:] - total[:-gram]) * down[: n - gram + 1])
-    bits = _U(max(1, int(n).bit_length()))
-    packed = (grams >> bits << bits) | np.arange(len(grams), dtype=np.uint64)
+    # the hash's upper half decides, of equal ones the first place does: nothing depends on how texts are batched
+    packed = (grams >> _U(32) << _U(32)) | np.arange(len(grams), dtype=np.uint64)
     least = window_least(packed, span - gram + 1)
-    anchor = (least & ((_U(1) << bits) - _U(1))).astype(np.int64)
+    anchor = (least & _U(0xFFFFFFFF)).astype(np.int64)
     inside = np.zeros(len(anchor) + 1, np.int32)  # starts whose string ends in its own text
     long = np.flatnonzero(np.diff(off) >= span)
     np.add.at(inside, off[long], 1)
@@ -265,7 +275,7 @@ def segment_tables(docs: DataFrame, span: int = SPAN, id_col: str = "doc_id", te
     facts = table.select("doc_id", "digest", "n_bytes", F.col("sha").alias("whole_sha256"))
 
     # the row with the least id stands for equal texts, so that no list is aggregated
-    copies = materialise(facts.groupBy("digest", "n_bytes").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id")).alias("rep")), "texts")
+    copies = materialise(facts.groupBy("digest", "n_bytes").agg(F.count("*").alias("copies"), F.min("doc_id").alias("rep")), "texts")
     whole = copies.where((F.col("copies") > 1) & (F.col("n_bytes") >= span)).select("digest")
     return table, copies, whole
 
@@ -288,8 +298,8 @@ def _occurrences(table: DataFrame, data: bytes, bits: int) -> DataFrame:
 
 
 def _bytes_of(texts: DataFrame, wanted: DataFrame, span: int) -> DataFrame:
-    """(h, s, data) of wanted (h, s, digest, first, number) segments."""
-    lists = wanted.groupBy("digest").agg(F.collect_list(F.struct("first", "number", "h", "s")).alias("w"))  # segments of one text
+    """(h, s, hot, data) of wanted (h, s, hot, digest, first, number) segments."""
+    lists = wanted.groupBy("digest").agg(F.collect_list(F.struct("first", "number", "h", "s", "hot")).alias("w"))  # segments of one text
     met = texts.join(lists, "digest")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -298,8 +308,8 @@ def _bytes_of(texts: DataFrame, wanted: DataFrame, span: int) -> DataFrame:
             for text, want in zip(column(batch, "text"), column(batch, "w").to_pylist(), strict=True):
                 data = text.as_buffer().to_pybytes()
                 for x in want:
-                    rows.append((x["h"], x["s"], data[x["first"] : x["first"] + x["number"] + span - 1]))
-                    size += len(rows[-1][2])
+                    rows.append((x["h"], x["s"], x["hot"], data[x["first"] : x["first"] + x["number"] + span - 1]))
+                    size += len(rows[-1][3])
                 if size > 4 << 20:
                     yield _rows(rows)
                     rows, size = [], 0
@@ -307,70 +317,142 @@ def _bytes_of(texts: DataFrame, wanted: DataFrame, span: int) -> DataFrame:
                 yield _rows(rows)
 
     def _rows(rows):
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int64(), pa.binary()), strict=True)], ["h", "s", "data"])
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int64(), pa.bool_(), pa.binary()), strict=True)], ["h", "s", "hot", "data"])
+
+    return met.select("text", "w").mapInArrow(run, "h long, s long, hot boolean, data binary")
 
-    return met.select("text", "w").mapInArrow(run, "h long, s long, data binary")
+
+RUNS = "h long, s long, inner_first int, inner_last int"
 
 
 def _compare(rows: DataFrame, span: int) -> DataFrame:
     """(h, s, inner_first, inner_last): runs of repeated starts inside segments that differ from others of their anchor."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[int, int, bytes]] = []
-        size = 0
-
-        def work(items):
-            keys = np.array([x[0] for x in items], np.int64)
-            bounds = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1], [True]]))
+        # groups of like size are sorted together: lanes step on until the longest of them is done
+        waiting: dict[int, list[list]] = {}
+        sizes: dict[int, int] = {}
+        group: list[tuple[int, int, bytes]] = []
+
+        def work(groups):
+            flat = [x for g in groups for x in g]
+            bounds = np.concatenate([[0], np.cumsum([len(g) for g in groups])])
             out = []
-            for (h, s, _), starts in zip(items, repeated_starts([x[2] for x in items], bounds, span), strict=True):
+            for (h, s, _), starts in zip(flat, repeated_starts([x[2] for x in flat], bounds, span), strict=True):
                 if len(starts):
                     breaks = np.flatnonzero(np.diff(starts) > 1)
                     out += [(h, s, int(a), int(b)) for a, b in zip(starts[np.concatenate([[0], breaks + 1])], starts[np.append(breaks, len(starts) - 1)], strict=True)]
             cols = zip(*out, strict=True) if out else ([], [], [], [])
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int32(), pa.int32()), strict=True)], ["h", "s", "inner_first", "inner_last"])
 
+        def close():
+            size = sum(len(x[2]) for x in group)
+            level = size.bit_length()
+            waiting.setdefault(level, []).append(list(group))
+            sizes[level] = sizes.get(level, 0) + size
+            if sizes[level] >= LANE_BYTES:
+                sizes[level] = 0
+                yield work(waiting.pop(level))
+
         for batch in batches:
             for x in zip(column(batch, "h").to_pylist(), column(batch, "s").to_pylist(), column(batch, "data").to_pylist(), strict=True):
-                if held and held[-1][:2] == x[:2]:
+                if group and group[-1][:2] == x[:2]:
                     continue  # rows of equal id and text
-                if size >= LANE_BYTES and x[0] != held[-1][0]:
-                    yield work(held)
-                    held, size = [], 0
-                held.append(x)
-                size += len(x[2])
-        if held:
-            yield work(held)
+                if group and group[-1][0] != x[0]:
+                    yield from close()
+                    group.clear()
+                group.append(x)
+        if group:
+            yield from close()
+        for groups in waiting.values():
+            yield work(groups)
 
     n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return rows.repartition(n, "h").sortWithinPartitions("h", "s").mapInArrow(run, "h long, s long, inner_first int, inner_last int")
+    return rows.select("h", "s", "data").repartition(n, "h").sortWithinPartitions("h", "s").mapInArrow(run, RUNS)
+
+
+#: Starts that are judged together in hot groups.
+HOT_BLOCK = 16
+
+
+def hot_blocks(data: bytes, span: int, gram: int = GRAM) -> list[tuple[int, bytes, bytes, list[bytes]]]:
+    """Blocks of a segment's starts: first start, digest of all bytes of the block's strings, of the bytes that all of them
+    share, and of each string. Blocks lie at multiples of HOT_BLOCK from the anchor, so that those of equal strings match; a block that
+    the segment cuts shares the bytes of the whole one."""
+    digest = lambda x: hashlib.blake2b(x, digest_size=16).digest()
+    n = len(data) - span + 1
+    raw = np.frombuffer(data[:span], np.uint8)
+    up, down = _powers(span + 1)
+    total = np.zeros(span + 1, np.uint64)
+    np.cumsum((raw.astype(np.uint64) + _U(1)) * up[:-1], out=total[1:])
+    grams = mix64((total[gram:] - total[:-gram]) * down[: span - gram + 1])
+    anchor = int((grams >> _U(32)).argmin())
+    out = []
+    for left in range(anchor % HOT_BLOCK - HOT_BLOCK, n, HOT_BLOCK):  # where the block would begin if it weren't cut
+        a, b = max(0, left), min(n, left + HOT_BLOCK)
+        if a < b:
+            out.append((a, digest(data[a : b - 1 + span]), digest(data[left + HOT_BLOCK - 1 : left + span]), [digest(data[i : i + span]) for i in range(a, b)]))
+    return out
+
+
+def _compare_hot(rows: DataFrame, span: int) -> DataFrame:
+    """The same for anchors with over HOT_KINDS different segments, whose group must not meet in one task.
+
+    Strings are compared by 128-bit digests. A block of starts whose bytes all stand elsewhere is repeated as a whole; one whose shared
+    bytes stand nowhere else isn't at all; only what is left, about a block for each end of a match, is looked at by start.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = [(h, s, *x) for h, s, data in zip(column(batch, "h").to_pylist(), column(batch, "s").to_pylist(), column(batch, "data").to_pylist(), strict=True) for x in hot_blocks(data, span)]
+            cols = zip(*out, strict=True) if out else [[]] * 6
+            kinds = (pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.list_(pa.binary()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["h", "s", "start", "all", "core", "marks"])
+
+    blocks = rows.select("h", "s", "data").mapInArrow(run, "h long, s long, start int, all binary, core binary, marks array<binary>")
+    blocks = blocks.dropDuplicates(["h", "s", "start"])
+    seen = lambda c: F.count("*").over(Window.partitionBy("h", c, F.size("marks")))
+    judged = materialise(blocks.withColumn("n_all", seen("all")).withColumn("n_core", F.count("*").over(Window.partitionBy("h", "core"))), "hot-blocks")
+    whole = judged.where("n_all > 1").select("h", "s", F.col("start").alias("inner_first"), (F.col("start") + F.size("marks") - 1).alias("inner_last"))
+    open_ = judged.where("n_all = 1 AND n_core > 1").select("h", "s", "start", "marks")
+    # what is left may also meet strings of repeated blocks: of equal ones, one speaks
+    known = judged.where("n_all > 1").dropDuplicates(["h", "all"]).select("h", F.lit(None).cast("long").alias("s"), "start", "marks")
+    each = open_.unionByName(known).select("h", "s", F.posexplode("marks").alias("i", "mark"), "start")
+    found = each.withColumn("n", F.count("*").over(Window.partitionBy("h", "mark"))).where("n > 1 AND s IS NOT NULL")
+    return whole.unionByName(found.select("h", "s", (F.col("start") + F.col("i")).alias("inner_first"), (F.col("start") + F.col("i")).alias("inner_last")))
 
 
 def remove_repeats(docs: DataFrame, span: int = SPAN, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
     """Per document: bytes, removed bytes, removed runs, digest of the rest (and the rest)."""
     table, copies, whole = segment_tables(docs, span, id_col, text_col)
-    # a text's segments once: of equal texts the row with the least id (nulls first) speaks, or all if ids repeat
-    reps = table.join(copies.select("digest", F.col("rep.doc_id").alias("_r")), "digest").where(F.col("doc_id").eqNullSafe(F.col("_r")))
-    single = materialise(reps.select("digest", "n_bytes", "h", "s", "first", "number"), "text-segments")
+    # a text's segments once: of equal texts the row with the least id speaks
+    reps = table.join(copies.select("digest", F.col("rep").alias("_r")), "digest").where(F.col("doc_id").eqNullSafe(F.col("_r")))
+    single = materialise(reps.select("digest", "h", "s", "first", "number"), "text-segments")
+    if single.count() > copies.count():  # rows of equal id and text
+        single = materialise(single.dropDuplicates(["digest"]), "text-segments")
     anchors = single.select(F.explode("h").alias("h")).groupBy("h").count().where("count > 1").select("h")
     anchors = materialise(anchors, "anchors")
     data, bits = bit_filter(anchors, "h", anchors.count())
-    places = materialise(_occurrences(single, data, bits).distinct(), "places")
+    places = materialise(_occurrences(single, data, bits), "places")
     kinds = places.groupBy("h", "s").agg(F.count("*").alias("c"), F.min(F.struct("digest", "first", "number")).alias("rep"))
     per = kinds.groupBy("h").agg(F.sum("c").alias("all"), F.count("*").alias("kinds")).where("all > 1")
     kinds = materialise(kinds.join(per, "h"), "kinds")
     equal = kinds.where("c > 1").select("h", "s", F.lit(None).cast("int").alias("inner_first"), F.lit(None).cast("int").alias("inner_last"))
-    wanted = kinds.where("kinds > 1").select("h", "s", "rep.*")
-    ids = wanted.select(F.xxhash64("digest").alias("k")).distinct()
+    wanted = kinds.where("kinds > 1").select("h", "s", (F.col("kinds") > HOT_KINDS).alias("hot"), "rep.*")
     own = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    texts = _texts(own, copies, ids)
-    found = _compare(_bytes_of(texts, wanted, span), span).join(kinds.where("c = 1").select("h", "s"), ["h", "s"], "left_semi")
+    rows = _bytes_of(_texts(own, copies, wanted.select("digest")), wanted, span)
+    if wanted.where("hot").limit(1).count():
+        rows = materialise(rows, "segment-bytes")
+        apart = _compare(rows.where("not hot"), span).unionByName(_compare_hot(rows.where("hot"), span))
+    else:
+        apart = _compare(rows, span)
+    found = apart.join(kinds.where("c = 1").select("h", "s"), ["h", "s"], "left_semi")
     marks = equal.unionByName(found)
     last = F.coalesce(F.col("inner_last"), F.col("number") - 1)
     cuts = places.join(marks, ["h", "s"]).select("digest", (F.col("first") + F.coalesce("inner_first", F.lit(0))).alias("a"), (F.col("first") + last + span).alias("b"))
     merged = cuts.groupBy("digest").agg(F.sort_array(F.collect_list(F.struct("a", "b"))).alias("cuts"))  # stretches of one text
     merged = materialise(merged.join(whole, "digest", "left_anti"), "cuts")
-    partial = _cut(_texts(own, copies, merged.select(F.xxhash64("digest").alias("k")).distinct()).join(merged, "digest"), with_text).dropDuplicates(["digest"])
+    partial = _cut(_texts(own, copies, merged.select("digest")).join(merged, "digest"), with_text).dropDuplicates(["digest"])
     empty = hashlib.sha256(b"").hexdigest()
     gone = whole.join(copies.select("digest", "n_bytes"), "digest").select("digest", F.col("n_bytes").alias("n_removed"), F.lit(1).cast("long").alias("n_spans"), F.lit(empty).alias("kept_sha256"), *([F.lit(b"").alias("kept")] if with_text else []))
     changed = partial.unionByName(gone).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
@@ -379,19 +461,20 @@ def remove_repeats(docs: DataFrame, span: int = SPAN, id_col: str = "doc_id", te
     return out.select("doc_id", "n_bytes", F.coalesce("n_removed", F.lit(0).cast("long")).alias("n_removed"), F.coalesce("n_spans", F.lit(0).cast("long")).alias("n_spans"), F.coalesce("kept_sha256", "whole_sha256").alias("kept_sha256"), *(["kept"] if with_text else []))
 
 
-def _texts(own: DataFrame, copies: DataFrame, ids: DataFrame) -> DataFrame:
-    """(digest, text) of the texts whose digest's hash is among ids, once each; others are left out before they move."""
-    data, bits = bit_filter(ids, "k", ids.count())
+def _texts(own: DataFrame, copies: DataFrame, digests: DataFrame) -> DataFrame:
+    """(digest, text) of the wanted texts; rows whose id isn't wanted are left out before they move."""
+    reps = copies.join(digests.distinct(), "digest", "left_semi").select("digest", F.col("rep").alias("_r"))
+    keys = reps.select(F.xxhash64("_r").alias("k"))
+    data, bits = bit_filter(keys, "k", keys.count())
     shared = own.sparkSession.sparkContext.broadcast(data)
-    rows = own.withColumn("digest", F.substring(F.unhex(F.sha2(F.col("text").cast("binary"), 256)), 1, 16)).withColumn("k", F.xxhash64("digest"))
     kind = own.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             yield batch.filter(pa.array(may_hold(shared.value, bits, column(batch, "k").to_numpy())))
 
-    kept = rows.mapInArrow(run, f"doc_id {kind}, text string, digest binary, k long")
-    reps = copies.select("digest", F.col("rep.doc_id").alias("_r"))
+    kept = own.withColumn("k", F.xxhash64("doc_id")).mapInArrow(run, f"doc_id {kind}, text string, k long")
+    kept = kept.withColumn("digest", F.substring(F.unhex(F.sha2(F.col("text").cast("binary"), 256)), 1, 16))
     return kept.join(reps, "digest").where(F.col("doc_id").eqNullSafe(F.col("_r"))).select("digest", "text")
 
 

@@ -97,6 +97,17 @@ def test_planted_passages(make_docs):
         assert got[k] == want, (k, texts[k], got[k], want)
 
 
+def test_hot_anchors_equal_brute_force(make_docs, monkeypatch):
+    monkeypatch.setattr(suffix, "HOT_KINDS", 2)
+    test_planted_passages(make_docs)
+    r = random.Random(12)
+    passage = "".join(r.choice("abcdefgh ") for _ in range(420))
+    texts = ["".join(r.choice("klmnop ") for _ in range(r.randint(0, 250))) + passage[r.randint(0, 60) : 420 - r.randint(0, 100)] + "".join(r.choice("klmnop ") for _ in range(r.randint(0, 250))) for _ in range(60)]
+    got = run(make_docs(list(enumerate(texts))))
+    for k, want in enumerate(brute(texts, 200)):
+        assert got[k] == want, k
+
+
 def test_edges(make_docs):
     long = "".join(chr(97 + (i * i + i // 7) % 26) for i in range(600))
     rows = [(1, long), (1, long), (None, "q" + long[:300]), (None, "short"), (4, long[:150])]
