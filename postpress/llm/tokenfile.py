@@ -35,26 +35,25 @@ DOCUMENTS = "part int, number int, place long, doc_id long, inner_start long, n_
 
 
 def to_planes(ids: np.ndarray, mode: str) -> list[bytes]:
-    """Planes of a block, lowest first; bit planes pack eight ids to a byte."""
-    if mode == "byte":
-        return [np.ascontiguousarray(p).tobytes() for p in ids.astype("<u4").view(np.uint8).reshape(-1, 4).T]
-    bits = np.unpackbits(ids.astype("<u4").view(np.uint8).reshape(-1, 4), axis=1, bitorder="little")
-    return [p.tobytes() for p in np.packbits(bits.T, axis=1, bitorder="little")]
-
-
-def from_planes(planes: list[bytes | None], n: int, mode: str) -> np.ndarray:
-    if mode == "byte":
-        out = np.zeros((n, 4), np.uint8)
-        for k, p in enumerate(planes):
-            if p is not None:
-                out[:, k] = np.frombuffer(p, np.uint8)
-        return out.reshape(-1).view("<u4")
-    rows = np.zeros((32, (n + 7) // 8), np.uint8)
+    """Planes of a block, lowest first, empty if all zero; bit planes pack eight ids to a byte."""
+    out = []
+    for quarter in np.ascontiguousarray(ids.astype("<u4").view(np.uint8).reshape(-1, 4).T):
+        used = int(np.bitwise_or.reduce(quarter)) if len(quarter) else 0
+        if mode == "byte":
+            out.append(quarter.tobytes() if used else b"")
+        else:
+            out += [np.packbits(quarter & np.uint8(1 << k), bitorder="little").tobytes() if used >> k & 1 else b"" for k in range(8)]
+    return out
+
+
+def from_planes(planes: list[bytes], n: int, mode: str) -> np.ndarray:
+    quarters = np.zeros((4, n), np.uint8)
     for k, p in enumerate(planes):
-        if p is not None:
-            rows[k] = np.frombuffer(p, np.uint8)
-    bits = np.unpackbits(rows, axis=1, bitorder="little")[:, :n]
-    return np.packbits(np.ascontiguousarray(bits.T), axis=1, bitorder="little").reshape(-1).view("<u4")
+        if p and mode == "byte":
+            quarters[k] = np.frombuffer(p, np.uint8)
+        elif p:
+            quarters[k // 8] |= np.unpackbits(np.frombuffer(p, np.uint8), count=n, bitorder="little") << np.uint8(k % 8)
+    return np.ascontiguousarray(quarters.T).reshape(-1).view("<u4")
 
 
 class PlaneWriter:
@@ -86,7 +85,7 @@ class PlaneWriter:
     def _block(self, ids: np.ndarray) -> None:
         sizes = []
         for plane in to_planes(ids, self.mode):
-            packed = self.press.compress(plane) if any(plane[:64]) or any(plane) else b""
+            packed = self.press.compress(plane) if plane else b""
             sizes.append(len(packed))
             self.parts.append(packed)
         self.index.append([self.at, len(ids), sizes])
@@ -119,7 +118,7 @@ class PlaneReader:
         self.source.seek(at)
         data, planes, p = self.source.read(sum(sizes)), [], 0
         for s in sizes:
-            planes.append(self.unpack.decompress(data[p : p + s]) if s else None)
+            planes.append(self.unpack.decompress(data[p : p + s]) if s else b"")
             p += s
         return from_planes(planes, n, self.meta["mode"])
 
@@ -138,6 +137,8 @@ class PlaneReader:
             yield doc, np.concatenate(pieces) if len(pieces) > 1 else pieces[0]
 
 
+#: Pieces whose ids a worker keeps (twice, while an old table empties), and the longest that it keeps.
+CACHE_PIECES, CACHE_CHARS = 700_000, 48
 _TOKENIZERS: dict = {}
 
 
@@ -154,29 +155,116 @@ def library_tokenizer(path: str):
     return _TOKENIZERS[path]
 
 
+_PIECES: dict = {}
+
+
+def piece_encoder(path: str) -> PieceEncoder:
+    if path not in _PIECES:
+        _PIECES[path] = PieceEncoder(path)
+    return _PIECES[path]
+
+
+def latin(piece: str) -> bool:
+    """Letters alone, of the blocks whose letters no rule joins with their neighbours."""
+    return piece.isalpha() and (piece.isascii() or max(piece) < "\u0180" and "\u0130" not in piece)
+
+
+#: ASCII punctuation but the apostrophe, which can begin a word.
+_TAIL = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
+
+
+def folded(text: str) -> str:
+    """The text in lower case where that is sure to be the library's: in ISO 8859-1. Line ends and tabs as blanks."""
+    try:
+        text.encode("latin-1")
+        text = text.lower()
+    except UnicodeEncodeError:
+        pass
+    return text.replace("\n", " ").replace("\t", " ")
+
+
+class PieceEncoder:
+    """The library's ids of whole texts, piece by piece.
+
+    This vocabulary's rules fold case, drop blanks, split at them and look at no character beyond them: a text's ids are those
+    of its pieces between blanks, one after the other. So each different piece is encoded by the library once, and kept. New
+    pieces go to the library many in one text; the places of its tokens tell whose they are. Punctuation behind letters is
+    a word of its own, so that pieces that differ only by it share their ids. Strings of special tokens aren't folded.
+    """
+
+    def __init__(self, path: str):
+        self.tok, self.kept, self.old = library_tokenizer(path), {}, {}
+        self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        split = [self._split(t) for t in texts]
+        seen = set().union(*split)
+        new = seen.difference(self.kept)
+        if len(self.kept) + len(new) > CACHE_PIECES:
+            self.old, self.kept, new = self.kept, {}, seen  # pieces still in use come over from the old table
+        if self.old:
+            again = new.intersection(self.old)
+            self.kept.update((p, self.old[p]) for p in again)
+            new = new.difference(again)
+        kept, rest, ended = self.kept, {}, []
+        for p in new:
+            word = p.rstrip(_TAIL)
+            if len(word) < len(p) and latin(word):
+                ended.append((p, word, p[len(word) :]))
+        new = new.difference(x[0] for x in ended)
+        new.update(x for e in ended for x in e[1:] if x not in kept)
+        plain = [p for p in new if latin(p)]
+        for p, ids in self._joined(plain):
+            (kept if len(p) <= CACHE_CHARS else rest)[p] = ids
+        others = list(new.difference(plain))
+        for p, e in zip(others, self.tok.encode_batch_fast(others, add_special_tokens=False), strict=True):
+            (kept if len(p) <= CACHE_CHARS else rest)[p] = np.array(e.ids, "<u4").tobytes()
+        get = lambda p: kept[p] if p in kept else rest[p]
+        for p, word, tail in ended:
+            (kept if len(p) <= CACHE_CHARS else rest)[p] = get(word) + get(tail)
+        if rest:
+            return [b"".join(map(get, pieces)) for pieces in split]
+        return [b"".join(map(kept.__getitem__, pieces)) for pieces in split]
+
+    def _split(self, text: str) -> list[str]:
+        low = folded(text)
+        if any(x in low for x in self.special):
+            low = text.replace("\n", " ").replace("\t", " ")
+        return low.split(" ")
+
+    def _joined(self, pieces: list[str]) -> Iterator[tuple[str, bytes]]:
+        """Ids of pieces of letters alone."""
+        for at in range(0, len(pieces), 4096):
+            part = pieces[at : at + 4096]
+            e = self.tok.encode(" ".join(part), add_special_tokens=False)
+            begins = np.cumsum([0, *(len(p) + 1 for p in part)])
+            cuts = np.searchsorted(np.array([o[0] for o in e.offsets]), begins).tolist()
+            data = np.array(e.ids, "<u4").tobytes()
+            for p, a, b in zip(part, cuts, cuts[1:], strict=False):
+                yield p, data[4 * a : 4 * b]
+
+
 def write_tokens(docs: DataFrame, folder: str, vocabulary: str, end_id: int = 2, mode: str = "bit", id_col: str = "doc_id", text_col: str = "text", partitions: int | None = None) -> DataFrame:
     """Encode documents in rising id order into files; the manifest's (part, number) order is the id order."""
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ordered = rows.repartitionByRange(n, F.asc_nulls_first("doc_id"), F.asc("text")).sortWithinPartitions(F.asc_nulls_first("doc_id"), F.asc("text"))
+    ordered = rows.repartitionByRange(n, F.asc_nulls_first("doc_id")).sortWithinPartitions(F.asc_nulls_first("doc_id"), F.asc("text"))
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        tok, part, number, out = library_tokenizer(vocabulary), TaskContext.get().partitionId(), 0, PlaneWriter(mode)
+        enc, part, number, out = piece_encoder(vocabulary), TaskContext.get().partitionId(), 0, PlaneWriter(mode)
+        end = np.array([end_id], "<u4").tobytes()
 
         def close():
             name = write_file(folder, f"part-{part:05d}-{number:04d}.tok", out.close())
             return pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "number": pa.array([number], pa.int32()), "folder": [folder], "file": [name], "docs": [len(out.docs)], "ids": [out.ids]})
 
         for batch in batches:
-            for piece, _, _ in chunks(batch, "text", CHUNK_BYTES // 2):
-                encoded = tok.encode_batch_fast(column(piece, "text").to_pylist(), add_special_tokens=False)
-                for doc, e in zip(column(piece, "doc_id").to_pylist(), encoded, strict=True):
-                    ids = e.ids
-                    ids.append(end_id)
-                    out.add(doc, np.array(ids, np.uint32))
+            for piece, _, _ in chunks(batch, "text", CHUNK_BYTES):
+                for doc, ids in zip(column(piece, "doc_id").to_pylist(), enc.encode(column(piece, "text").to_pylist()), strict=True):
+                    out.add(doc, np.frombuffer(ids + end, "<u4"))
                     if out.ids >= FILE_IDS:
                         yield close()
                         number, out = number + 1, PlaneWriter(mode)

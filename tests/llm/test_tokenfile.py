@@ -34,6 +34,16 @@ def test_writer_reader_blocks():
             assert d == e and (want == got).all()
 
 
+def test_pieces_equal_whole_texts():
+    import random
+
+    r, enc, tok = random.Random(2), tokenfile.PieceEncoder(PATH), Tokenizer.from_file(PATH)
+    pool = ["a", "B", "%%%", "!!", "-'s", "<|EndOfText|>", "µ", "Àß", "the", "Word", "Überß", "ñé", "ŉ", "ĳ", ".", ",", "don.", "t,", "don't", "'s", "'", " ", "  ", "\n", "\t", "\x0b", "\x1c", "\x85", "\xa0", "\u2003", "\u0301", "e\u0301", "É", "Σ", "ΑΣ", "İ", "ß", "12", "½", "中文", "😀", "<|endoftext|>", "<|startoftext|>", "#$%", "\r\n", "ǅ", "ﬁ", "\u200b", "\ufeff", "x" * 60]
+    texts = ["".join(r.choice(pool) for _ in range(r.randint(0, 25))) for _ in range(4000)]
+    for t, ids in zip(texts, enc.encode(texts), strict=True):
+        assert np.frombuffer(ids, "<u4").tolist() == tok.encode(t, add_special_tokens=False).ids, repr(t)
+
+
 def brute(rows):
     tok, start, out = Tokenizer.from_file(PATH), 0, []
     for d, t in sorted(rows, key=lambda x: (x[0] is not None, x[0] or 0, x[1] or "")):
