@@ -24,14 +24,14 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunks, column, ragged_index
+from .common import chunks, column, ragged_index, trim
 
 #: Words whose ids a worker keeps; beyond it the table is begun anew.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 200_000
 #: Longer words are encoded each time.
 CACHE_CHARS = 64
 #: Pairs whose check a worker keeps.
-MOST_PAIRS = 1_000_000
+MOST_PAIRS = 250_000
 #: Fixed value: the pattern that splits text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
@@ -245,5 +245,6 @@ def encode_digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", tex
                     arrays.append(pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]).astype(np.int32)), pa.array(ids.astype(np.int32))))
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(arrays, names)
+            trim()
 
     return rows.mapInArrow(run, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + (", ids array<int>" if with_ids else ""))

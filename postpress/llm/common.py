@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import os
 import tempfile
 import uuid
@@ -102,6 +104,13 @@ def chunks(batch: pa.RecordBatch, name: str, limit: int = CHUNK_BYTES) -> Iterat
         start = stop
 
 
+def trim() -> None:
+    """Give freed memory back: a worker lives on through other operators' tasks."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # the C library may be another
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def ragged_index(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """starts[0], starts[0]+1, ..., for lengths[0] steps, then from starts[1] on, and so on."""
     lengths = np.asarray(lengths, np.int64)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bit_filter, chunks, column, materialise, may_hold
+from .common import bit_filter, chunks, column, materialise, may_hold, trim
 from .license import normalise
 
 K, SKETCHES, LEAST = 5, 40, 2
@@ -132,7 +132,7 @@ def sketches(labelled: np.ndarray, begin: np.ndarray, number: int = SKETCHES, se
 #: Words that a match is followed over at once.
 STRIDE = 16
 #: Diagonals of all pairs that are aligned at once.
-MOST_CELLS = 1 << 20
+MOST_CELLS = 1 << 18
 
 
 def _flat(texts: list[np.ndarray], pad: int) -> tuple[np.ndarray, np.ndarray]:
@@ -241,12 +241,13 @@ def sketch_table(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for piece, raw, off in chunks(batch, "text", 2 << 20):
+            for piece, raw, off in chunks(batch, "text", 1 << 20):
                 words, first = word_hashes(raw, off)
                 keys = sketches(*labelled_kmers(words, first))
                 n = keys.shape[0]
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * SKETCHES), pa.array(keys.reshape(-1).view(np.int64)))
                 yield pa.RecordBatch.from_arrays([column(piece, "doc_id"), column(piece, "digest"), pa.array(np.diff(first)), lists], ["doc_id", "digest", "n_words", "keys"])
+            trim()
 
     return rows.mapInArrow(run, "doc_id long, digest binary, n_words long, keys array<long>")
 
@@ -293,13 +294,14 @@ def verify(pairs: DataFrame, words: DataFrame, similarity: float = SIMILARITY) -
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            step = 2000
+            step = 1000
             for at in range(0, batch.num_rows, step):
                 piece = batch.slice(at, step)
                 got = [(np.frombuffer(x, "<u4"), np.frombuffer(y, "<u4")) for x, y in zip(column(piece, "wa").to_pylist(), column(piece, "wb").to_pylist(), strict=True)]
                 d = distances(got, similarity)
                 keep = pa.array(d >= 0)
                 yield pa.RecordBatch.from_arrays([column(piece, "a").filter(keep), column(piece, "b").filter(keep), pa.array(d[d >= 0])], ["a", "b", "distance"])
+            trim()
 
     return pairs.join(left, "a").join(right, "b").mapInArrow(run, "a long, b long, distance long")
 
@@ -345,11 +347,18 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return out.unionByName(nulls)
 
 
+#: Ids up to which the list of documents to drop is broadcast (some 30 MB); a longer one is joined by shuffle.
+SMALL_LIST = 1_000_000
+
+
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs without all but one document of each class; columns as they were. Rows with a null id stay."""
-    ids = classes(docs, id_col, text_col).where("doc_id = class_id").select("class_id")
-    ids = materialise(ids, "kept-ids")
-    out = docs.join(ids.distinct(), docs[id_col].cast("long") == ids["class_id"], "left_semi").unionByName(docs.where(F.col(id_col).isNull()))
+    found = classes(docs, id_col, text_col).where("doc_id IS NOT NULL")
+    gone = found.groupBy(F.col("doc_id").alias("_gone")).agg(F.max(F.col("doc_id") == F.col("class_id")).alias("_stays")).where("NOT _stays").select("_gone")
+    gone = materialise(gone, "dropped-ids")
+    gone = F.broadcast(gone) if gone.count() <= SMALL_LIST else gone
+    out = docs.join(gone, docs[id_col].cast("long") == gone["_gone"], "left_anti")
     # an id that several rows have stays once; the rows themselves move only in that case
-    twice = docs.where(F.col(id_col).isNotNull()).groupBy(id_col).count().where("count > 1").limit(1).count()
-    return out.dropDuplicates([id_col]) if twice and docs.where(F.col(id_col).isNull()).limit(1).count() == 0 else out
+    if not docs.where(F.col(id_col).isNotNull()).groupBy(id_col).count().where("count > 1").limit(1).count():
+        return out
+    return out.where(F.col(id_col).isNotNull()).dropDuplicates([id_col]).unionByName(out.where(F.col(id_col).isNull()))

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunks, column
+from .common import chunks, column, trim
 
 KINDS = ("email", "ip", "card", "phone", "secret")
 LABELS = ("outside", *KINDS)
@@ -387,7 +387,7 @@ def find(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", te
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tagger = Tagger(field)
         for batch in batches:
-            for piece, raw, off in chunks(batch, "text"):
+            for piece, raw, off in chunks(batch, "text", 2 << 20):
                 found = spans_of(raw, off, column(piece, "text"), tagger)
                 counts = [[sum(x[1] == k for x in base) for base, _ in found] for k in range(4)]
                 yield pa.RecordBatch.from_arrays(
@@ -415,13 +415,14 @@ def redact(docs: DataFrame, field: Field | None = None, text_col: str = "text",
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tagger = Tagger(field)
         for batch in batches:
-            for piece, raw, off in chunks(batch, text_col):
+            for piece, raw, off in chunks(batch, text_col, 2 << 20):
                 texts = column(piece, text_col)
                 found = spans_of(raw, off, texts, tagger)
                 new = [t if not s else mask(t, s) for t, (_, s) in zip(texts.to_pylist(), found, strict=True)]
                 arrays = list(piece.columns)
                 arrays[piece.schema.get_field_index(text_col)] = pa.array(new, texts.type)
                 yield pa.RecordBatch.from_arrays(arrays, names=piece.schema.names)
+            trim()
 
     out = docs.mapInArrow(run, docs.schema)
     if length_col:
