@@ -5,6 +5,7 @@ Streams and words run many lanes at once: each step takes one value of every lan
 
 from __future__ import annotations
 
+import bisect
 from collections.abc import Sequence
 
 import numpy as np
@@ -16,19 +17,28 @@ from .frames import ByteFrame, Model
 
 
 class PureFrame:
-    """Frames over any alphabet; states are whole numbers without bound."""
+    """Frames over any alphabet; states are whole numbers without bound.
 
-    def __init__(self, slots: dict):
+    lookup: how a place's owner is found: "linear" or "search" in the first places, or a full "table" of the frame.
+    """
+
+    def __init__(self, slots: dict, lookup: str = "search"):
         self.slots, self.base, at = dict(slots), {}, 1
         for k, n in slots.items():
             self.base[k], at = at, at + n
-        self.m = at - 1
+        self.m, self.lookup = at - 1, lookup
+        self.keys, self.firsts = list(self.base), list(self.base.values())
+        self.table = [k for k, n in slots.items() for _ in range(n)] if lookup == "table" else None
 
     def push(self, state: int, symbol) -> int:
         frame, copy = divmod(state, self.slots[symbol])
         return frame * self.m + self.base[symbol] + copy
 
     def owner(self, place: int):
+        if self.table is not None:
+            return self.table[place - 1]
+        if self.lookup == "search":
+            return self.keys[bisect.bisect_right(self.firsts, place) - 1]
         return next(k for k, b in self.base.items() if b <= place < b + self.slots[k])
 
     def pop(self, state: int):
@@ -102,23 +112,22 @@ def stream_encode(slots: np.ndarray, start: np.ndarray, m_bits: np.ndarray, offs
     order = np.argsort(-n, kind="stable")
     state = np.zeros(len(n), np.uint64)
     spill = _Spill(len(n))
-    room = _headroom(m_bits, unit)
     longest = int(n.max()) if len(n) else 0
     counts = np.searchsorted(-n[order], -np.arange(longest), side="left")
     shift = U(8 * unit)
+    limits = slots << (_headroom(m_bits, unit) + shift)
+    begin = offsets[:-1][order]
     for i in range(longest):
-        lane = order[: counts[i]]
-        at = offsets[lane] + i
-        s, x = slots[at], state[lane]
-        limit = s << (room[at] + shift)
-        while True:
-            big = np.flatnonzero(x >= limit)
-            if not len(big):
-                break
+        lane, at = order[: counts[i]], begin[: counts[i]] + i
+        s, x, limit = slots[at], state[lane], limits[at]
+        big = np.flatnonzero(x >= limit)
+        while len(big):
             for k in range(unit):
                 spill.put(lane[big], (x[big] >> U(8 * k)) & U(255))
             x[big] >>= shift
-        state[lane] = ((x // s) << m_bits[at]) + start[at] + x % s
+            big = big[x[big] >= limit[big]]
+        frame = x // s
+        state[lane] = (frame << m_bits[at]) + start[at] + (x - frame * s)
     _finish(spill, np.arange(len(n)), state, unit)
     return spill.done()
 
@@ -135,14 +144,21 @@ class StreamReader:
         self.unit = unit
 
     def fill(self, lane: np.ndarray, floor: np.ndarray) -> None:
-        while True:
-            need = np.flatnonzero((self.state[lane] < floor) & (self.at[lane] > self.low[lane]))
-            if not len(need):
+        low = self.state[lane] < floor
+        who = lane[low]
+        floor = floor[low] if len(floor) > 1 else floor
+        while len(who):
+            more = self.at[who] > self.low[who]
+            who, floor = who[more], floor[more] if len(floor) > 1 else floor
+            if not len(who):
                 return
-            who = lane[need]
+            x = self.state[who]
             for k in range(self.unit):
-                self.state[who] = (self.state[who] << U(8)) | self.raw[self.at[who] - 1 - k]
+                x = (x << U(8)) | self.raw[self.at[who] - 1 - k]
+            self.state[who] = x
             self.at[who] -= self.unit
+            low = x < floor
+            who, floor = who[low], floor[low] if len(floor) > 1 else floor
 
     def check(self) -> None:
         if (self.state != 0).any() or (self.at != self.low[:-1]).any():
@@ -157,17 +173,21 @@ def stream_decode(data: list[bytes], n: np.ndarray, ctx: np.ndarray, model: Mode
     order = np.argsort(-n, kind="stable")
     longest = int(n.max()) if len(n) else 0
     counts = np.searchsorted(-n[order], -np.arange(longest), side="left")
+    last = offsets[:-1] + n - 1
+    _headroom(model.bits[ctx], unit)  # refuses frames that are too large
+    floor = np.array([ONE << U(63 - 8 * unit)])
     for i in range(longest):
         lane = order[: counts[i]]
         c = ctx[lane]
         bits = model.bits[c]
-        r.fill(lane, ONE << (bits + _headroom(bits, unit)))
+        r.fill(lane, floor)
         x = r.state[lane]
         place = x & ((ONE << bits) - ONE)
-        band = (model.first[c] <= place[:, None]).sum(1) - 1
+        band = model.owner(c, place)
         s, inner = model.slots[c, band], place - model.first[c, band]
-        out[offsets[lane] + n[lane] - 1 - i] = model.low[band] + inner // s
-        r.state[lane] = (x >> bits) * s + inner % s
+        rank = inner // s
+        out[last[lane] - i] = model.low[band] + rank
+        r.state[lane] = (x >> bits) * s + (inner - rank * s)
     r.check()
     return out
 
@@ -194,7 +214,8 @@ def bytes_encode(symbols: np.ndarray, offsets: np.ndarray, frame: ByteFrame, uni
             for k in range(unit):
                 spill.put(lane[big], (x[big] >> U(8 * k)) & U(255))
             x[big] >>= U(8 * unit)
-        state[lane] = ((x // s) << m) + frame.place[(frame.first[sym] + x % s).astype(np.int64)].astype(np.uint64)
+        q = x // s
+        state[lane] = (q << m) + frame.place[(frame.first[sym] + (x - q * s)).astype(np.int64)].astype(np.uint64)
     _finish(spill, np.arange(len(n)), state, unit)
     return spill.done()
 
@@ -416,11 +437,12 @@ def word_decode(states: np.ndarray, sel: np.ndarray, model: Model) -> tuple[np.n
         c, y = sel[live], x[live] - ONE
         bits = model.bits[c]
         place = y & ((ONE << bits) - ONE)
-        band = (model.first[c] <= place[:, None]).sum(1) - 1
+        band = model.owner(c, place)
         s, inner = model.slots[c, band], place - model.first[c, band]
+        rank_ = inner // s
         who.append(live)
-        what.append(model.low[band] + inner // s)
-        x[live] = (y >> bits) * s + inner % s
+        what.append(model.low[band] + rank_)
+        x[live] = (y >> bits) * s + (inner - rank_ * s)
         spans[live] += 1
         live = live[x[live] > 0]
     offsets = np.concatenate([[0], np.cumsum(spans)])

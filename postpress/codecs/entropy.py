@@ -310,6 +310,30 @@ class Exceptions(Codec):
         return out + ONE
 
 
+class Auto(Codec):
+    """The shortest of several codecs for each list, named by a byte in front: short lists suit plain codecs better."""
+
+    def __init__(self, choices: list[Codec]):
+        self.choices, self.name = choices, "auto_" + "_".join(c.name for c in choices)
+
+    def encode(self, values, offsets):
+        made = [c.encode(values, offsets) for c in self.choices]
+        size = np.array([[len(d) for d in m.data] for m in made]).reshape(len(made), -1)
+        best = size.argmin(0)
+        pick = lambda rows: np.array([getattr(made[b], rows)[k] for k, b in enumerate(best.tolist())], np.int64)
+        return coded([bytes([b]) + made[b].data[k] for k, b in enumerate(best.tolist())], selector=pick("selector_bits"), framing=pick("framing_bits") + 8, waste=pick("waste_bits"), choice=best)
+
+    def decode(self, data, n):
+        offsets = np.concatenate([[0], np.cumsum(n)])
+        out = np.zeros(int(offsets[-1]), np.uint64)
+        which = np.array([d[0] for d in data], np.int64)
+        for b, codec in enumerate(self.choices):
+            k = np.flatnonzero(which == b)
+            if len(k):
+                out[ragged(offsets[:-1][k], n[k])] = codec.decode([data[i][1:] for i in k.tolist()], n[k])
+        return out
+
+
 class AnsPerList(Codec):
     """A byte frame for each list, stored with it: what whole-index models are measured against."""
 
@@ -415,7 +439,7 @@ class AnsInterpolative(Codec):
                     if wide > 1:
                         c = (wide - 1).bit_length()
                         bits = m.bits[c : c + 1]
-                        r.fill(lane, ONE << (bits + ans._headroom(bits, 1)))
+                        r.fill(lane, ONE << (bits + ans._headroom(bits, 1)))  # 2^55, whatever the frame
                         x = int(r.state[0])
                         place = x & ((1 << m.m_bits[c]) - 1)
                         band = int((m.first[c] <= U(place)).sum()) - 1
@@ -432,4 +456,4 @@ class AnsInterpolative(Codec):
         return np.concatenate(out).astype(np.uint64) if out else np.zeros(0, np.uint64)
 
 
-__all__ = ["AnsByteChain", "AnsBlockPack", "AnsWordPack", "ByteFirst", "Exceptions", "AnsPerList", "AnsInterpolative", "Interpolative", "Buckets", "S16"]
+__all__ = ["AnsByteChain", "AnsBlockPack", "AnsWordPack", "ByteFirst", "Exceptions", "AnsPerList", "AnsInterpolative", "Auto", "Interpolative", "Buckets", "S16"]

@@ -10,26 +10,27 @@ from ..sources.shared import materialise
 from ..sources.tables import read_table
 
 
+#: Document numbers of a list segment: no row and no window partition holds more of a list.
+SEGMENT_WIDTH = 1 << 20
+
+
 def assign_docids(docs: DataFrame, order: list[str], out: str = "docid") -> DataFrame:
     """docs numbered 1..N in the given order, with no window over all rows.
 
-    Rows are dealt by ranges of the order and written with their range: ranges come from samples, so that they must not be
-    drawn twice. Each range's count (a row for each partition) gives the numbers that its rows begin with, and a window
-    inside the range gives the rest.
+    Rows are dealt by ranges of the order, sorted, and written with their range and their place in it (ranges come from
+    samples: they must not be drawn twice). Each range's count, a row for each partition, gives the numbers its rows begin with.
     """
-    n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    spark = docs.sparkSession
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
     keys = [F.col(c).asc_nulls_first() for c in order]
-    dealt = materialise(docs.repartitionByRange(n, *keys).withColumn("_part", F.spark_partition_id()), "ordered")
-    counts = sorted((r["_part"], r["n"]) for r in dealt.groupBy("_part").agg(F.count("*").alias("n")).collect())
+    dealt = materialise(docs.repartitionByRange(n, *keys).sortWithinPartitions(*keys).withColumn("_id", F.monotonically_increasing_id()), "ordered")
+    part, place = F.call_function("shiftright", F.col("_id"), F.lit(33)), F.col("_id").bitwiseAND(F.lit((1 << 33) - 1))
     before, total = [], 0
-    for part, rows in counts:
-        before.append((part, total))
-        total += rows
-    start = F.lit(None).cast("long")
-    if before:
-        start = F.element_at(F.create_map(*[x for p, b in before for x in (F.lit(p), F.lit(b).cast("long"))]), F.col("_part"))
-    inner = Window.partitionBy("_part").orderBy(*keys)
-    return dealt.withColumn(out, (start + F.row_number().over(inner)).cast("long")).drop("_part")
+    for r in sorted(dealt.groupBy(part.alias("part")).agg(F.count("*").alias("n")).collect()):
+        before.append((r.part, total))
+        total += r.n
+    starts = spark.createDataFrame(before, "_part bigint, _before bigint")  # a row for each range
+    return dealt.withColumn("_part", part).join(F.broadcast(starts), "_part").withColumn(out, F.col("_before") + place + 1).drop("_id", "_part", "_before")
 
 
 def build_postings(docs: DataFrame, terms: Column, positions: bool = False) -> DataFrame:
@@ -40,10 +41,24 @@ def build_postings(docs: DataFrame, terms: Column, positions: bool = False) -> D
     return docs.select("docid", F.explode(terms).alias("term")).groupBy("term", "docid").agg(F.count("*").alias("freq"))
 
 
+def positioned(postings: DataFrame, width: int = SEGMENT_WIDTH) -> DataFrame:
+    """postings with pos, gap and df.
+
+    Windows run inside segments of `width` document numbers; what a segment has to know of those before it (their count
+    and last number) comes from one row for each segment, so that a term in every document isn't one task's work.
+    """
+    rows = postings.withColumn("seg", F.floor((F.col("docid") - 1) / width).cast("int"))
+    upto = Window.partitionBy("term").orderBy("seg")
+    heads = rows.groupBy("term", "seg").agg(F.count("*").alias("_n"), F.max("docid").alias("_last"))
+    heads = heads.select("term", "seg", (F.sum("_n").over(upto) - F.col("_n")).alias("_before"), F.lag("_last", 1, 0).over(upto).alias("_prev"), F.sum("_n").over(Window.partitionBy("term")).alias("df"))
+    inner = Window.partitionBy("term", "seg").orderBy("docid")
+    met = rows.join(heads, ["term", "seg"])
+    return met.select(*postings.columns, "df", (F.col("_before") + F.row_number().over(inner)).alias("pos"), (F.col("docid") - F.coalesce(F.lag("docid").over(inner), F.col("_prev"))).alias("gap"))
+
+
 def to_gaps(postings: DataFrame) -> DataFrame:
     """(term, pos, gap, freq): differences of document numbers, from a number 0 in front."""
-    w = Window.partitionBy("term").orderBy("docid")
-    return postings.select("term", F.row_number().over(w).cast("long").alias("pos"), (F.col("docid") - F.lag("docid", 1, 0).over(w)).alias("gap"), "freq")
+    return positioned(postings).select("term", "pos", "gap", "freq")
 
 
 def from_gaps(gaps: DataFrame) -> DataFrame:
@@ -52,10 +67,8 @@ def from_gaps(gaps: DataFrame) -> DataFrame:
 
 
 def filter_lists(postings: DataFrame, min_df: int = 128, multiple: int = 128) -> DataFrame:
-    """postings with pos, df and kept: false for short lists and for what is over a multiple."""
-    w = Window.partitionBy("term")
-    ranked = postings.withColumn("df", F.count("*").over(w)).withColumn("pos", F.row_number().over(w.orderBy("docid")).cast("long"))
-    return ranked.withColumn("kept", (F.col("df") >= min_df) & (F.col("pos") <= F.col("df") - F.col("df") % multiple))
+    """postings with pos, gap, df and kept: false for short lists and for what is over a multiple."""
+    return positioned(postings).withColumn("kept", (F.col("df") >= min_df) & (F.col("pos") <= F.col("df") - F.col("df") % multiple))
 
 
 def to_lists(postings: DataFrame, width: int | None = None, min_df: int = 1, multiple: int = 1) -> DataFrame:
@@ -87,8 +100,7 @@ def from_lists(lists: DataFrame) -> DataFrame:
 
 def block_summary(postings: DataFrame, block: int = 128) -> DataFrame:
     """Largest document number and count of each block of a list: what lets a query skip it."""
-    w = Window.partitionBy("term").orderBy("docid")
-    blocks = postings.withColumn("block", F.floor((F.row_number().over(w) - 1) / block).cast("long"))
+    blocks = positioned(postings).withColumn("block", F.floor((F.col("pos") - 1) / block).cast("long"))
     return blocks.groupBy("term", "block").agg(F.count("*").alias("n"), F.min("docid").alias("min_docid"), F.max("docid").alias("max_docid"), F.max("freq").alias("max_freq"))
 
 

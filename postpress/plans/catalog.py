@@ -18,7 +18,7 @@ from ..functions.columns import S16, S26, band_size, bytechain_bytes, bytechain_
 from ..operators import index, query
 from ..sources import postings_index
 from ..sources.shared import fresh_path, materialise
-from ..sources.tables import read_table
+from ..sources.tables import SCHEMAS, read_table
 from ..streaming import segments
 from . import coding, oracles
 
@@ -42,14 +42,9 @@ def oracle_sql() -> dict[str, str]:
 
 # --- shared pieces ----------------------------------------------------------------------------------------------
 
-#: Document numbers of a list segment: a term that is in every document of 10^10 has some thousand rows.
-SEGMENT_WIDTH = 1 << 22
-
-
 def kept(spark: SparkSession, sf_dir: str, name: str, min_df: int = 128, multiple: int = 128) -> DataFrame:
     """(term, docid, freq, pos, df, kept, gap)."""
-    w = Window.partitionBy("term").orderBy("docid")
-    return index.filter_lists(index.collection(spark, sf_dir, name), min_df, multiple).withColumn("gap", F.col("docid") - F.lag("docid", 1, 0).over(w))
+    return index.filter_lists(index.collection(spark, sf_dir, name), min_df, multiple)
 
 
 def stream_rows(spark: SparkSession, sf_dir: str, name: str, where: str = "kept") -> DataFrame:
@@ -61,7 +56,7 @@ def stream_rows(spark: SparkSession, sf_dir: str, name: str, where: str = "kept"
 
 def lists_of(spark: SparkSession, sf_dir: str, name: str, min_df: int = 128, multiple: int = 128) -> DataFrame:
     """Kept lists, written once: training and coding read the columns they need."""
-    made = index.to_lists(index.collection(spark, sf_dir, name), SEGMENT_WIDTH, min_df, multiple)
+    made = index.to_lists(index.collection(spark, sf_dir, name), index.SEGMENT_WIDTH, min_df, multiple)
     return materialise(made, f"lists-{name}")
 
 
@@ -326,6 +321,7 @@ VARIANTS = {
     "ans_blockpack_bytefirst": ("ans_blockpack", {"pre": "bytechain"}),
     "ans_blockpack_exceptions": ("ans_blockpack", {"exceptions": True}),
     "ans_blockpack_wide": ("ans_blockpack", {"unit": 2}),
+    "auto": ("auto", {}),
     "ans_perlist": ("ans_perlist", {}),
     "ans_interpolative": ("ans_interpolative", {}),
 }
@@ -619,9 +615,8 @@ def _order_effect(spark, sf):
     }
     out = None
     for name, rows in orders.items():
-        w = Window.partitionBy("term").orderBy("docid")
-        p = index.filter_lists(index.build_postings(rows, tokens(F.col("text")))).withColumn("value", F.col("docid") - F.lag("docid", 1, 0).over(w)).where("kept")
-        got = blockpack_bits(p.select(F.lit("gap").alias("stream"), "term", "pos", magnitude(F.col("value")).alias("mag")), S16, 8, 4).select(F.lit(name).alias("ordering"), "postings", "bits")
+        p = index.filter_lists(index.build_postings(rows, tokens(F.col("text")))).where("kept")
+        got = blockpack_bits(p.select(F.lit("gap").alias("stream"), "term", "pos", magnitude(F.col("gap")).alias("mag")), S16, 8, 4).select(F.lit(name).alias("ordering"), "postings", "bits")
         out = got if out is None else out.unionByName(got)
     return out
 
@@ -703,7 +698,7 @@ SELECT b.term, count(*)::BIGINT AS blocks, count(rd.blk)::BIGINT AS read FROM b
 
 def stored_index(spark, sf, name: str = "documents") -> str:
     path = fresh_path(spark, f"index-{name}")
-    postings_index.write_index(index.to_lists(index.collection(spark, sf, name), SEGMENT_WIDTH), path)
+    postings_index.write_index(index.to_lists(index.collection(spark, sf, name), index.SEGMENT_WIDTH), path)
     return path
 
 
@@ -789,6 +784,30 @@ s AS (SELECT *, sum(new) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDE
 SELECT event_type, {_EPOCH.format('min(ts)')} AS start, {_EPOCH.format('max(ts)')} + 1800000000 AS "end", count(*)::BIGINT AS n FROM s GROUP BY event_type, k""",
 )
 
+
+
+def _streamed(transform, mode: str):
+    """The events as a stream, through a transformation, into a table in memory."""
+
+    def run(spark, sf):
+        source = fresh_path(spark, "events-in")
+        read_table(spark, sf, "events").write.parquet(source)
+        stream = transform(spark.readStream.schema(SCHEMAS["events"]).parquet(source))
+        name = "stream_" + source[-12:]
+        query_ = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+        query_.awaitTermination()
+        return spark.table(name)
+
+    return run
+
+
+_add("stream_last_docids", _streamed(segments.last_docids, "complete"), "WITH t AS (SELECT 'type:' || event_type AS term, event_id + 1 AS docid FROM events UNION ALL SELECT 'user:' || user_id, event_id + 1 FROM events) SELECT term, max(docid)::BIGINT AS docid, count(*)::BIGINT AS df FROM t GROUP BY term")
+_add(
+    "stream_deduplicated",
+    _streamed(lambda s: segments.deduplicated(s.withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2))))).select("event_id", "event_type"), "append"),
+    "SELECT event_id, event_type FROM events",
+)
+
 # --- relational operators around the methods ------------------------------------------------------------------------
 
 

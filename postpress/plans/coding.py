@@ -20,14 +20,14 @@ from ..codecs import ans
 from ..codecs.base import Codec
 from ..codecs.bits import chain_encode, magnitudes, ragged
 from ..codecs.classic import BlockPack, ByteChain, Interpolative, LanePack, PatchPack, Raw, WordPack, block_max, blocks_of
-from ..codecs.entropy import AnsBlockPack, AnsByteChain, AnsInterpolative, AnsPerList, AnsWordPack, ByteFirst, Exceptions
+from ..codecs.entropy import AnsBlockPack, AnsByteChain, AnsInterpolative, AnsPerList, AnsWordPack, Auto, ByteFirst, Exceptions
 from ..codecs.frames import FIB16, Buckets, ByteFrame, Model, normalise_bytes
 from ..functions.columns import S10, S16, S26, extended
 from ..operators.index import from_lists
 
 STREAMS = {"gap": "gaps", "freq": "freqs"}
 #: Values that a kernel works on at once.
-BATCH_VALUES = 1 << 18
+BATCH_VALUES = 1 << 20
 
 
 def _flat(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -134,6 +134,8 @@ def train(lists: DataFrame, stream: str, kind: str, sample: float | None = None,
         "blockpack": lambda: BlockPack(o.get("s", S16), o.get("size", 8), o.get("sel_bits"), o.get("selectors", "front")),
         "blockpack26": lambda: BlockPack(S26, 16),
     }
+    if kind == "auto":
+        return Auto([train(lists, stream, k, sample, **options) for k in o.get("choices", ("bytechain", "interpolative", "ans_blockpack"))])
     if kind.startswith("wordpack"):
         return WordPack(kind.removeprefix("wordpack"), o.get("parse", "greedy"))
     if kind in simple:
@@ -184,9 +186,11 @@ def decode(encoded: DataFrame, codec: Codec) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            step = 4096
-            for at in range(0, batch.num_rows, step):
-                piece = batch.slice(at, step)
+            upto = np.concatenate([[0], np.cumsum(batch.column(2).to_numpy(zero_copy_only=False).astype(np.int64))])
+            start = 0
+            while start < batch.num_rows:
+                stop = max(start + 1, int(np.searchsorted(upto, upto[start] + BATCH_VALUES, side="right")) - 1)
+                piece, start = batch.slice(start, stop - start), stop
                 n = piece.column(2).to_numpy(zero_copy_only=False).astype(np.int64)
                 values = codec.decode(piece.column(3).to_pylist(), n)
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32)), pa.array(values.astype(np.int64)))

@@ -7,7 +7,7 @@ no state is carried from batch to batch.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.query import StreamingQuery
 
@@ -16,12 +16,14 @@ from ..operators.index import from_lists
 from ..plans.coding import decode, encode
 from ..sources.tables import SCHEMAS
 
-TERMS = F.array(F.concat(F.lit("type:"), F.col("event_type")), F.concat(F.lit("user:"), F.col("user_id").cast("string")))
+
+def _terms() -> Column:
+    return F.array(F.concat(F.lit("type:"), F.col("event_type")), F.concat(F.lit("user:"), F.col("user_id").cast("string")))
 
 
 def event_postings(events: DataFrame) -> DataFrame:
     """(term, docid, freq) of events: terms are types and users, document numbers event ids from 1."""
-    return events.select((F.col("event_id") + 1).alias("docid"), F.explode(TERMS).alias("term")).groupBy("term", "docid").agg(F.count("*").alias("freq"))
+    return events.select((F.col("event_id") + 1).alias("docid"), F.explode(_terms()).alias("term")).groupBy("term", "docid").agg(F.count("*").alias("freq"))
 
 
 def segment_lists(postings: DataFrame) -> DataFrame:
@@ -40,7 +42,11 @@ def append_segment(events: DataFrame, path: str, batch: int, side: bool, codecs:
 
 
 def index_stream(spark: SparkSession, source: str, path: str, codecs: dict[str, Codec], delay: str = "10 minutes", files_per_batch: int = 1) -> StreamingQuery:
-    """Start the stream over Parquet files of events; ends when all files are read."""
+    """Start the stream over Parquet files of events; ends when all files are read.
+
+    The watermark is the latest time of the batches of this run: a stream that is started again takes the first batch
+    whole. Which segment a row is in makes no difference to the union of all.
+    """
     stream = spark.readStream.schema(SCHEMAS["events"]).option("maxFilesPerTrigger", files_per_batch).parquet(source)
     seen: dict[str, object] = {"top": None}
 
@@ -74,6 +80,19 @@ def merge_segments(spark: SparkSession, path: str, codecs: dict[str, Codec]) ->
     return segment_lists(read_segments(spark, path, codecs).groupBy("term", "docid").agg(F.sum("freq").alias("freq")))
 
 
+def deduplicated(events: DataFrame, delay: str = "10 minutes") -> DataFrame:
+    """Events once each, if copies come within the delay; state older than the watermark is dropped. For streams and tables."""
+    if not events.isStreaming:
+        return events.dropDuplicates(["event_id"])
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
+
+
+def last_docids(events: DataFrame) -> DataFrame:
+    """(term, docid, df): each term's last document number and length so far, the only state that gaps across segments would need."""
+    each = events.select((F.col("event_id") + 1).alias("docid"), F.explode(_terms()).alias("term"))
+    return each.groupBy("term").agg(F.max("docid").alias("docid"), F.count("*").alias("df"))
+
+
 def windowed_counts(events: DataFrame, size: str = "10 minutes", slide: str | None = None, gap: str | None = None) -> DataFrame:
     """Events by type and tumbling, sliding or session window; for streams as well as tables."""
     by = F.session_window("ts", gap) if gap else F.window("ts", size, slide or size)

@@ -119,6 +119,31 @@ def test_pure_states_grow():
         assert f.decode(state) == word
 
 
+def test_owner_lookups_agree():
+    r = np.random.default_rng(6)
+    slots = {k: int(r.integers(1, 9)) for k in range(12)}
+    frames = [ans.PureFrame(slots, how) for how in ("linear", "search", "table")]
+    word = r.choice(list(slots), 40).tolist()
+    assert len({f.encode(word) for f in frames}) == 1
+    assert all(f.decode(f.encode(word)) == word for f in frames)
+    v, off = lists("wide")
+    m = block_model(v, off)
+    for c in range(len(S16)):
+        place = r.integers(0, 1 << min(m.m_bits[c], 62), 500, dtype=np.uint64) if m.m_bits[c] else np.zeros(3, np.uint64)
+        ctx = np.full(len(place), c)
+        assert (m.owner(ctx, place) == (m.first[ctx] <= place[:, None]).sum(1) - 1).all()
+
+
+def test_auto_takes_the_shortest():
+    v, off = lists("wide")
+    choices = [classic.ByteChain(), classic.Interpolative(), entropy.AnsBlockPack(block_model(v, off))]
+    auto = entropy.Auto(choices)
+    got = auto.encode(v, off)
+    assert (auto.decode(got.data, np.diff(off)) == v).all()
+    sizes = np.array([[len(d) for d in c.encode(v, off).data] for c in choices]).min(0)
+    assert [len(d) - 1 for d in got.data] == sizes.tolist()
+
+
 def test_runs_take_one_word_and_no_payload():
     v, off = np.ones(1_000_000, np.uint64), np.array([0, 1_000_000])
     word = entropy.AnsWordPack(word_model(v[:1000], np.array([0, 1000]))).encode(v, off)

@@ -83,6 +83,19 @@ def test_docids_need_no_single_partition(spark):
     assert "SinglePartition" not in plan
 
 
+@pytest.mark.parametrize("width", [7, 100, 1 << 20])
+def test_positions_and_gaps_cross_segments(spark, width):
+    rows = [("a", d) for d in (1, 2, 7, 8, 50, 51, 300)] + [("b", d) for d in (9, 1000)] + [("c", 5)]
+    p = spark.createDataFrame([(t, d, 1) for t, d in rows], "term string, docid bigint, freq bigint")
+    got = sorted((r.term, r.pos, r.gap, r.df) for r in index.positioned(p, width).collect())
+    want, last = [], {}
+    for t, d in rows:
+        pos, prev = last.get(t, (0, 0))
+        want.append((t, pos + 1, d - prev, sum(x == t for x, _ in rows)))
+        last[t] = (pos + 1, d)
+    assert got == sorted(want)
+
+
 @pytest.mark.parametrize("width", [None, 50, 1000])
 def test_segments_hold_the_same_postings(spark, width):
     p = index.collection(spark, SF, "turns")
@@ -196,3 +209,13 @@ def test_entry(spark):
 
     df = __spark_entry__.entry(spark)
     assert df.columns == ["term", "docid", "freq"] and df.count() > 0
+
+
+def test_list_functions(spark):
+    from postpress.codecs.classic import BlockPack
+    from postpress.functions import udfs
+
+    udfs.register(spark, BlockPack())
+    spark.createDataFrame([([1, 2, 300],), ([],), (None,), ([7],)], "v array<bigint>").createOrReplaceTempView("some_lists")
+    rows = spark.sql("SELECT v, decode_list(encode_list(v), size(v)) AS w FROM some_lists").collect()
+    assert all(r.v == r.w for r in rows)
