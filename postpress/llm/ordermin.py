@@ -5,10 +5,13 @@ functions samples the LEAST smallest labelled k-mers and keeps them in text orde
 chance that falls with their edit distance, order included. Texts that share a sketch are candidates; a candidate pair is
 a link if its edit similarity, 1 - distance / longer length in words, is at least 0.8, found by alignment in a band.
 
-Equal texts are grouped by digest first, so that only different texts are compared. Buckets of up to ALL_PAIRS different
-texts compare all of them. In a larger bucket each text meets the leader, the text of least hash, and its neighbour in
-the order of another sketch: linear work whatever the bucket holds, and as texts that are alike share most of the
-SKETCHES buckets, each meets many of the others. No text is left out and no bucket is cut.
+Equal texts are grouped by digest first, so that only different texts are compared. Sketches find most links at little
+cost: buckets of up to ALL_PAIRS different texts compare all of them, in a larger bucket each text meets the leader, the
+text of least hash, and its neighbour in the order of another sketch. What sketches or large buckets miss is found by a
+second, exact path: an edit changes at most PAIR_K labelled pairs of words, so that two texts of similarity 0.8 have a
+known least number of them in common and must share some among the rarest of each (rare_keys). All texts that share so
+many are compared, if their lengths allow the similarity and the links of the sketches haven't put them in one class yet. The
+order by rarity comes from a sample; any order gives the same classes.
 
 Classes are the connected components of the links; the class id is its smallest document id. Null texts are empty;
 empty texts are copies of each other. Texts under five words have one k-mer of all their words. Rows with a null id stay
@@ -33,6 +36,14 @@ SIMILARITY = 0.8
 ALL_PAIRS = 12
 #: Neighbours that a text of a larger bucket meets, besides the leader.
 NEIGHBOURS = 1
+#: Words of the k-mers of the exact path: any two similar texts of two words or more share one of two words.
+PAIR_K = 2
+#: Of the rarest k-mers two similar texts must have this many in common, or all that short texts need.
+SHARED = 16
+#: Texts whose k-mers are counted for the order by rarity (a 64th of all if that is more), and counts that are sent out.
+COUNTED, MOST_COUNTS = 5_000, 1 << 18
+#: Keys of the exact path in a partition, about.
+KEYS_EACH = 1 << 20
 #: Parts that the rows of one digest are dealt into when classes go back to documents.
 SALTS = 16
 
@@ -272,6 +283,134 @@ def candidate_pairs(reps: DataFrame) -> DataFrame:
     return small.unionByName(large).where("a <> b").distinct()
 
 
+def least_common(n_words: np.ndarray, k: int = PAIR_K, similarity: float = SIMILARITY) -> np.ndarray:
+    """Labelled k-mers that a text must have in common with any similar one as long or longer; grows with the length.
+
+    Of two similar texts the longer one has m words, m - k + 1 k-mers and at most (1 - similarity) * m edits.
+    """
+    return np.maximum(1, np.ceil((1 - k * (1 - similarity)) * n_words - (k - 1) - 1e-6)).astype(np.int64)
+
+
+def rare_keys(labelled: np.ndarray, begin: np.ndarray, n_words: np.ndarray, common: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The rarest labelled k-mers of each text, of which a similar text must have some, and the text of each.
+
+    If a text of N k-mers has c or more in common with another, the first j of these are among its N - c + j first in any
+    order that all texts share: here by magnitude of the counts (sorted keys in common; others 0), then hash.
+    """
+    size = np.diff(begin)
+    least = least_common(n_words)
+    first = np.minimum(size, size - least + np.minimum(SHARED, least))
+    owner = np.repeat(np.arange(len(size)), size)
+    rank = labelled >> _U(6)
+    if len(common):
+        at = np.minimum(np.searchsorted(common, labelled), len(common) - 1)
+        known = np.flatnonzero(common[at] == labelled)
+        rank[known] |= np.log2(counts[at[known]]).astype(np.uint64) << _U(58)
+    order = np.argsort(rank)
+    by = owner[order]
+    order = order[np.argsort(by.astype(np.uint16) if len(size) <= 1 << 16 else by, kind="stable")]
+    taken = np.arange(len(labelled)) - begin[owner] < first[owner]
+    return labelled[order[taken]], owner[taken]
+
+
+def common_keys(docs: DataFrame, share: int) -> tuple[np.ndarray, np.ndarray]:
+    """Labelled k-mers that more than one text of a sample (one in `share`) has, sorted, and in how many texts."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, raw, off in chunks(batch, "text"):
+                keys, n = np.unique(labelled_kmers(*word_hashes(raw, off), PAIR_K)[0], return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(n)], ["key", "n"])
+
+    some = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(share)) == 0).select("text")
+    rows = some.mapInArrow(run, "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).where("n > 1").orderBy(F.desc("n"), "key").limit(MOST_COUNTS).toArrow()
+    keys = rows["key"].to_numpy().astype(np.int64).view(np.uint64)
+    order = np.argsort(keys)
+    return keys[order], rows["n"].to_numpy()[order]
+
+
+def meeting(keys: np.ndarray, docs: np.ndarray, n: np.ndarray, group: np.ndarray, similarity: float = SIMILARITY, most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of docs (lower, higher, keys they must share) that share a 32-bit key, differ in group and could be similar by
+    their lengths n; and how many keys they share here."""
+    order = np.argsort(keys.astype(np.uint64) << _U(32) | n.astype(np.uint64))
+    keys, docs, n, group = keys[order], docs[order], n[order], group[order]
+    live, held, step = np.arange(len(keys)), [], 0
+    total = 0
+    while len(live):
+        step += 1
+        live = live[live < len(keys) - step]
+        other = live + step
+        # lengths grow within a key: whoever is too short for this one is too short for all behind it
+        live = live[(keys[live] == keys[other]) & (n[live] >= similarity * n[other] - 1e-6)]
+        apart = live[group[live] != group[live + step]]
+        if len(apart):
+            a, b = docs[apart], docs[apart + step]
+            held.append(np.stack([np.minimum(a, b), np.maximum(a, b), np.minimum(SHARED, least_common(n[apart]))]))
+            total += len(apart)
+        if held and (total >= most or not len(live)):
+            yield np.unique(np.concatenate(held, axis=1), axis=1, return_counts=True)
+            held, total = [], 0
+    if held:
+        yield np.unique(np.concatenate(held, axis=1), axis=1, return_counts=True)
+
+
+def _planes(x: np.ndarray) -> bytes:
+    """All lowest bytes, then all second ones, and so on: small numbers leave planes of zeros, which compress."""
+    return x.astype("<i8").view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def _numbers(data: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(8, -1).T).view("<i8").reshape(-1)
+
+
+def exact_pairs(docs: DataFrame, texts: int, total_words: int) -> DataFrame:
+    """Distinct pairs (a, b), a under b, of different groups that may be similar; none that is similar is missing.
+
+    docs are (doc_id, text, grp) rows of different texts. Keys are sent in blocks, one for each chunk of texts and part of
+    the keys, so that no row stands for a single key. Of a key 32 bits beside the part are sent: strangers that share
+    them are candidates in vain.
+    """
+    spark = docs.sparkSession
+    common, counts = common_keys(docs, max(1, min(64, texts // COUNTED)))
+    shared = spark.sparkContext.broadcast((common, counts))
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), total_words // (2 * KEYS_EACH) + 1)
+
+    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for piece, raw, off in chunks(batch, "text"):
+                words, first = word_hashes(raw, off)
+                n = np.diff(first)
+                keys, owner = rare_keys(*labelled_kmers(words, first, PAIR_K), n, *shared.value)
+                part = (keys % _U(parts)).astype(np.int64)
+                order = np.argsort(part, kind="stable")
+                keys, owner, part = keys[order], owner[order], part[order]
+                ids, group = column(piece, "doc_id").to_numpy(), column(piece, "grp").to_numpy()
+                cut = np.searchsorted(part, np.arange(parts + 1))
+                full = np.flatnonzero(np.diff(cut))
+                where = [slice(cut[p], cut[p + 1]) for p in full]
+                short, length, back = (keys // _U(parts)).astype(np.uint32), n[owner], (ids - group)[owner]
+                blob = [[short[w].tobytes() for w in where], [_planes(np.diff(ids[owner[w]], prepend=0)) for w in where], [_planes(length[w]) for w in where], [_planes(back[w]) for w in where]]
+                yield pa.RecordBatch.from_arrays([pa.array(full), *(pa.array(x, pa.binary()) for x in blob)], ["part", "keys", "docs", "n", "grps"])
+            trim()
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = [[], [], [], []]
+        for batch in batches:
+            keys, steps, n, back = (column(batch, name).to_pylist() for name in ("keys", "docs", "n", "grps"))
+            for k in range(batch.num_rows):
+                ids = np.cumsum(_numbers(steps[k]))
+                for values, x in zip(got, (np.frombuffer(keys[k], np.uint32), ids, _numbers(n[k]), ids - _numbers(back[k])), strict=True):
+                    values.append(x)
+        if got[0]:
+            for pairs, times in meeting(*(np.concatenate(x) for x in got)):
+                yield pa.RecordBatch.from_arrays([*(pa.array(x) for x in pairs), pa.array(times)], ["a", "b", "need", "times"])
+        trim()
+
+    sent = docs.mapInArrow(send, "part long, keys binary, docs binary, n binary, grps binary")
+    met = sent.repartition(parts, "part").mapInArrow(meet, "a long, b long, need long, times long")
+    return met.groupBy("a", "b").agg(F.min("need").alias("need"), F.sum("times").alias("times")).where("times >= need").select("a", "b")
+
+
 def word_table(docs: DataFrame, data: bytes, bits: int) -> DataFrame:
     """(doc_id, words) of the documents that the filter lets through: words as 32-bit hashes, never 0."""
     shared = docs.sparkSession.sparkContext.broadcast(data)
@@ -325,6 +464,10 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
     return edges.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("root"))
 
 
+#: Ids up to which the list of documents to drop and the groups of different texts are broadcast (some 30 MB); a longer one is joined by shuffle.
+SMALL_LIST = 1_000_000
+
+
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, class_id) of all documents."""
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
@@ -337,8 +480,17 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     pairs = materialise(candidate_pairs(distinct), "pairs")
     ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct().select(F.xxhash64("doc_id").alias("k"))
     words = word_table(own, *bit_filter(ids, "k", ids.count()))
-    links = verify(pairs, words).select("a", "b")
+    links = materialise(verify(pairs, words).select("a", "b"), "links")
     roots = components(links)
+    # the exact path: texts of different classes so far
+    size = distinct.where("n_words > 0").agg(F.count("*"), F.sum("n_words")).first()
+    grouped = distinct.where("n_words > 0").select("doc_id", "digest").distinct().join(roots.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", "digest", F.coalesce("root", "doc_id").alias("grp"))
+    grouped = F.broadcast(grouped) if size[0] <= SMALL_LIST else grouped.hint("shuffle_hash")
+    apart = own.withColumn("digest", F.unhex(F.md5(F.col("text").cast("binary")))).join(grouped, ["doc_id", "digest"]).select("doc_id", "text", "grp")
+    more = materialise(exact_pairs(apart, size[0], size[1] or 0), "more-pairs")
+    ids = more.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct().select(F.xxhash64("doc_id").alias("k"))
+    found = verify(more, word_table(own, *bit_filter(ids, "k", ids.count()))).select("a", "b")
+    roots = components(links.unionByName(found))
     # class by digest: only texts that have copies or links need it
     found = reps.join(roots, reps["rep"] == roots["node"], "left").select("digest", F.coalesce("root", "rep").alias("class_id"), "copies", "rep")
     found = found.where("copies > 1 or class_id <> rep").select("digest", "class_id", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
@@ -347,10 +499,6 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return out.unionByName(nulls)
 
 
-#: Ids up to which the list of documents to drop is broadcast (some 30 MB); a longer one is joined by shuffle.
-SMALL_LIST = 1_000_000
-
-
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs without all but one document of each class; columns as they were. Rows with a null id stay."""
     found = classes(docs, id_col, text_col).where("doc_id IS NOT NULL")

@@ -132,3 +132,18 @@ def test_large_groups_of_near_copies(make_docs):
             w[r.randrange(200)] = f"n{r.randrange(10**6)}"
         rows.append((k, " ".join(w)))
     assert {x.class_id for x in ordermin.classes(make_docs(rows)).collect()} == {0}
+
+
+def test_family_that_shares_boilerplate(make_docs):
+    """Near copies inside a large bucket of texts that are otherwise under 0.8 of each other."""
+    r = random.Random(21)
+    frame = [f"b{k}" for k in range(120)]
+    rows = []
+    for k in range(60):
+        own = [f"x{r.randrange(10**6)}" for _ in range(60)]
+        other = list(own)
+        for at in r.sample(range(60), 26):
+            other[at] = f"y{r.randrange(10**6)}"
+        rows += [(2 * k, " ".join(frame + own)), (2 * k + 1, " ".join(frame + other))]
+    got = {x.doc_id: x.class_id for x in ordermin.classes(make_docs(rows)).collect()}
+    assert got == {d: d - d % 2 for d, _ in rows}
