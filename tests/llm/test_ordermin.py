@@ -147,3 +147,13 @@ def test_family_that_shares_boilerplate(make_docs):
         rows += [(2 * k, " ".join(frame + own)), (2 * k + 1, " ".join(frame + other))]
     got = {x.doc_id: x.class_id for x in ordermin.classes(make_docs(rows)).collect()}
     assert got == {d: d - d % 2 for d, _ in rows}
+
+
+def test_short_texts_with_one_edit(make_docs):
+    """Nine and ten words with the fifth changed have no or one five-word k-mer in common."""
+    rows = []
+    for k in range(20):
+        a = [f"s{k}w{j}" for j in range(9 + k % 2)]
+        rows += [(2 * k, " ".join(a)), (2 * k + 1, " ".join([*a[:4], f"c{k}", *a[5:]]))]
+    got = {x.doc_id: x.class_id for x in ordermin.classes(make_docs(rows)).collect()}
+    assert got == {d: d - d % 2 for d, _ in rows}
