@@ -135,7 +135,7 @@ def collection(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     if name == "parts":
         return by_key(read("part"), "p_brand", "p_partkey", F.col("p_size"))
     if name == "vectors":
-        each = read("embeddings").select((F.col("vec_id") + 1).alias("docid"), F.posexplode("embedding").alias("pos", "x")).where("pos < 8")
+        each = read("embeddings").select((F.col("vec_id") + 1).alias("docid"), F.posexplode("embedding").alias("pos", "x"))
         signed = F.round(F.col("x") * 100).cast("long")
         zigzag = F.when(signed >= 0, signed * 2).otherwise(-signed * 2 - 1) + 1
         return each.select(F.col("pos").cast("string").alias("term"), "docid", zigzag.alias("freq"))

@@ -219,3 +219,10 @@ def test_list_functions(spark):
     spark.createDataFrame([([1, 2, 300],), ([],), (None,), ([7],)], "v array<bigint>").createOrReplaceTempView("some_lists")
     rows = spark.sql("SELECT v, decode_list(encode_list(v), size(v)) AS w FROM some_lists").collect()
     assert all(r.v == r.w for r in rows)
+
+
+def test_vectors_have_all_components(spark):
+    sizes = [len(r.embedding) for r in spark.read.parquet(f"{SF}/embeddings.parquet").select("embedding").collect()]
+    got = catalog.queries()["idx_vectors_postings"](spark, SF)
+    assert got.count() == sum(sizes)
+    assert {int(r.term) for r in got.select("term").distinct().collect()} == set(range(max(sizes)))
