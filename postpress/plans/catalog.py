@@ -832,7 +832,7 @@ _add(
 )
 _add(
     "op_range_join",
-    lambda spark, sf: query.blocks_to_read(index.block_summary(index.collection(spark, sf, "lineitem")), index.collection(spark, sf, "lineitem").where("docid % 1000 = 0").select("term", "docid")),
+    lambda spark, sf: query.blocks_to_read(index.block_summary(index.collection(spark, sf, "lineitem")), index.collection(spark, sf, "lineitem").select("term", "docid")),
     f"WITH {oracles.ranked('lineitem')}, b AS (SELECT term, (pos - 1) // 128 AS block, count(*) AS n, min(docid) AS a, max(docid) AS z FROM k GROUP BY ALL) SELECT DISTINCT b.term, b.block::BIGINT AS block, b.n::BIGINT AS n FROM b JOIN p ON b.term = p.term AND p.docid BETWEEN b.a AND b.z WHERE p.docid % 1000 = 0",
 )
 

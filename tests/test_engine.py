@@ -226,3 +226,9 @@ def test_vectors_have_all_components(spark):
     got = catalog.queries()["idx_vectors_postings"](spark, SF)
     assert got.count() == sum(sizes)
     assert {int(r.term) for r in got.select("term").distinct().collect()} == set(range(max(sizes)))
+
+
+def test_range_join_takes_all_postings(spark):
+    want = index.block_summary(index.collection(spark, SF, "lineitem")).select("term", "block", "n")
+    got = catalog.queries()["op_range_join"](spark, SF).select("term", "block", "n")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
