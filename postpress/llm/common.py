@@ -1,11 +1,10 @@
-"""Shared helpers of the training-data operators: shared folder, Arrow text buffers, ragged gathers."""
+"""Helpers of the training-data operators: files in the shared folder, Arrow text buffers, ragged gathers."""
 
 from __future__ import annotations
 
 import contextlib
 import ctypes
 import os
-import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -15,6 +14,10 @@ import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.shared import fresh_path, materialise, shared_dir
+
+__all__ = ["bit_filter", "chunks", "column", "fresh_path", "materialise", "may_hold", "open_fs", "ragged_index", "shared_dir", "table", "text_column", "trim", "utf8", "vocabulary", "write_file"]
+
 #: Text bytes that a kernel works on at once.
 CHUNK_BYTES = 4 << 20
 
@@ -34,28 +37,6 @@ def vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; set here only where the session has none (tests)."""
-    sc = spark.sparkContext
-    found = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
-    if not found:
-        found = tempfile.mkdtemp(prefix="shared-")
-        sc.setCheckpointDir(found)
-    return found.rstrip("/")
-
-
-def fresh_path(spark: SparkSession, tag: str) -> str:
-    return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-
-
-def materialise(df: DataFrame, tag: str) -> DataFrame:
-    """Write df to the shared folder and read it again: later steps don't depend on lost executors."""
-    spark = df.sparkSession
-    path = fresh_path(spark, tag)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def open_fs(uri: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(uri if "://" in uri or uri.startswith("file:") else f"file://{os.path.abspath(uri)}")
 
