@@ -13,25 +13,29 @@ from __future__ import annotations
 
 import json
 import os
+import re
 import struct
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import CHUNK_BYTES, chunks, column, fresh_path, materialise, open_fs, write_file
+from .common import chunks, column, fresh_path, materialise, open_fs, write_file
 
 #: Fixed value: the last bytes of every file.
 MAGIC = b"TOKPLAN1"
 BLOCK_IDS = 1 << 16
 #: Ids after which a task closes a file and begins the next.
 FILE_IDS = 64 << 20
+#: Text bytes that are encoded at once.
+ENCODE_BYTES = 8 << 20
 MANIFEST = "part int, number int, folder string, file string, docs long, ids long"
-DOCUMENTS = "part int, number int, place long, doc_id long, inner_start long, n_tokens long, ids_crc32 long"
+DOCUMENTS = "part int, number int, place long, doc_id long, start long, n_tokens long, ids_crc32 long"
 
 
 def to_planes(ids: np.ndarray, mode: str) -> list[bytes]:
@@ -70,8 +74,12 @@ class PlaneWriter:
         self.counts: list[int] = []
 
     def add(self, doc_id, ids: np.ndarray) -> None:
-        self.docs.append(doc_id)
-        self.counts.append(len(ids))
+        self.extend([doc_id], [len(ids)], ids)
+
+    def extend(self, docs: list, counts: list[int], ids: np.ndarray) -> None:
+        """Documents one behind the other, and how many of the ids each has."""
+        self.docs += docs
+        self.counts += counts
         self.ids += len(ids)
         self.open.append(ids)
         self.n_open += len(ids)
@@ -155,15 +163,45 @@ def library_tokenizer(path: str):
     return _TOKENIZERS[path]
 
 
+#: The steps of vocabularies that compose and fold letters, turn blanks into one kind and drop them.
+FOLDING = {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]}
+WORD_SPLIT = {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True}
+BYTE_LETTERS = {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}
+
+
+def splits_at_blanks(path: str) -> bool:
+    """Whether a vocabulary's rules are those that `PieceEncoder` relies on."""
+    with open(path, encoding="utf-8") as f:
+        spec = json.load(f)
+    model = spec["model"]
+    plain = not any(model.get(x) for x in ("dropout", "ignore_merges", "continuing_subword_prefix")) and not any(t[x] for t in spec["added_tokens"] for x in ("single_word", "lstrip", "rstrip", "normalized"))
+    rules = spec["normalizer"] == FOLDING and spec["pre_tokenizer"] == {"type": "Sequence", "pretokenizers": [WORD_SPLIT, BYTE_LETTERS]}
+    return plain and rules and model["type"] == "BPE" and model["end_of_word_suffix"] == "</w>" and spec["post_processor"] is None
+
+
 _PIECES: dict = {}
 
 
-def piece_encoder(path: str) -> PieceEncoder:
+def piece_encoder(path: str) -> PieceEncoder | WholeEncoder:
+    """The encoder that a vocabulary's rules allow, once per worker."""
     if path not in _PIECES:
-        _PIECES[path] = PieceEncoder(path)
+        _PIECES[path] = PieceEncoder(path) if splits_at_blanks(path) else WholeEncoder(path)
     return _PIECES[path]
 
 
+class WholeEncoder:
+    """The library's ids of whole texts, for any vocabulary."""
+
+    def __init__(self, path: str):
+        self.tok = library_tokenizer(path)
+
+    def encode(self, raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        data = raw.tobytes()
+        texts = [data[a:b].decode() for a, b in zip(off[:-1].tolist(), off[1:].tolist(), strict=True)]
+        found = [np.array(e.ids, "<u4") for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
+        return np.concatenate([np.zeros(0, "<u4"), *found]), np.array([len(x) for x in found], np.int64)
+
+
 def latin(piece: str) -> bool:
     """Letters alone, of the blocks whose letters no rule joins with their neighbours."""
     return piece.isalpha() and (piece.isascii() or max(piece) < "\u0180" and "\u0130" not in piece)
@@ -171,77 +209,114 @@ def latin(piece: str) -> bool:
 
 #: ASCII punctuation but the apostrophe, which can begin a word.
 _TAIL = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
-
-
-def folded(text: str) -> str:
-    """The text in lower case where that is sure to be the library's: in ISO 8859-1. Line ends and tabs as blanks."""
-    try:
-        text.encode("latin-1")
-        text = text.lower()
-    except UnicodeEncodeError:
-        pass
-    return text.replace("\n", " ").replace("\t", " ")
+#: Bytes with A-Z in lower case, line ends and tabs as blanks; and with these blanks alone.
+_BLANKS = np.arange(256, dtype=np.uint8)
+_BLANKS[[9, 10]] = 32
+_FOLDED = _BLANKS.copy()
+_FOLDED[0x41:0x5B] += 32
+_MARK = np.zeros(256, bool)
+_MARK[list(_TAIL.encode())] = True
 
 
 class PieceEncoder:
     """The library's ids of whole texts, piece by piece.
 
-    This vocabulary's rules fold case, drop blanks, split at them and look at no character beyond them: a text's ids are those
-    of its pieces between blanks, one after the other. So each different piece is encoded by the library once, and kept. New
-    pieces go to the library many in one text; the places of its tokens tell whose they are. Punctuation behind letters is
-    a word of its own, so that pieces that differ only by it share their ids. Strings of special tokens aren't folded.
+    Such a vocabulary's rules fold case, drop blanks, split at them and look at no character beyond them: a text's ids are those
+    of its pieces between blanks, one after the other. So texts are split and their different pieces found by Arrow's kernels, each
+    different piece is encoded by the library once, and kept, and the texts' ids are gathered from those of the pieces.
+    Pieces of letters alone are words, which end in a token with the end mark: they go to the library many in one text.
+    Punctuation behind letters is a word of its own, so that pieces that differ only by it share their ids.
     """
 
     def __init__(self, path: str):
         self.tok, self.kept, self.old = library_tokenizer(path), {}, {}
-        self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        split = [self._split(t) for t in texts]
-        seen = set().union(*split)
-        new = seen.difference(self.kept)
+        self.special = [t.content.encode() for t in self.tok.get_added_tokens_decoder().values()]
+        known = self.tok.get_vocab()
+        self.closes = np.zeros(max(known.values()) + 1, bool)
+        self.closes[[i for t, i in known.items() if t.endswith("</w>")]] = True
+
+    def encode(self, raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts one behind the other, and how many each has. raw, off: the texts' bytes and where each begins."""
+        if not len(raw):
+            return np.zeros(0, "<u4"), np.zeros(len(off) - 1, np.int64)
+        low, off = self._folded(raw, off)
+        texts = pa.LargeStringArray.from_buffers(len(off) - 1, pa.py_buffer(np.ascontiguousarray(off, np.int64)), pa.py_buffer(low))
+        pieces = pc.split_pattern(texts, " ")
+        coded = pieces.flatten().dictionary_encode()
+        met = pa.array(self._ids(coded.dictionary.to_pylist()), pa.large_binary()).take(coded.indices)
+        _, ends, data = met.buffers()
+        upto = np.frombuffer(ends, np.int64)[: len(met) + 1] >> 2
+        first = pieces.offsets.to_numpy()
+        return np.frombuffer(data, "<u4")[: upto[-1]], np.diff(upto[first - first[0]])
+
+    def _folded(self, raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Lower case where that is sure to be the library's: A-Z and the capitals of ISO 8859-1. Blanks between words and punctuation.
+
+        Texts with combining marks are left as they are (a capital may be composed before it is folded, a small letter not), and
+        so are texts that would hold a special token's string then.
+        """
+        low = _FOLDED[raw]
+        lead = np.flatnonzero(raw[:-1] == 0xC3) + 1
+        low[lead[(raw[lead] >= 0x80) & (raw[lead] <= 0x9E) & (raw[lead] != 0x97)]] += 0x20
+        keep = [np.flatnonzero((raw == 0xCC) | (raw == 0xCD))]
+        if len(raw) and self.special:
+            data = low.tobytes()
+            keep += [np.array([m.start() for m in re.finditer(re.escape(x), data)], np.int64) for x in self.special]
+        edge = np.zeros(len(raw), bool)
+        letter, mark = (low >= 0x61) & (low <= 0x7A), _MARK[low]
+        edge[1:] = (letter[:-1] & mark[1:]) | (mark[:-1] & letter[1:])
+        edge[off[:-1][off[:-1] < len(raw)]] = False
+        for k in np.unique(np.searchsorted(off, np.concatenate(keep), side="right") - 1).tolist():
+            low[off[k] : off[k + 1]] = _BLANKS[raw[off[k] : off[k + 1]]]
+            edge[off[k] : off[k + 1]] = False
+        at = np.flatnonzero(edge)
+        return np.insert(low, at, 32), off + np.searchsorted(at, off)
+
+    def _ids(self, pieces: list[str]) -> list[bytes]:
+        """Ids of different pieces, as bytes."""
+        new = [p for p in pieces if p not in self.kept]
         if len(self.kept) + len(new) > CACHE_PIECES:
-            self.old, self.kept, new = self.kept, {}, seen  # pieces still in use come over from the old table
+            self.old, self.kept, new = self.kept, {}, pieces  # pieces still in use come over from the old table
         if self.old:
-            again = new.intersection(self.old)
+            again = [p for p in new if p in self.old]
             self.kept.update((p, self.old[p]) for p in again)
-            new = new.difference(again)
-        kept, rest, ended = self.kept, {}, []
+            new = [p for p in new if p not in self.kept]
+        kept, rest = self.kept, {}
+        words, ended, others = set(), [], []
         for p in new:
+            if latin(p):
+                words.add(p)
+                continue
             word = p.rstrip(_TAIL)
             if len(word) < len(p) and latin(word):
                 ended.append((p, word, p[len(word) :]))
-        new = new.difference(x[0] for x in ended)
-        new.update(x for e in ended for x in e[1:] if x not in kept)
-        plain = [p for p in new if latin(p)]
-        for p, ids in self._joined(plain):
-            (kept if len(p) <= CACHE_CHARS else rest)[p] = ids
-        others = list(new.difference(plain))
+            else:
+                others.append(p)
+        words.update(w for _, w, _ in ended if w not in kept)
+        tails = {t for _, _, t in ended if t not in kept}
+        others += tails.difference(others)
+        put = lambda p, ids: (kept if len(p) <= CACHE_CHARS else rest).__setitem__(p, ids)
+        for p, ids in self._words(list(words)):
+            put(p, ids)
         for p, e in zip(others, self.tok.encode_batch_fast(others, add_special_tokens=False), strict=True):
-            (kept if len(p) <= CACHE_CHARS else rest)[p] = np.array(e.ids, "<u4").tobytes()
-        get = lambda p: kept[p] if p in kept else rest[p]
+            put(p, np.array(e.ids, "<u4").tobytes())
+        get = (lambda p: kept[p] if p in kept else rest[p]) if rest else kept.__getitem__
         for p, word, tail in ended:
-            (kept if len(p) <= CACHE_CHARS else rest)[p] = get(word) + get(tail)
-        if rest:
-            return [b"".join(map(get, pieces)) for pieces in split]
-        return [b"".join(map(kept.__getitem__, pieces)) for pieces in split]
-
-    def _split(self, text: str) -> list[str]:
-        low = folded(text)
-        if any(x in low for x in self.special):
-            low = text.replace("\n", " ").replace("\t", " ")
-        return low.split(" ")
-
-    def _joined(self, pieces: list[str]) -> Iterator[tuple[str, bytes]]:
-        """Ids of pieces of letters alone."""
-        for at in range(0, len(pieces), 4096):
-            part = pieces[at : at + 4096]
-            e = self.tok.encode(" ".join(part), add_special_tokens=False)
-            begins = np.cumsum([0, *(len(p) + 1 for p in part)])
-            cuts = np.searchsorted(np.array([o[0] for o in e.offsets]), begins).tolist()
-            data = np.array(e.ids, "<u4").tobytes()
-            for p, a, b in zip(part, cuts, cuts[1:], strict=False):
-                yield p, data[4 * a : 4 * b]
+            put(p, get(word) + get(tail))
+        get = (lambda p: kept[p] if p in kept else rest[p]) if rest else kept.__getitem__
+        return list(map(get, pieces))
+
+    def _words(self, words: list[str]) -> Iterator[tuple[str, bytes]]:
+        """Ids of words of letters alone."""
+        parts = [words[at : at + 4096] for at in range(0, len(words), 4096)]
+        for part, e in zip(parts, self.tok.encode_batch_fast([" ".join(p) for p in parts], add_special_tokens=False), strict=True):
+            ids = np.array(e.ids, "<u4")
+            cuts = np.flatnonzero(self.closes[ids]) + 1
+            if len(cuts) != len(part):
+                raise ValueError("a word doesn't end in one token with the end mark")
+            data, ends = ids.tobytes(), (4 * cuts).tolist()
+            for p, a, b in zip(part, [0, *ends], ends, strict=False):
+                yield p, data[a:b]
 
 
 def write_tokens(docs: DataFrame, folder: str, vocabulary: str, end_id: int = 2, mode: str = "bit", id_col: str = "doc_id", text_col: str = "text", partitions: int | None = None) -> DataFrame:
@@ -255,34 +330,48 @@ def write_tokens(docs: DataFrame, folder: str, vocabulary: str, end_id: int = 2,
         from pyspark import TaskContext
 
         enc, part, number, out = piece_encoder(vocabulary), TaskContext.get().partitionId(), 0, PlaneWriter(mode)
-        end = np.array([end_id], "<u4").tobytes()
 
         def close():
             name = write_file(folder, f"part-{part:05d}-{number:04d}.tok", out.close())
             return pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "number": pa.array([number], pa.int32()), "folder": [folder], "file": [name], "docs": [len(out.docs)], "ids": [out.ids]})
 
         for batch in batches:
-            for piece, _, _ in chunks(batch, "text", CHUNK_BYTES):
-                for doc, ids in zip(column(piece, "doc_id").to_pylist(), enc.encode(column(piece, "text").to_pylist()), strict=True):
-                    out.add(doc, np.frombuffer(ids + end, "<u4"))
-                    if out.ids >= FILE_IDS:
-                        yield close()
-                        number, out = number + 1, PlaneWriter(mode)
+            for piece, raw, off in chunks(batch, "text", ENCODE_BYTES):
+                ids, counts = enc.encode(raw, off)
+                counts = counts + 1
+                ended = np.full(len(ids) + len(counts), end_id, "<u4")
+                own = np.ones(len(ended), bool)
+                own[np.cumsum(counts) - 1] = False
+                ended[own] = ids
+                out.extend(column(piece, "doc_id").to_pylist(), counts.tolist(), ended)
+                if out.ids >= FILE_IDS:
+                    yield close()
+                    number, out = number + 1, PlaneWriter(mode)
         if out.docs:
             yield close()
 
     return materialise(ordered.mapInArrow(write, MANIFEST), "token-manifest")
 
 
+def placed(manifest: DataFrame) -> DataFrame:
+    """The manifest with the ids of all files before each. Sums run over files (a row each), never over documents."""
+    files = manifest.select("part", "number", "folder", "file", "ids").collect()  # a row per file of about FILE_IDS ids
+    rows, total = [], 0
+    for r in sorted(files, key=lambda r: (r.part, r.number)):
+        rows.append((r.part, r.number, r.folder, r.file, total))
+        total += r.ids
+    return manifest.sparkSession.createDataFrame(rows, "part int, number int, folder string, file string, before long")
+
+
 def read_tokens(manifest: DataFrame, with_ids: bool = False) -> DataFrame:
-    """Documents of the files: place in the file, ids before it in the file, token count, checksum (and ids)."""
+    """Documents of the files: place in the file, ids of all documents before, token count, checksum (and ids)."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for x in batch.to_pylist():
                 fs, base = open_fs(x["folder"])
                 with fs.open_input_file(f"{base}/{x['file']}") as source:
-                    rows, start, held = [], 0, 0
+                    rows, start, held = [], x["before"], 0
                     for place, (doc, ids) in enumerate(PlaneReader(source).documents()):
                         rows.append((x["part"], x["number"], place, doc, start, len(ids), zlib.crc32(np.ascontiguousarray(ids, "<u4").tobytes()), ids.tolist() if with_ids else None))
                         start += len(ids)
@@ -293,27 +382,16 @@ def read_tokens(manifest: DataFrame, with_ids: bool = False) -> DataFrame:
                     if rows:
                         yield _table(rows, with_ids)
 
-    tasks = max(1, min(manifest.count(), 20_000))
-    return manifest.repartition(tasks, "file").mapInArrow(read, DOCUMENTS + (", ids array<long>" if with_ids else ""))
+    files = placed(manifest)
+    tasks = max(1, min(files.count(), 20_000))
+    return files.repartition(tasks, "file").mapInArrow(read, DOCUMENTS + (", ids array<long>" if with_ids else ""))
 
 
 def _table(rows: list[tuple], with_ids: bool) -> pa.RecordBatch:
     kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int64()] + [pa.list_(pa.int64())] * with_ids
-    names = ["part", "number", "place", "doc_id", "inner_start", "n_tokens", "ids_crc32"] + ["ids"] * with_ids
+    names = ["part", "number", "place", "doc_id", "start", "n_tokens", "ids_crc32"] + ["ids"] * with_ids
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(list(zip(*rows, strict=True))[: len(kinds)], kinds, strict=True)], names)
 
 
-def with_starts(documents: DataFrame, manifest: DataFrame) -> DataFrame:
-    """start: ids of all documents before. Sums run over files (a row each), never over documents."""
-    files = manifest.select("part", "number", "ids").collect()  # a row per file of up to FILE_IDS ids
-    before, total = [], 0
-    for r in sorted(files, key=lambda r: (r.part, r.number)):
-        before.append((r.part, r.number, total))
-        total += r.ids
-    sums = documents.sparkSession.createDataFrame(before, "part int, number int, before long")
-    return documents.join(sums, ["part", "number"]).withColumn("start", F.col("before") + F.col("inner_start"))
-
-
 def round_trip(docs: DataFrame, vocabulary: str) -> DataFrame:
-    manifest = write_tokens(docs, fresh_path(docs.sparkSession, "tokens"), vocabulary)
-    return with_starts(read_tokens(manifest), manifest)
+    return read_tokens(write_tokens(docs, fresh_path(docs.sparkSession, "tokens"), vocabulary))

@@ -40,8 +40,37 @@ def test_pieces_equal_whole_texts():
     r, enc, tok = random.Random(2), tokenfile.PieceEncoder(PATH), Tokenizer.from_file(PATH)
     pool = ["a", "B", "%%%", "!!", "-'s", "<|EndOfText|>", "µ", "Àß", "the", "Word", "Überß", "ñé", "ŉ", "ĳ", ".", ",", "don.", "t,", "don't", "'s", "'", " ", "  ", "\n", "\t", "\x0b", "\x1c", "\x85", "\xa0", "\u2003", "\u0301", "e\u0301", "É", "Σ", "ΑΣ", "İ", "ß", "12", "½", "中文", "😀", "<|endoftext|>", "<|startoftext|>", "#$%", "\r\n", "ǅ", "ﬁ", "\u200b", "\ufeff", "x" * 60]
     texts = ["".join(r.choice(pool) for _ in range(r.randint(0, 25))) for _ in range(4000)]
-    for t, ids in zip(texts, enc.encode(texts), strict=True):
-        assert np.frombuffer(ids, "<u4").tolist() == tok.encode(t, add_special_tokens=False).ids, repr(t)
+    for t, ids in zip(texts, encoded(enc, texts), strict=True):
+        assert ids == tok.encode(t, add_special_tokens=False).ids, repr(t)
+
+
+def encoded(enc, texts):
+    data = [t.encode() for t in texts]
+    ids, counts = enc.encode(np.frombuffer(b"".join(data), np.uint8), np.concatenate([[0], np.cumsum([len(d) for d in data])]))
+    return [x.tolist() for x in np.split(ids, np.cumsum(counts)[:-1])]
+
+
+def test_capitals_before_combining_marks():
+    enc, tok = tokenfile.PieceEncoder(PATH), Tokenizer.from_file(PATH)
+    texts = [a + m + " Word ÀÞ×" for a in "AHJTWYÀÖaj" for m in "\u0300\u0308\u030a\u030c\u0331\u0345"] + ["KÅ \u212b ΣΑΣ Straße", "日本 Ärger", "<|ENDOFTEXT|>", "x<|startoftext|>Y Z"]
+    for t, ids in zip(texts, encoded(enc, texts), strict=True):
+        assert ids == tok.encode(t, add_special_tokens=False).ids, repr(t)
+
+
+def test_other_vocabularies_go_to_the_library_whole():
+    other = _tokenizer_assets.path("byte_bpe_50k.json")
+    assert tokenfile.splits_at_blanks(PATH) and not tokenfile.splits_at_blanks(other)
+    enc, tok = tokenfile.piece_encoder(other), Tokenizer.from_file(other)
+    texts = ["Two  words\n", "", "é\tÀ"]
+    assert encoded(enc, texts) == [tok.encode(t, add_special_tokens=False).ids for t in texts]
+
+
+def test_pieces_kept_over_full_tables(monkeypatch):
+    monkeypatch.setattr(tokenfile, "CACHE_PIECES", 20)
+    enc, tok = tokenfile.PieceEncoder(PATH), Tokenizer.from_file(PATH)
+    for k in range(12):
+        texts = [f"word{j} again, w{'x' * j}. same" for j in range(k, k + 9)]
+        assert encoded(enc, texts) == [tok.encode(t, add_special_tokens=False).ids for t in texts]
 
 
 def brute(rows):
