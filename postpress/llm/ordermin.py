@@ -5,17 +5,22 @@ functions samples the LEAST smallest labelled k-mers and keeps them in text orde
 chance that falls with their edit distance, order included. Texts that share a sketch are candidates; a candidate pair is
 a link if its edit similarity, 1 - distance / longer length in words, is at least 0.8, found by alignment in a band.
 
-Equal texts are grouped by digest first, so that only different texts are compared. Sketches find most links at little
-cost: buckets of up to ALL_PAIRS different texts compare all of them, in a larger bucket each text meets the leader, the
-text of least hash, and its neighbour in the order of another sketch. What sketches or large buckets miss is found by a
-second, exact path: an edit changes at most PAIR_K labelled pairs of words, so that two texts of similarity 0.8 have a
-known least number of them in common and must share some among the rarest of each (rare_keys). All texts that share so
-many are compared, if their lengths allow the similarity and the links of the sketches haven't put them in one class yet. The
-order by rarity comes from a sample; any order gives the same classes.
+Texts under SHORT_WORDS words have sketches over pairs of words, because few edits change all of their five-word k-mers;
+lengths near that bound have both kinds, so that any two similar texts have one kind in common.
+
+Equal texts are grouped by digest first, so that only different texts are compared. A bucket holds the texts of one sketch.
+Any two of a bucket that could be similar by their lengths are compared unless a class holds both already, and groups of
+near copies become classes before their pairs would be made: first each text meets its bucket's leader, then another
+leader if it isn't of the leader's class, and only then meet all pairs of a bucket that still lie in different classes.
+Of these, a pair goes to the alignment if the counts of its words (in BAG counters each) allow so few edits, and that once for all
+buckets that hold both. Large buckets are cut in blocks; a task takes two blocks at once, never a whole bucket. No bucket,
+partner or candidate is capped. What remains quadratic is the comparison of counters inside a bucket whose texts share
+their least k-mers without being similar: boilerplate that makes up much of many texts.
 
 Classes are the connected components of the links; the class id is its smallest document id. Null texts are empty;
-empty texts are copies of each other. Texts under five words have one k-mer of all their words. Rows with a null id stay
-alone with a null class. Equal rows get equal classes. An empty table gives an empty result; extra columns are ignored.
+empty texts are copies of each other, texts without words are similar to none. Rows with a null id stay alone with a
+null class. Equal rows get equal classes; rows of one id with different texts are texts of their own, and keep_one keeps the
+least by id, then digest of the text. An empty table gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,26 +29,22 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bit_filter, chunks, column, materialise, may_hold, trim
+from .common import bit_filter, chunks, column, materialise, may_hold, ragged_index, trim
 from .license import normalise
 
-K, SKETCHES, LEAST = 5, 40, 2
+K, SKETCHES, LEAST = 5, 80, 2
 SIMILARITY = 0.8
-#: Different texts up to which a bucket compares all pairs.
-ALL_PAIRS = 12
-#: Neighbours that a text of a larger bucket meets, besides the leader.
-NEIGHBOURS = 1
-#: Words of the k-mers of the exact path: any two similar texts of two words or more share one of two words.
-PAIR_K = 2
-#: Of the rarest k-mers two similar texts must have this many in common, or all that short texts need.
-SHARED = 16
-#: Texts whose k-mers are counted for the order by rarity (a 64th of all if that is more), and counts that are sent out.
-COUNTED, MOST_COUNTS = 5_000, 1 << 18
-#: Keys of the exact path in a partition, about.
-KEYS_EACH = 1 << 20
+#: Texts of fewer words have sketches over pairs of words.
+SHORT_WORDS, SHORT_K, SHORT_SKETCHES = 64, 2, 40
+#: Counters of a text's words, of four bits; sums of some of them are compared first.
+BAG, SUMS = 1024, 256
+#: Texts of a bucket that are one block: a task compares one or two blocks of a bucket at once.
+TILE = 4096
+#: Rows of a bucket that meet their leader in one task, about.
+SALT_ROWS = 1000
 #: Parts that the rows of one digest are dealt into when classes go back to documents.
 SALTS = 16
 
@@ -58,17 +59,26 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _U(31))
 
 
-_POWERS: list[np.ndarray] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+#: Powers that a worker keeps; those of a longer stretch are made for it alone.
+KEPT_POWERS = 5 << 18
+_POWERS: list[tuple[np.ndarray, np.ndarray]] = []
+
+
+def _made_powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    found = np.full(n, _BASE, np.uint64), np.full(n, _BASE_INVERSE, np.uint64)
+    for p in found:
+        p[0] = 1
+        np.cumprod(p, out=p)
+    return found
 
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_POWERS[0]) < n:
-        size = max(n, 1 << 20)
-        for k, b in enumerate((_BASE, _BASE_INVERSE)):
-            p = np.full(size, b, np.uint64)
-            p[0] = 1
-            _POWERS[k] = np.cumprod(p, dtype=np.uint64)
-    return _POWERS[0][:n], _POWERS[1][:n]
+    """Powers 0 to n - 1 of the base and of its inverse."""
+    if n > KEPT_POWERS:
+        return _made_powers(n)
+    if not _POWERS:
+        _POWERS.append(_made_powers(KEPT_POWERS))
+    return _POWERS[0][0][:n], _POWERS[0][1][:n]
 
 
 def word_hashes(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -246,182 +256,209 @@ def distances(pairs: list[tuple[np.ndarray, np.ndarray]], similarity: float = SI
 # --- plans ----------------------------------------------------------------------------------------------------
 
 
+def keys_of(words: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sketches of all texts, and the first of each text (n + 1 entries): of pairs of words, of k-mers, or both."""
+    n = np.diff(first)
+    parts = []
+    for kind, (k, number, some) in enumerate(((K, SKETCHES, n >= SIMILARITY * SHORT_WORDS), (SHORT_K, SHORT_SKETCHES, (n > 0) & (n < SHORT_WORDS)))):
+        at = np.flatnonzero(some)
+        inner = ragged_index(first[at], n[at])
+        parts.append((at, sketches(*labelled_kmers(words[inner], np.concatenate([[0], np.cumsum(n[at])]), k), number, seed=kind + 1)))
+    size = np.zeros(len(n), np.int64)
+    for at, found in parts:
+        size[at] += found.shape[1]
+    begin = np.concatenate([[0], np.cumsum(size)])
+    out, done = np.zeros(begin[-1], np.uint64), begin[:-1].copy()
+    for at, found in parts:
+        out[ragged_index(done[at], np.full(len(at), found.shape[1]))] = found.reshape(-1)
+        done[at] += found.shape[1]
+    return out, begin
+
+
+def bags(words: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """texts x BAG / 2: counts of the words by hash, up to 15, two to a byte."""
+    n = np.diff(first)
+    out = np.empty((len(n), BAG // 2), np.uint8)
+    for a in range(0, len(n), 512):
+        b = min(a + 512, len(n))
+        owner = np.repeat(np.arange(b - a), n[a:b])
+        place = (words[first[a] : first[b]] >> _U(32)).astype(np.int64) % BAG
+        got = np.minimum(np.bincount(owner * BAG + place, minlength=(b - a) * BAG), 15).astype(np.uint8).reshape(-1, BAG)
+        out[a:b] = got[:, : BAG // 2] | got[:, BAG // 2 :] << 4
+    return out
+
+
+def counters(bag: np.ndarray) -> np.ndarray:
+    return np.concatenate([bag & 15, bag >> 4], axis=1)
+
+
+def least_edits(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Edits that two texts must differ by at least, from their counters or sums of these: an edit takes a word, brings a word, or both."""
+    differ = x.astype(np.int16) - y
+    more = np.maximum(differ, 0).sum(1, dtype=np.int64)
+    return np.maximum(more, more - differ.sum(1, dtype=np.int64))
+
+
 def sketch_table(docs: DataFrame) -> DataFrame:
-    """(doc_id, digest, n_words, keys) of (doc_id, text) rows."""
+    """(doc_id, digest, n_words, keys, bag) of (doc_id, text) rows."""
     rows = docs.withColumn("digest", F.unhex(F.md5(F.col("text").cast("binary"))))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for piece, raw, off in chunks(batch, "text", 1 << 20):
                 words, first = word_hashes(raw, off)
-                keys = sketches(*labelled_kmers(words, first))
-                n = keys.shape[0]
-                lists = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * SKETCHES), pa.array(keys.reshape(-1).view(np.int64)))
-                yield pa.RecordBatch.from_arrays([column(piece, "doc_id"), column(piece, "digest"), pa.array(np.diff(first)), lists], ["doc_id", "digest", "n_words", "keys"])
+                keys, begin = keys_of(words, first)
+                lists = pa.ListArray.from_arrays(pa.array(begin.astype(np.int32)), pa.array(keys.view(np.int64)))
+                n = len(off) - 1
+                packed = pa.Array.from_buffers(pa.binary(), n, [None, pa.py_buffer(np.arange(n + 1, dtype=np.int32) * (BAG // 2)), pa.py_buffer(bags(words, first))])
+                yield pa.RecordBatch.from_arrays([column(piece, "doc_id"), column(piece, "digest"), pa.array(np.diff(first)), lists, packed], ["doc_id", "digest", "n_words", "keys", "bag"])
             trim()
 
-    return rows.mapInArrow(run, "doc_id long, digest binary, n_words long, keys array<long>")
+    return rows.mapInArrow(run, "doc_id long, digest binary, n_words long, keys array<long>, bag binary")
 
 
-def candidate_pairs(reps: DataFrame) -> DataFrame:
-    """Distinct pairs (a, b), a under b, of texts that share a sketch and could be similar by their lengths."""
-    turned = F.concat(F.slice("keys", 2, SKETCHES - 1), F.slice("keys", 1, 1))
-    each = reps.where("n_words > 0").select("doc_id", F.col("n_words").cast("int").alias("n"), F.explode(F.arrays_zip(F.col("keys").alias("key"), turned.alias("other"))).alias("x"))
-    each = each.select("doc_id", "n", "x.key", "x.other")
-    bucket = Window.partitionBy("key")
-    each = each.withColumn("size", F.count("*").over(bucket)).where("size > 1")
-    close = lambda p, q: F.least(p, q) >= F.lit(SIMILARITY) * F.greatest(p, q) - F.lit(1e-6)
+def shared_sketches(texts: DataFrame) -> DataFrame:
+    """(key, doc_id, n, m) of sketches that m > 1 texts have. Other sketches, by far the most, move once, without their text."""
+    keys = texts.select(F.explode("keys").alias("key")).groupBy("key").agg(F.count("*").alias("m")).where("m > 1")
+    keys = materialise(keys, "shared-keys")
+    shared = texts.sparkSession.sparkContext.broadcast(bit_filter(keys, "key", keys.count()))
 
-    small = each.where(F.col("size") <= ALL_PAIRS).groupBy("key").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n"))).alias("m"))
-    small = small.select(F.explode(F.flatten(F.transform("m", lambda x, i: F.transform(F.filter(F.slice(F.col("m"), i + 2, ALL_PAIRS), lambda y: close(x["n"], y["n"])), lambda y: F.struct(x["doc_id"].alias("a"), y["doc_id"].alias("b")))))).alias("p")).select("p.a", "p.b")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lists = column(batch, "keys")
+            flat = lists.flatten()
+            keep = np.flatnonzero(may_hold(*shared.value, flat.to_numpy()))
+            owner = pa.array(np.repeat(np.arange(batch.num_rows), lists.value_lengths().to_numpy(zero_copy_only=False))[keep])
+            yield pa.RecordBatch.from_arrays([flat.take(pa.array(keep)), column(batch, "doc_id").take(owner), column(batch, "n_words").take(owner)], ["key", "doc_id", "n"])
 
-    large = each.where(F.col("size") > ALL_PAIRS).withColumn("lead", F.min(F.struct(F.xxhash64("doc_id").alias("h"), F.col("doc_id"), F.col("n"))).over(bucket))
-    line = bucket.orderBy("other", "n", "doc_id")
-    met = [F.struct(F.col("lead.doc_id"), F.col("lead.n"))] + [F.lag(F.struct("doc_id", "n"), j).over(line) for j in range(1, NEIGHBOURS + 1)]
-    large = large.withColumn("met", F.array(*met)).select("doc_id", "n", F.explode("met").alias("o")).where(F.col("o").isNotNull()).where(close(F.col("n"), F.col("o.n")))
-    large = large.select(F.least("doc_id", "o.doc_id").alias("a"), F.greatest("doc_id", "o.doc_id").alias("b"))
-    return small.unionByName(large).where("a <> b").distinct()
+    return texts.select("doc_id", "n_words", "keys").mapInArrow(run, "key long, doc_id long, n long").join(keys, "key")
 
 
-def least_common(n_words: np.ndarray, k: int = PAIR_K, similarity: float = SIMILARITY) -> np.ndarray:
-    """Labelled k-mers that a text must have in common with any similar one as long or longer; grows with the length.
+def _close(p, q):
+    """Lengths that allow the similarity."""
+    return F.least(p, q) >= F.lit(SIMILARITY) * F.greatest(p, q) - F.lit(1e-6)
 
-    Of two similar texts the longer one has m words, m - k + 1 k-mers and at most (1 - similarity) * m edits.
-    """
-    return np.maximum(1, np.ceil((1 - k * (1 - similarity)) * n_words - (k - 1) - 1e-6)).astype(np.int64)
 
+def _salts(m):
+    return F.floor((m - 1) / SALT_ROWS).cast("int") + 1
 
-def rare_keys(labelled: np.ndarray, begin: np.ndarray, n_words: np.ndarray, common: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The rarest labelled k-mers of each text, of which a similar text must have some, and the text of each.
 
-    If a text of N k-mers has c or more in common with another, the first j of these are among its N - c + j first in any
-    order that all texts share: here by magnitude of the counts (sorted keys in common; others 0), then hash.
-    """
-    size = np.diff(begin)
-    least = least_common(n_words)
-    first = np.minimum(size, size - least + np.minimum(SHARED, least))
-    owner = np.repeat(np.arange(len(size)), size)
-    rank = labelled >> _U(6)
-    if len(common):
-        at = np.minimum(np.searchsorted(common, labelled), len(common) - 1)
-        known = np.flatnonzero(common[at] == labelled)
-        rank[known] |= np.log2(counts[at[known]]).astype(np.uint64) << _U(58)
-    order = np.argsort(rank)
-    by = owner[order]
-    order = order[np.argsort(by.astype(np.uint16) if len(size) <= 1 << 16 else by, kind="stable")]
-    taken = np.arange(len(labelled)) - begin[owner] < first[owner]
-    return labelled[order[taken]], owner[taken]
-
-
-def common_keys(docs: DataFrame, share: int) -> tuple[np.ndarray, np.ndarray]:
-    """Labelled k-mers that more than one text of a sample (one in `share`) has, sorted, and in how many texts."""
+def leader_pairs(shared: DataFrame, seed: int, same: bool) -> DataFrame:
+    """Distinct pairs (a, b), a under b, of texts and the leaders of their buckets, if they are of different classes (root).
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for _, raw, off in chunks(batch, "text"):
-                keys, n = np.unique(labelled_kmers(*word_hashes(raw, off), PAIR_K)[0], return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(n)], ["key", "n"])
-
-    some = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(share)) == 0).select("text")
-    rows = some.mapInArrow(run, "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).where("n > 1").orderBy(F.desc("n"), "key").limit(MOST_COUNTS).toArrow()
-    keys = rows["key"].to_numpy().astype(np.int64).view(np.uint64)
-    order = np.argsort(keys)
-    return keys[order], rows["n"].to_numpy()[order]
-
-
-def meeting(keys: np.ndarray, docs: np.ndarray, n: np.ndarray, group: np.ndarray, similarity: float = SIMILARITY, most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Pairs of docs (lower, higher, keys they must share) that share a 32-bit key, differ in group and could be similar by
-    their lengths n; and how many keys they share here."""
-    order = np.argsort(keys.astype(np.uint64) << _U(32) | n.astype(np.uint64))
-    keys, docs, n, group = keys[order], docs[order], n[order], group[order]
-    live, held, step = np.arange(len(keys)), [], 0
-    total = 0
+    The leader is the text of least hash: the same for all buckets that hold it, or another one in each.
+    """
+    h = F.xxhash64(F.lit(seed), "doc_id") if same else F.xxhash64(F.lit(seed), "doc_id", "key")
+    lead = shared.withColumn("h", h).groupBy("key").agg(F.min_by("doc_id", "h").alias("lead"), F.min_by("n", "h").alias("lead_n"), F.min_by("root", "h").alias("lead_root"), F.max("m").alias("most"))
+    lead = lead.select("key", "lead", "lead_n", "lead_root", F.explode(F.sequence(F.lit(0), _salts(F.col("most")) - 1)).alias("salt"))
+    met = shared.withColumn("salt", F.pmod(F.xxhash64("doc_id"), _salts(F.col("m"))).cast("int")).join(lead, ["key", "salt"])
+    met = met.where((F.col("root") != F.col("lead_root")) & _close(F.col("n"), F.col("lead_n")))
+    return met.select(F.least("doc_id", "lead").alias("a"), F.greatest("doc_id", "lead").alias("b")).distinct()
+
+
+def meeting(group: np.ndarray, n: np.ndarray, root: np.ndarray, block: np.ndarray, cross: np.ndarray, bag: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Places of all pairs of a group (rows of a group stand together) that lie in different classes and could be similar by
+    their lengths and counters. cross: a group of two blocks, of which only pairs of both blocks are meant."""
+    order = np.lexsort((n, group))
+    group, n, root, block, cross, bag = (x[order] for x in (group, n, root, block, cross, bag))
+    sums = counters(bag).reshape(-1, BAG // SUMS, SUMS).sum(1, dtype=np.uint8)
+    fits = lambda of, x, y: least_edits(of(x), of(y)) <= ((1 - SIMILARITY) * n[y] + 1e-9).astype(np.int64)
+    live, step = np.arange(len(group)), 0
     while len(live):
         step += 1
-        live = live[live < len(keys) - step]
+        live = live[live < len(group) - step]
         other = live + step
-        # lengths grow within a key: whoever is too short for this one is too short for all behind it
-        live = live[(keys[live] == keys[other]) & (n[live] >= similarity * n[other] - 1e-6)]
-        apart = live[group[live] != group[live + step]]
-        if len(apart):
-            a, b = docs[apart], docs[apart + step]
-            held.append(np.stack([np.minimum(a, b), np.maximum(a, b), np.minimum(SHARED, least_common(n[apart]))]))
-            total += len(apart)
-        if held and (total >= most or not len(live)):
-            yield np.unique(np.concatenate(held, axis=1), axis=1, return_counts=True)
-            held, total = [], 0
-    if held:
-        yield np.unique(np.concatenate(held, axis=1), axis=1, return_counts=True)
-
-
-def _planes(x: np.ndarray) -> bytes:
-    """All lowest bytes, then all second ones, and so on: small numbers leave planes of zeros, which compress."""
-    return x.astype("<i8").view(np.uint8).reshape(-1, 8).T.tobytes()
-
+        # lengths grow within a group: whoever is too short for this one is too short for all behind it
+        live = live[(group[live] == group[other]) & (n[live] >= SIMILARITY * n[other] - 1e-6)]
+        apart = live[(root[live] != root[live + step]) & ((block[live] != block[live + step]) | ~cross[live])]
+        for at in range(0, len(apart), 1 << 14):
+            x = apart[at : at + (1 << 14)]
+            x = x[fits(lambda k: sums[k], x, x + step)]
+            if len(x) and len(x := x[fits(lambda k: counters(bag[k]), x, x + step)]):
+                yield order[x], order[x + step]
 
-def _numbers(data: bytes) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(8, -1).T).view("<i8").reshape(-1)
 
+def bucket_pairs(shared: DataFrame, texts: DataFrame) -> DataFrame:
+    """Distinct pairs (a, b), a under b, of all texts of a bucket that lie in different classes (root) and could be similar.
 
-def exact_pairs(docs: DataFrame, texts: int, total_words: int) -> DataFrame:
-    """Distinct pairs (a, b), a under b, of different groups that may be similar; none that is similar is missing.
-
-    docs are (doc_id, text, grp) rows of different texts. Keys are sent in blocks, one for each chunk of texts and part of
-    the keys, so that no row stands for a single key. Of a key 32 bits beside the part are sent: strangers that share
-    them are candidates in vain.
+    A pair is made in the least of the open buckets that hold both. A bucket of two has nobody but the leader's pair.
     """
-    spark = docs.sparkSession
-    common, counts = common_keys(docs, max(1, min(64, texts // COUNTED)))
-    shared = spark.sparkContext.broadcast((common, counts))
-    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), total_words // (2 * KEYS_EACH) + 1)
-
-    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for piece, raw, off in chunks(batch, "text"):
-                words, first = word_hashes(raw, off)
-                n = np.diff(first)
-                keys, owner = rare_keys(*labelled_kmers(words, first, PAIR_K), n, *shared.value)
-                part = (keys % _U(parts)).astype(np.int64)
-                order = np.argsort(part, kind="stable")
-                keys, owner, part = keys[order], owner[order], part[order]
-                ids, group = column(piece, "doc_id").to_numpy(), column(piece, "grp").to_numpy()
-                cut = np.searchsorted(part, np.arange(parts + 1))
-                full = np.flatnonzero(np.diff(cut))
-                where = [slice(cut[p], cut[p + 1]) for p in full]
-                short, length, back = (keys // _U(parts)).astype(np.uint32), n[owner], (ids - group)[owner]
-                blob = [[short[w].tobytes() for w in where], [_planes(np.diff(ids[owner[w]], prepend=0)) for w in where], [_planes(length[w]) for w in where], [_planes(back[w]) for w in where]]
-                yield pa.RecordBatch.from_arrays([pa.array(full), *(pa.array(x, pa.binary()) for x in blob)], ["part", "keys", "docs", "n", "grps"])
-            trim()
+    rows = shared.where("m > 2")
+    open_ = rows.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.max("m").alias("most")).where("low <> high")
+    open_ = open_.select("key", F.explode(F.sequence(F.lit(0), _salts(F.col("most")) - 1)).alias("salt"))
+    rows = rows.withColumn("salt", F.pmod(F.xxhash64("doc_id"), _salts(F.col("m"))).cast("int")).join(open_, ["key", "salt"], "left_semi")
+    mine = rows.groupBy("doc_id").agg(F.max("n").alias("n"), F.max("root").alias("root"), F.sort_array(F.collect_list(F.struct("key", "m"))).alias("held"))  # at most one entry for each sketch of a text
+    mine = mine.join(texts.select("doc_id", "bag"), "doc_id").withColumn("keys", F.col("held.key"))
+    each = mine.select("doc_id", "n", "root", "bag", "keys", F.explode("held").alias("x")).select("*", "x.key", F.ceil(F.col("x.m") / TILE).cast("int").alias("blocks")).drop("x")
+    each = each.withColumn("block", F.pmod(F.xxhash64(F.lit(3), "doc_id"), F.col("blocks")).cast("int"))
+    each = each.withColumn("y", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    each = each.select("key", F.least("block", "y").alias("i"), F.greatest("block", "y").alias("j"), "block", "doc_id", "n", "root", "bag", "keys")
 
-    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = [[], [], [], []]
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = ("key", "i", "j", "block", "doc_id", "n", "root")
+        held: list[pa.RecordBatch] = []
+
+        def work(rows: pa.Table) -> pa.RecordBatch:
+            key, i, j, block, doc, n, root = (rows[x].to_numpy() for x in names)
+            bag = np.frombuffer(b"".join(rows["bag"].to_pylist()), np.uint8).reshape(-1, BAG // 2)
+            new = np.ones(len(key), bool)
+            new[1:] = (key[1:] != key[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])
+            sets: dict[int, set] = {}
+
+            def keys_of_row(k: int) -> set:
+                if k not in sets:
+                    sets[k] = set(rows["keys"][k].as_py())
+                return sets[k]
+
+            a, b = [], []
+            for x, y in meeting(np.cumsum(new), n, root, block, i != j, bag):
+                for p, q in zip(x.tolist(), y.tolist(), strict=True):
+                    if min(keys_of_row(p) & keys_of_row(q)) == key[p]:
+                        a.append(min(doc[p], doc[q]))
+                        b.append(max(doc[p], doc[q]))
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+        size = 0
         for batch in batches:
-            keys, steps, n, back = (column(batch, name).to_pylist() for name in ("keys", "docs", "n", "grps"))
-            for k in range(batch.num_rows):
-                ids = np.cumsum(_numbers(steps[k]))
-                for values, x in zip(got, (np.frombuffer(keys[k], np.uint32), ids, _numbers(n[k]), ids - _numbers(back[k])), strict=True):
-                    values.append(x)
-        if got[0]:
-            for pairs, times in meeting(*(np.concatenate(x) for x in got)):
-                yield pa.RecordBatch.from_arrays([*(pa.array(x) for x in pairs), pa.array(times)], ["a", "b", "need", "times"])
+            held.append(batch)
+            size += batch.num_rows
+            if size < 2 * TILE:
+                continue
+            rows = pa.Table.from_batches(held).combine_chunks()
+            same = np.ones(size, bool)  # the last group may go on in the next batch
+            for x in ("key", "i", "j"):
+                v = rows[x].to_numpy()
+                same &= v == v[-1]
+            cut = size - int(same.sum())
+            if cut:
+                yield work(rows.slice(0, cut))
+            held, size = rows.slice(cut).to_batches(), size - cut
+        if held:
+            yield work(pa.Table.from_batches(held).combine_chunks())
         trim()
 
-    sent = docs.mapInArrow(send, "part long, keys binary, docs binary, n binary, grps binary")
-    met = sent.repartition(parts, "part").mapInArrow(meet, "a long, b long, need long, times long")
-    return met.groupBy("a", "b").agg(F.min("need").alias("need"), F.sum("times").alias("times")).where("times >= need").select("a", "b")
+    n = int(texts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return each.repartition(n, "key", "i", "j").sortWithinPartitions("key", "i", "j").mapInArrow(run, "a long, b long")
 
 
-def word_table(docs: DataFrame, data: bytes, bits: int) -> DataFrame:
-    """(doc_id, words) of the documents that the filter lets through: words as 32-bit hashes, never 0."""
-    shared = docs.sparkSession.sparkContext.broadcast(data)
+def word_table(docs: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(doc_id, words) of the documents of pairs (and some others, if they are many): words as 32-bit hashes, never 0."""
+    ids = materialise(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "pair-ids")
+    n = ids.count()
+    if n <= SMALL_LIST:
+        docs, shared = docs.join(F.broadcast(ids), "doc_id", "left_semi"), None
+    else:
+        shared = docs.sparkSession.sparkContext.broadcast(bit_filter(ids.select(F.xxhash64("doc_id").alias("k")), "k", n))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            batch = batch.filter(pa.array(may_hold(shared.value, bits, column(batch, "k").to_numpy())))
-            for piece, raw, off in chunks(batch, "text"):
+            if shared is not None:
+                batch = batch.filter(pa.array(may_hold(*shared.value, column(batch, "k").to_numpy())))
+            for piece, raw, off in chunks(batch, "text", 1 << 20):
                 words, first = word_hashes(raw, off)
                 data = ((words >> _U(32)).astype(np.uint32) | np.uint32(1)).astype("<u4").tobytes()
                 yield pa.RecordBatch.from_arrays([column(piece, "doc_id"), pa.array([data[4 * a : 4 * b] for a, b in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)], pa.binary())], ["doc_id", "words"])
+            trim()
 
     return docs.withColumn("k", F.xxhash64("doc_id")).mapInArrow(run, "doc_id long, words binary")
 
@@ -446,7 +483,10 @@ def verify(pairs: DataFrame, words: DataFrame, similarity: float = SIMILARITY) -
 
 
 def components(links: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, root) of all nodes in links (a, b): stars are widened and narrowed until nothing changes."""
+    """(node, root) of all nodes in links (a, b): stars are widened and narrowed until nothing changes.
+
+    Rounds grow with the logarithm of the longest chain; a graph that needs more than `rounds` is an error, never a guess.
+    """
     edges = materialise(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "edges")
     last = None
     for _ in range(rounds):
@@ -459,54 +499,84 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
         edges = materialise(narrow, "edges")
         now = tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         if now == last:
-            break
+            return edges.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("root"))
         last = now
-    return edges.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("root"))
+    raise RuntimeError(f"components: not done after {rounds} rounds")
 
 
-#: Ids up to which the list of documents to drop and the groups of different texts are broadcast (some 30 MB); a longer one is joined by shuffle.
+#: Ids up to which lists of documents are broadcast (some 30 MB); a longer one is joined by shuffle or sifted by bits.
 SMALL_LIST = 1_000_000
 
 
-def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, class_id) of all documents."""
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    nulls = own.where("doc_id is null").select("doc_id", F.lit(None).cast("long").alias("class_id"))
-    own = own.where("doc_id is not null")
+def similar(own: DataFrame, texts: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Links (a, b) that hold the classes of different texts together, and (node, root) of the texts that have some."""
+    shared = materialise(shared_sketches(texts), "shared-sketches")
+    spark = own.sparkSession
+    checked = spark.createDataFrame([], "a long, b long")
+    links, roots = checked, spark.createDataFrame([], "node long, root long")
+    for step in range(3):
+        rooted = shared.join(roots, shared["doc_id"] == roots["node"], "left").select("key", "doc_id", "n", "m", F.coalesce("root", "doc_id").alias("root"))
+        # in a bucket of two, the first leader's pair is all
+        pairs = bucket_pairs(rooted, texts) if step == 2 else leader_pairs(rooted.where("m > 2") if step else rooted, step, not step)
+        pairs = materialise(pairs.join(checked, ["a", "b"], "left_anti") if step else pairs, "pairs")
+        found = materialise(verify(pairs, word_table(own, pairs)).select("a", "b"), "links")
+        checked = pairs if not step else checked.unionByName(pairs)
+        if found.limit(1).count():
+            roots = components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(found))
+            links = links.unionByName(found)
+    return links, roots
+
+
+def _by_digest(rows: DataFrame, side: DataFrame) -> DataFrame:
+    """rows with what the side knows of their digest. A large side is joined by shuffle, a digest's rows dealt over SALTS tasks."""
+    if side.count() <= SMALL_LIST:
+        return rows.join(F.broadcast(side), "digest", "left")
+    side = side.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.withColumn("_salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int")).join(side, ["digest", "_salt"], "left").drop("_salt")
+
+
+def _classes(own: DataFrame) -> DataFrame:
+    """(doc_id, class_id, n_links) of (doc_id, text) rows with different ids."""
     table = materialise(sketch_table(own), "sketches")
-    firsts = table.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
-    reps = materialise(firsts, "representatives")
-    distinct = table.join(reps.select(F.col("rep").alias("doc_id"), "digest"), ["doc_id", "digest"], "left_semi")
-    pairs = materialise(candidate_pairs(distinct), "pairs")
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct().select(F.xxhash64("doc_id").alias("k"))
-    words = word_table(own, *bit_filter(ids, "k", ids.count()))
-    links = materialise(verify(pairs, words).select("a", "b"), "links")
-    roots = components(links)
-    # the exact path: texts of different classes so far
-    size = distinct.where("n_words > 0").agg(F.count("*"), F.sum("n_words")).first()
-    grouped = distinct.where("n_words > 0").select("doc_id", "digest").distinct().join(roots.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", "digest", F.coalesce("root", "doc_id").alias("grp"))
-    grouped = F.broadcast(grouped) if size[0] <= SMALL_LIST else grouped.hint("shuffle_hash")
-    apart = own.withColumn("digest", F.unhex(F.md5(F.col("text").cast("binary")))).join(grouped, ["doc_id", "digest"]).select("doc_id", "text", "grp")
-    more = materialise(exact_pairs(apart, size[0], size[1] or 0), "more-pairs")
-    ids = more.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct().select(F.xxhash64("doc_id").alias("k"))
-    found = verify(more, word_table(own, *bit_filter(ids, "k", ids.count()))).select("a", "b")
-    roots = components(links.unionByName(found))
+    reps = materialise(table.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")), "representatives")
+    texts = _by_digest(table.where("n_words > 0"), reps.where("copies > 1").select("digest", "rep"))
+    texts = texts.where("rep IS NULL OR rep = doc_id").select("doc_id", "n_words", "keys", "bag")
+    links, roots = similar(own, texts)
+    degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("n_links"))
     # class by digest: only texts that have copies or links need it
-    found = reps.join(roots, reps["rep"] == roots["node"], "left").select("digest", F.coalesce("root", "rep").alias("class_id"), "copies", "rep")
-    found = found.where("copies > 1 or class_id <> rep").select("digest", "class_id", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
-    out = table.select("doc_id", "digest").withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int"))
-    out = out.join(found, ["digest", "salt"], "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"))
-    return out.unionByName(nulls)
+    found = reps.join(roots.join(degree, "node"), reps["rep"] == roots["node"], "left").select("digest", F.coalesce("root", "rep").alias("class_id"), "n_links", "copies")
+    found = materialise(found.where("copies > 1 OR n_links IS NOT NULL").select("digest", "class_id", "n_links"), "classes")
+    return _by_digest(table.select("doc_id", "digest"), found).select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"))
+
+
+def _repeat(own: DataFrame) -> bool:
+    return own.groupBy("doc_id").count().where("count > 1").limit(1).count() > 0
+
+
+def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, class_id, n_links) of all documents; n_links: links of the text that were found on the way to its class."""
+    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    nulls = own.where("doc_id IS NULL").select("doc_id", F.lit(None).cast("long").alias("class_id"), F.lit(0).cast("long").alias("n_links"))
+    own = own.where("doc_id IS NOT NULL")
+    if not _repeat(own):
+        return _classes(own).unionByName(nulls)
+    rows = materialise(own.withColumn("_row", F.monotonically_increasing_id()), "numbered")
+    found = _classes(rows.select(F.col("_row").alias("doc_id"), "text")).withColumnRenamed("doc_id", "_row")
+    found = rows.select("_row", "doc_id").join(found, "_row")
+    least = found.groupBy("class_id").agg(F.min("doc_id").alias("least"))
+    return found.join(least, "class_id").select("doc_id", F.col("least").alias("class_id"), "n_links").unionByName(nulls)
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs without all but one document of each class; columns as they were. Rows with a null id stay."""
-    found = classes(docs, id_col, text_col).where("doc_id IS NOT NULL")
-    gone = found.groupBy(F.col("doc_id").alias("_gone")).agg(F.max(F.col("doc_id") == F.col("class_id")).alias("_stays")).where("NOT _stays").select("_gone")
-    gone = materialise(gone, "dropped-ids")
-    gone = F.broadcast(gone) if gone.count() <= SMALL_LIST else gone
-    out = docs.join(gone, docs[id_col].cast("long") == gone["_gone"], "left_anti")
-    # an id that several rows have stays once; the rows themselves move only in that case
-    if not docs.where(F.col(id_col).isNotNull()).groupBy(id_col).count().where("count > 1").limit(1).count():
-        return out
-    return out.where(F.col(id_col).isNotNull()).dropDuplicates([id_col]).unionByName(out.where(F.col(id_col).isNull()))
+    key = F.col(id_col).cast("long")
+    own = docs.select(key.alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).where("doc_id IS NOT NULL")
+    if not _repeat(own):
+        gone = materialise(_classes(own).where("doc_id <> class_id").select(F.col("doc_id").alias("_gone")), "dropped-ids")
+        gone = F.broadcast(gone) if gone.count() <= SMALL_LIST else gone
+        return docs.join(gone, docs[id_col].cast("long") == gone["_gone"], "left_anti")
+    rows = materialise(docs.where(F.col(id_col).isNotNull()).select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("d"), F.monotonically_increasing_id().alias("r")), "numbered")
+    inner = rows.select("r", F.col("d").getField(id_col).cast("long").alias("doc_id"), F.coalesce(F.col("d").getField(text_col), F.lit("")).alias("text"))
+    found = inner.select("r", "doc_id", F.md5(F.col("text").cast("binary")).alias("digest")).join(_classes(inner.select(F.col("r").alias("doc_id"), "text")).select(F.col("doc_id").alias("r"), "class_id"), "r")
+    stays = found.groupBy("class_id").agg(F.min(F.struct("doc_id", "digest", "r")).alias("x")).select(F.col("x.r").alias("r"))
+    return rows.join(stays, "r", "left_semi").select("d.*").unionByName(docs.where(F.col(id_col).isNull()))

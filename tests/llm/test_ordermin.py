@@ -157,3 +157,76 @@ def test_short_texts_with_one_edit(make_docs):
         rows += [(2 * k, " ".join(a)), (2 * k + 1, " ".join([*a[:4], f"c{k}", *a[5:]]))]
     got = {x.doc_id: x.class_id for x in ordermin.classes(make_docs(rows)).collect()}
     assert got == {d: d - d % 2 for d, _ in rows}
+
+
+def test_counters_bound_the_edits():
+    r = random.Random(31)
+    for _ in range(200):
+        a = [r.randint(1, 40) for _ in range(r.randint(1, 300))]
+        b = list(a)
+        for _ in range(r.randint(0, 60)):
+            at = r.randrange(len(b) + 1)
+            b[at : at + r.randint(0, 1)] = [r.randint(1, 40)] * r.randint(0, 1)
+        words = ordermin.mix64(np.array(a + b, np.uint64))
+        bag = ordermin.bags(words, np.array([0, len(a), len(a) + len(b)]))
+        x, y = ordermin.counters(bag)
+        d = distance(a, b)
+        assert ordermin.least_edits(x[None], y[None])[0] <= d
+        sums = ordermin.counters(bag).reshape(2, -1, ordermin.SUMS).sum(1)
+        assert ordermin.least_edits(sums[:1], sums[1:])[0] <= d
+    assert ordermin.counters(ordermin.bags(np.full(700, 5, np.uint64), np.array([0, 700]))).max() == 15
+
+
+def edited(r, n, similarity):
+    """Two texts whose edit similarity is that or a little more: substitutions, deletions and insertions at scattered places."""
+    a = [r.getrandbits(60) | 1 for _ in range(n)]
+    b = list(a)
+    for at in sorted(r.sample(range(n), int((1 - similarity) * n + 1e-9)), reverse=True):
+        kind = r.random()
+        b[at : at + (kind < 0.8)] = [r.getrandbits(60) | 1] * (kind < 0.6) + [r.getrandbits(60) | 1, b[at]][: 2 * (kind >= 0.8)]
+    return a, b
+
+
+def test_recall_of_sketches():
+    """Pairs that meet in a sketch, of all lengths, with as many scattered edits as the similarity allows."""
+    r = random.Random(3)
+    for n in (5, 9, 10, 20, 50, 63, 64, 90, 300):
+        pairs = [p for p in (edited(r, n, 0.8) for _ in range(400)) if min(map(len, p)) >= 0.8 * max(map(len, p))]
+        words = ordermin.mix64(np.array([w for p in pairs for t in p for w in t], np.uint64))
+        keys, begin = ordermin.keys_of(words, np.concatenate([[0], np.cumsum([len(t) for p in pairs for t in p])]))
+        sets = [set(keys[a:b].tolist()) for a, b in zip(begin, begin[1:])]
+        met = sum(bool(x & y) for x, y in zip(sets[0::2], sets[1::2], strict=True)) / len(pairs)
+        assert met >= 0.9, (n, met)
+
+
+def test_blocks_of_a_bucket_lose_no_pair(make_docs, monkeypatch):
+    monkeypatch.setattr(ordermin, "TILE", 7)
+    monkeypatch.setattr(ordermin, "SALT_ROWS", 10)
+    test_family_that_shares_boilerplate(make_docs)
+    test_large_groups_of_near_copies(make_docs)
+
+
+def test_shuffled_sides_give_the_same(documents, monkeypatch):
+    few = documents.limit(120)
+    want = {r.doc_id: r.class_id for r in ordermin.classes(few).collect()}
+    monkeypatch.setattr(ordermin, "SMALL_LIST", 0)
+    assert {r.doc_id: r.class_id for r in ordermin.classes(few).collect()} == want
+
+
+def test_rows_of_one_id_with_different_texts(make_docs):
+    r = random.Random(17)
+    some = lambda: " ".join(f"w{r.randrange(10**6)}" for _ in range(70))
+    a, b, c = some(), some(), some()
+    docs = make_docs([(1, a), (1, b), (2, b + " end"), (3, c), (3, c), (None, c)])
+    got = sorted((x.doc_id or 0, x.class_id or 0) for x in ordermin.classes(docs).collect())
+    assert got == [(0, 0), (1, 1), (1, 1), (2, 1), (3, 3), (3, 3)]
+    kept = ordermin.keep_one(docs)
+    assert kept.columns == docs.columns
+    assert sorted((x.doc_id or 0, x.text) for x in kept.collect()) == sorted([(0, c), (1, a), (1, b), (3, c)])
+
+
+def test_too_long_chains_are_an_error(spark):
+    import pytest
+
+    with pytest.raises(RuntimeError):
+        ordermin.components(spark.createDataFrame([(k, k + 1) for k in range(100)], "a long, b long"), rounds=1)
