@@ -26,11 +26,11 @@ from pyspark.sql import functions as F
 
 from .common import chunks, column, ragged_index, trim
 
-#: Words whose ids a worker keeps; beyond it the table is begun anew.
+#: Words whose ids a task keeps; beyond it the table is begun anew.
 CACHE_WORDS = 200_000
 #: Longer words are encoded each time.
 CACHE_CHARS = 64
-#: Pairs whose check a worker keeps.
+#: Pairs whose check a task keeps.
 MOST_PAIRS = 250_000
 #: Fixed value: the pattern that splits text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -209,22 +209,13 @@ class Encoder:
         return b"".join(out)
 
 
-_ENCODERS: dict[str, Encoder] = {}
-
-
-def encoder(path: str) -> Encoder:
-    if path not in _ENCODERS:
-        _ENCODERS[path] = Encoder(path)
-    return _ENCODERS[path]
-
-
 def encode_digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
     """Per document: token count, digest of the printed ids, digest of the text decoded from the ids (and the ids)."""
     rows = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     kind = rows.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(vocabulary)
+        enc = Encoder(vocabulary)  # the task's own: a worker that lives on holds no tables
         for batch in batches:
             for piece, _, _ in chunks(batch, "text", 1 << 20):
                 coded = [enc.encode(t) for t in column(piece, "text").to_pylist()]
@@ -245,6 +236,7 @@ def encode_digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", tex
                     arrays.append(pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]).astype(np.int32)), pa.array(ids.astype(np.int32))))
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(arrays, names)
-            trim()
+        del enc
+        trim()
 
     return rows.mapInArrow(run, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + (", ids array<int>" if with_ids else ""))

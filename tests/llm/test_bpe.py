@@ -17,7 +17,7 @@ def library():
 
 @pytest.fixture(scope="module")
 def encoder():
-    return bpe.encoder(PATH)
+    return bpe.Encoder(PATH)
 
 
 def ids(encoder, text):
