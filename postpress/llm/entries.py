@@ -24,7 +24,7 @@ def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     sources = spark.createDataFrame(rows, "member array<string>, source_size long, target double")
     sources = F.broadcast(sources) if len(rows) <= mixing.SMALL_PLAN else sources
     out = made.documents.join(sources, F.col("_pattern").eqNullSafe(F.col("member")), "left")
-    return out.select("doc_id", F.col("_size").alias("size"), "source_size", "target", (F.col("_size") * F.col("_copies")).alias("taken"))
+    return out.select("d.doc_id", F.col("_size").alias("size"), "source_size", "target", (F.col("_size") * F.col("_copies")).alias("taken"))
 
 
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

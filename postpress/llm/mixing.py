@@ -4,8 +4,8 @@ Documents may belong to several sources. They are aggregated by membership patte
 pattern's token capacity to the sources' quotas, with a cost that rises with every further repetition of a
 pattern (convex); then documents are selected by a seeded order so that each pattern gives what the flow takes.
 
-Only pattern and bin sums reach the driver: their number depends on the sources and on a bound of bins, not on
-documents. Sizes are words ([^\\x20\\x09-\\x0D]+). Null texts have size 0; a null source (or no membership) is a
+Only pattern and bin sums reach the driver: at most MOST_PATTERNS patterns (more are an error) and BINS sums for each of them at a
+time, whatever the documents. Sizes are words ([^\\x20\\x09-\\x0D]+). Null texts have size 0; a null source (or no membership) is a
 source of its own that sorts last. Equal rows are separate documents. Empty tables and sources without words
 give targets of 0. The order depends on the seed, document id and text only: reruns and partitions don't matter.
 """
@@ -14,21 +14,22 @@ from __future__ import annotations
 
 import heapq
 from collections import defaultdict
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 from fractions import Fraction
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import materialise
 
 #: Most copies of a document; the cost of one more copy is the number of copies there are.
 MOST_COPIES = 3
-#: Documents that a bin of a pattern holds on average; the bin in which the quota ends is dealt out one by one.
-BIN_DOCS = 500
-#: Most bins of all patterns together, so that what the driver gathers is bounded.
-MOST_BINS = 1 << 16
+#: Bins that a pattern's seeded order is cut into, and each bin in which a quota ends again, until it has about BIN_DOCS documents.
+BINS, BIN_DOCS = 1024, 500
+#: Membership patterns that the driver's flow takes.
+MOST_PATTERNS = 100_000
 
 
 def n_words(text: Column) -> Column:
@@ -125,7 +126,7 @@ def route(patterns: dict[tuple, int], quotas: dict, most: int = MOST_COPIES) ->
 
 @dataclass
 class Mix:
-    documents: DataFrame  # the columns asked for, size, pattern, copies
+    documents: DataFrame  # d (a struct of the columns asked for), _size, _pattern, _copies
     sizes: dict
     targets: dict
     routed: dict
@@ -137,11 +138,10 @@ def by_code_point(name: str | None) -> tuple:
 
 #: Patterns up to which the plan of all patterns is broadcast; a larger plan is joined by shuffle.
 SMALL_PLAN = 50_000
-_OWN = ("_size", "_pattern", "_draw")
 
 
 def mix(docs: DataFrame, keep: list[str], text_col: str = "text", member_col: str = "source", id_col: str = "doc_id", weights=None, total: int | None = None, seed: int = 7, most: int = MOST_COPIES) -> Mix:
-    """Targets, flow and copies of each document, with the columns `keep`.
+    """Targets, flow and copies of each document, with the columns `keep` in a struct, so that no name of theirs can clash.
 
     member_col: a string column (one source) or an array of sources. weights: {source: weight}; without it, sources
     in code point order weigh 1, 2, 3 in turn. total: words to take; without it, the words of all documents.
@@ -149,13 +149,15 @@ def mix(docs: DataFrame, keep: list[str], text_col: str = "text", member_col: st
     member = F.col(member_col)
     member = member if docs.schema[member_col].dataType.typeName() == "array" else F.array(member)
     member = F.array_sort(F.array_distinct(F.when(F.coalesce(F.size(member), F.lit(0)) > 0, member).otherwise(F.array(F.lit(None).cast("string")))))
-    rows = docs.select(*keep, n_words(F.col(text_col)).alias("_size"), member.alias("_pattern"), F.xxhash64(F.lit(seed), F.col(id_col), F.col(text_col)).alias("_draw"))
+    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in keep)).alias("d"), n_words(F.col(text_col)).alias("_size"), member.alias("_pattern"), F.xxhash64(F.lit(seed), F.col(id_col), F.col(text_col)).alias("_draw"))
     heavy = text_col in keep
     # sums need narrow rows; these are written once, so that texts are counted once
-    facts = materialise(rows.select(*_OWN) if heavy else rows, "mix-facts")
+    facts = materialise(rows.drop("d") if heavy else rows, "mix-facts")
     rows = rows if heavy else facts
 
-    sums = facts.groupBy("_pattern").agg(F.sum("_size").alias("words"), F.count("*").alias("docs")).collect()
+    sums = facts.groupBy("_pattern").agg(F.sum("_size").alias("words"), F.count("*").alias("docs")).limit(MOST_PATTERNS + 1).collect()
+    if len(sums) > MOST_PATTERNS:
+        raise ValueError(f"over {MOST_PATTERNS} membership patterns: join rare sources first")
     patterns = {tuple(r._pattern): (r.words, r.docs) for r in sums}
     sizes: dict = defaultdict(int)
     for p, (words, _) in patterns.items():
@@ -168,29 +170,62 @@ def mix(docs: DataFrame, keep: list[str], text_col: str = "text", member_col: st
     targets = dict(zip(order, exact, strict=True))
     routed = route({p: w for p, (w, _) in patterns.items()}, {s: int(t + Fraction(1, 2)) for s, t in targets.items()}, most)
 
-    # a quota is some whole copies of the pattern and a part of one more; bins of the seeded order find where it ends
-    plan, share = {}, MOST_BINS // max(1, len(patterns))
-    for p, (words, n) in patterns.items():
+    # a quota is some whole copies of the pattern and a part of one more; the seeded order's bins find where it ends
+    plans = {}
+    for p, (words, _) in patterns.items():
         whole, part = divmod(sum(routed[p].values()), words) if words else (0, 0)
-        plan[p] = (whole, part, max(1, min(share, n // BIN_DOCS)))
-    parted = _planned(facts, [(list(p), n) for p, (_, part, n) in plan.items() if part], "bins long", "inner")
-    bins: dict[tuple, dict[int, int]] = defaultdict(dict)
-    for r in parted.groupBy("_pattern", F.pmod("_draw", "bins").alias("bin")).agg(F.sum("_size").alias("words")).collect():
-        bins[tuple(r._pattern)][r.bin] = r.words
-    ends = []
-    for p, (whole, part, n) in plan.items():
-        last, left = -1, part
-        if part:
-            last = 0
-            while left >= bins[p].get(last, 0) and last < n - 1:
-                left -= bins[p].get(last, 0)
-                last += 1
-        ends.append((list(p), whole, n, last, left))
-    placed = _planned(rows, ends, "whole long, bins long, last long, left long", "left").withColumn("bin", F.pmod("_draw", "bins"))
-    sure = placed.where(F.col("bin") != F.col("last")).withColumn("_copies", F.col("whole") + (F.col("bin") < F.col("last")).cast("long"))
-    names = [*keep, "_size", "_pattern", "_copies"]
-    edge = _fill(placed.where(F.col("bin") == F.col("last")), keep)
-    return Mix(sure.select(*names).unionByName(edge.select(*names)), dict(sizes), targets, routed)
+        plans[p] = _Plan(whole, part)
+    _find_ends(facts, plans, patterns)
+    side = [(list(p), x.whole, x.part > 0, x.path, x.left) for p, x in plans.items()]
+    placed = _planned(rows, side, "_whole long, _parted boolean, _path array<long>, _left long", "left")
+    # -1: in a bin before the one in which the quota ends, 0: in that one, 1: behind it
+    side_of = F.aggregate(F.zip_with("_path", F.sequence(F.lit(0), F.size("_path") - 1), lambda last, k: F.signum(_bin(F.col("_draw"), k) - last).cast("int")), F.lit(0), lambda s, x: F.when(s == 0, x).otherwise(s))
+    placed = placed.withColumn("_side", F.when(~F.col("_parted"), F.lit(1)).when(F.size("_path") == 0, F.lit(0)).otherwise(side_of))
+    names = ["d", "_size", "_pattern", "_copies"]
+    sure = placed.where("_side <> 0").withColumn("_copies", F.col("_whole") + (F.col("_side") < 0).cast("long"))
+    return Mix(sure.select(*names).unionByName(_fill(placed.where("_side = 0")).select(*names)), dict(sizes), targets, routed)
+
+
+@dataclass
+class _Plan:
+    whole: int  # copies of every document
+    part: int  # words of one copy more
+    path: list[int] = field(default_factory=list)  # the bin in which the part ends, bins of bins
+    left: int = 0  # words that this bin has to give
+
+
+def _bin(draw: Column, level) -> Column:
+    """A document's bin at a level: equal draws stay together, different ones part sooner or later."""
+    return F.pmod(F.xxhash64(draw, level), F.lit(BINS))
+
+
+def _find_ends(facts: DataFrame, plans: dict[tuple, _Plan], patterns: dict[tuple, tuple[int, int]]) -> None:
+    """Bins in which parts end, level by level; a pattern's bin is cut again while it has over BIN_DOCS documents of different draws."""
+    for p, x in plans.items():
+        x.left = x.part
+    open_ = {p for p, x in plans.items() if x.part and patterns[p][1] > BIN_DOCS}
+    level = 0
+    while open_:
+        side = [(list(p), plans[p].path) for p in open_]
+        rows = _planned(facts, side, "_path array<long>", "inner")
+        inside = F.forall(F.zip_with("_path", F.sequence(F.lit(0), F.lit(max(level - 1, 0))), lambda last, k: last == _bin(F.col("_draw"), k)), lambda x: x) if level else F.lit(True)
+        sums = rows.where(inside).groupBy("_pattern", _bin(F.col("_draw"), F.lit(level)).alias("bin")).agg(F.sum("_size").alias("words"), F.count("*").alias("docs"), F.min("_draw").alias("low"), F.max("_draw").alias("high")).collect()
+        bins: dict[tuple, list] = defaultdict(list)
+        for r in sums:
+            bins[tuple(r._pattern)].append(r)
+        for p in list(open_):
+            x = plans[p]
+            for r in sorted(bins[p], key=lambda r: r.bin):
+                last = r
+                if x.left < r.words:
+                    break
+                x.left -= r.words
+            else:  # all are taken: the last bin gives all it has
+                x.left += last.words
+            x.path.append(last.bin)
+            if last.docs <= BIN_DOCS or last.low == last.high:
+                open_.remove(p)
+        level += 1
 
 
 def _planned(rows: DataFrame, plan: list[tuple], fields: str, how: str) -> DataFrame:
@@ -200,50 +235,56 @@ def _planned(rows: DataFrame, plan: list[tuple], fields: str, how: str) -> DataF
     return rows.join(side, rows["_pattern"].eqNullSafe(side["_p"]), how).drop("_p")
 
 
-#: Work (documents times words) up to which the best subset is sought.
-SUBSET_WORK = 1 << 31
+#: Work (documents times words) of the search for the best subset.
+SUBSET_WORK = 1 << 30
 
 
 def nearest(sizes: list[int], left: int) -> list[bool]:
-    """Documents whose sizes come nearest to `left` from below; the first in order are preferred.
+    """Documents whose sizes come near to `left` from below.
 
-    Sums are bits of whole numbers. Beyond SUBSET_WORK each document that still fits is taken, and what is missing
-    is less than any document left out: against so large a quota that is little.
+    Those first in order are taken until only as many are open as a search among all subsets allows: the documents on both
+    sides of the place where the order alone would end, as many as SUBSET_WORK lets in (one at least). Of the open ones the
+    subset is taken that comes nearest; sums are bits of whole numbers, and the first in order are preferred.
     """
-    if len(sizes) * left > SUBSET_WORK:
-        out = []
-        for s in sizes:
-            out.append(0 < s <= left)
-            left -= s * out[-1]
+    end, total = 0, 0
+    while end < len(sizes) and total + sizes[end] <= left:
+        total += sizes[end]
+        end += 1
+    wide = len(sizes)
+    while True:
+        low, high = max(0, end - wide), min(len(sizes), end + wide + 1)
+        free = left - sum(sizes[:low])
+        if (high - low) * free <= SUBSET_WORK or not wide:
+            break
+        wide //= 2
+    out = [True] * low + [False] * (len(sizes) - low)
+    if (high - low) * free > SUBSET_WORK:
         return out
-    reach, full = [1], (1 << (left + 1)) - 1
-    for s in sizes:
-        reach.append((reach[-1] | reach[-1] << s) & full)
-    at, out = reach[-1].bit_length() - 1, [False] * len(sizes)
-    for k in range(len(sizes) - 1, -1, -1):
+    reach, full = [1], (1 << (free + 1)) - 1
+    for s in sizes[low:high]:
+        reach.append((reach[-1] | reach[-1] << s if s <= free else reach[-1]) & full)
+    at = reach[-1].bit_length() - 1
+    for k in range(high - low - 1, -1, -1):
         if not reach[k] >> at & 1:
-            out[k], at = True, at - sizes[k]
+            out[low + k], at = True, at - sizes[low + k]
     return out
 
 
-def _fill(rows: DataFrame, keep: list[str]) -> DataFrame:
-    """The bins in which quotas end, one for each pattern: documents of the seeded order that come nearest to the rest.
-
-    A bin has about BIN_DOCS documents, more only where a pattern has over BIN_DOCS * MOST_BINS of them.
-    """
+def _fill(rows: DataFrame) -> DataFrame:
+    """The bins in which quotas end, one for each pattern, of about BIN_DOCS documents."""
 
     def fill(got):
         got = got.sort_by([("_draw", "ascending"), ("_size", "ascending")])
-        taken = nearest(got["_size"].to_pylist(), got["left"][0].as_py())
-        copies = [w + t for w, t in zip(got["whole"].to_pylist(), taken, strict=True)]
-        return got.select([*keep, "_size", "_pattern"]).append_column("_copies", pa.array(copies, pa.int64()))
+        taken = nearest(got["_size"].to_pylist(), got["_left"][0].as_py())
+        copies = [w + t for w, t in zip(got["_whole"].to_pylist(), taken, strict=True)]
+        return got.select(["d", "_size", "_pattern"]).append_column("_copies", pa.array(copies, pa.int64()))
 
-    kinds = {f.name: f.dataType.simpleString() for f in rows.schema}
-    schema = ", ".join(f"`{k}` {kinds[k]}" for k in [*keep, "_size", "_pattern"]) + ", _copies long"
+    kinds = {f.name: f.dataType for f in rows.schema}
+    schema = T.StructType([*(T.StructField(k, kinds[k]) for k in ("d", "_size", "_pattern")), T.StructField("_copies", T.LongType())])
     return rows.groupBy("_pattern").applyInArrow(fill, schema)
 
 
 def repeated(docs: DataFrame, text_col: str = "text", source_col: str = "source", id_col: str = "doc_id", seed: int = 7) -> DataFrame:
     """docs with each row as many times as the mix takes it; columns as they were."""
     made = mix(docs, docs.columns, text_col, source_col, id_col, seed=seed).documents
-    return made.withColumn("_copy", F.explode(F.array_repeat(F.lit(0), F.col("_copies").cast("int")))).select(*docs.columns)
+    return made.select("d", F.explode(F.array_repeat(F.lit(0), F.col("_copies").cast("int")))).select("d.*")

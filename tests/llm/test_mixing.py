@@ -74,3 +74,57 @@ def test_overlapping_sources(spark):
     words = {tuple(r._pattern): r.w for r in got.documents.groupBy("_pattern").agg(F.sum(F.col("_size") * F.col("_copies")).alias("w")).collect()}
     for p, x in got.routed.items():
         assert abs(words[p] - sum(x.values())) <= 5
+
+
+def test_clashing_columns_keep_their_values(make_docs):
+    names = ["bins", "left", "whole", "last", "bin", "_size", "_pattern", "_draw", "_copy", "_copies", "d", "col", "words", "_path", "_side", "_left"]
+    docs = make_docs([(k, "w " * (k % 7), "ab"[k % 2]) for k in range(40)])
+    for i, n in enumerate(names):
+        docs = docs.withColumn(n, F.col("doc_id") * 100 + i)
+    out = mixing.repeated(docs)
+    assert out.columns == docs.columns and out.count() > 0
+    for r in out.collect():
+        assert all(r[n] == r.doc_id * 100 + i for i, n in enumerate(names))
+
+
+def test_bins_of_bins(make_docs, monkeypatch):
+    """Quotas that end in bins of bins, and bins of one draw."""
+    r = random.Random(4)
+    rows = [(k, "w " * r.randint(0, 9), "abc"[k % 3]) for k in range(400)] + [(1000, "x y z", "a")] * 60
+    want = None
+    for bins, few in ((1024, 500), (4, 10), (3, 2)):
+        monkeypatch.setattr(mixing, "BINS", bins)
+        monkeypatch.setattr(mixing, "BIN_DOCS", few)
+        made = mixing.mix(make_docs(rows), ["doc_id"])
+        got = made.documents.collect()
+        assert len(got) == len(rows) and all(0 <= x._copies <= 3 for x in got)
+        for s, t in made.targets.items():
+            taken = sum(x._size * x._copies for x in got if x._pattern == [s])
+            assert -1 <= t - taken <= 9, (bins, s, t, taken)
+        want = want or made.targets
+        assert made.targets == want
+
+
+def test_subsets_within_the_work(monkeypatch):
+    r = random.Random(6)
+    for work in (1 << 30, 2000, 0):
+        monkeypatch.setattr(mixing, "SUBSET_WORK", work)
+        for _ in range(60):
+            sizes = [r.randint(0, 30) for _ in range(r.randint(1, 40))]
+            left = r.randint(0, sum(sizes))
+            got = mixing.nearest(sizes, left)
+            taken = sum(s for s, t in zip(sizes, got, strict=True) if t)
+            assert taken <= left and left - taken <= max(sizes)
+            if work == 1 << 30:
+                reach = {0}
+                for s in sizes:
+                    reach |= {x + s for x in reach if x + s <= left}
+                assert taken == max(reach)
+
+
+def test_too_many_patterns_are_an_error(make_docs, monkeypatch):
+    import pytest
+
+    monkeypatch.setattr(mixing, "MOST_PATTERNS", 2)
+    with pytest.raises(ValueError):
+        mixing.mix(make_docs([(k, "w", f"s{k}") for k in range(4)]), ["doc_id"])
