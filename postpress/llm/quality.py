@@ -99,8 +99,8 @@ def repeated_words(words: Column) -> Column:
     return _let(words, of).cast("long")
 
 
-def measures(docs: DataFrame, text: str = "text", stop_words=STOP_WORDS) -> DataFrame:
-    """docs with a struct column `q` of all measures."""
+def measures(docs: DataFrame, text: str = "text", stop_words=STOP_WORDS, name: str = "q") -> DataFrame:
+    """docs with a struct column `name` of all measures."""
     t = F.coalesce(F.col(text), F.lit(""))
     stops = sorted({w for ws in stop_words.values() for w in ws})
     lines = F.filter(F.split(t, "\n"), lambda x: F.translate(x, BLANKS, "") != "")
@@ -112,7 +112,7 @@ def measures(docs: DataFrame, text: str = "text", stop_words=STOP_WORDS) -> Data
         )
 
     return docs.withColumn(
-        "q",
+        name,
         F.struct(
             _let(words_of(t), counts).alias("w"),
             F.length(F.translate(t, BLANKS, "")).cast("long").alias("word_chars"),
@@ -138,8 +138,11 @@ def judge(docs: DataFrame, text: str = "text", rules=RULES, base=BASE_RULES) ->
 
     Result columns replace columns of the same name in docs.
     """
-    d = measures(docs, text)
-    q = F.col("q")
+    name = "q"
+    while name in map(str.lower, docs.columns):
+        name += "_"
+    d = measures(docs, text, name=name)
+    q = F.col(name)
     n = q["w"]["n_words"]
     ratio = {
         "n_words": (n, F.lit(1)),
@@ -163,4 +166,4 @@ def judge(docs: DataFrame, text: str = "text", rules=RULES, base=BASE_RULES) ->
             "kept": ~any_of((*base, *rules)),
             "failed_rules": names,
         }
-    ).drop("q")
+    ).drop(name)

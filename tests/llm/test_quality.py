@@ -45,3 +45,9 @@ def test_good_documents_are_kept(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").join(spark.read.parquet("/root/testdata/sf0.01/labels.parquet").where("quality = 1"), "doc_id")
     out = quality.judge(docs).where("not base_failed").selectExpr("count(*) n", "count_if(kept) k").first()
     assert out.k == out.n
+
+
+def test_other_columns_keep_their_values(make_docs):
+    docs = make_docs([(1, "a b c")]).withColumnsRenamed({"lang": "q", "source": "q_"})
+    out = quality.judge(docs)
+    assert (out.first().q, out.first().q_) == ("en", "s") and out.columns[: len(docs.columns)] == docs.columns
