@@ -156,10 +156,12 @@ class Scanner:
         """
         data, at, counts = normalise(raw, off)
         buffer = data.tobytes()
+        blanks = np.flatnonzero(data == 32)
+        first = np.searchsorted(blanks, at)  # blanks before each text
         exact: dict[int, list] = {}
 
         def word_at(doc: int, place: int) -> int:
-            return buffer.count(b" ", int(at[doc]), place)
+            return int(np.searchsorted(blanks, place) - first[doc])
 
         for pattern, label in self.exact:
             for m in pattern.finditer(buffer):

@@ -1,5 +1,6 @@
 import random
 import re
+import time
 
 from postpress.llm import license
 
@@ -87,3 +88,40 @@ def test_edges(make_docs):
         assert (r.n_words, r.n_base, r.first_word, r.last_word, r.base_labels) == brute(text)[:5]
         assert 0 <= r.score <= 1
     assert license.scan_documents(docs.where("false")).collect() == []
+
+
+def test_labels_of_whole_documents(spark, documents):
+    """The method's labels, against words compared one by one, on all texts; near places are looked for around words that only notices have."""
+    got = run(documents)
+    for d, t in documents.select("doc_id", "text").collect():
+        words = WORD.findall(lower(t))
+        starts = [0]
+        for w in words:
+            starts.append(starts[-1] + len(w) + 1)
+        joined = " ".join(words) + " "
+        want = set()
+        for x in license.NOTICES:
+            hits = {m.start() for _, p in license.pieces(x) for m in re.finditer(f"(?={re.escape(p)})", joined)}
+            first = sorted({k for h in hits for k in range(len(words)) if abs(starts[k] - h) <= len(x.words) + x.errors}) if len(hits) < 40 else range(len(words))
+            for i in first:
+                for j in range(i + 1, min(len(words), i + 16) + 1):
+                    if abs(starts[j] - 1 - starts[i] - len(x.words)) <= x.errors and distance(joined[starts[i] : starts[j] - 1], x.words) <= x.errors:
+                        want.add(x.label)
+        want |= {label for phrase, label in license.BASE if f" {phrase} " in " " + joined}
+        assert set(filter(None, got[d][5].split(","))) == want, d
+
+
+def seconds(text):
+    import numpy as np
+
+    raw = np.frombuffer(text.encode(), np.uint8)
+    began = time.process_time()
+    license.Scanner().scan(raw, np.array([0, len(raw)]))
+    return time.process_time() - began
+
+
+def test_long_texts_take_linear_time():
+    unit = "some words released under the mit license and all rights reserved by cc-by "
+    seconds(unit * 100)
+    one, four = seconds(unit * 3000), seconds(unit * 12_000)
+    assert four < 8 * one + 0.2, (one, four)
