@@ -11,7 +11,9 @@ rows and extra columns make no difference, an empty table gives an empty result,
 
 from __future__ import annotations
 
+import bisect
 import hashlib
+import itertools
 import random
 import re
 from collections.abc import Iterator
@@ -323,19 +325,18 @@ def base_spans(text: str, need: int) -> list[tuple[int, int, int]]:
     return sorted(found)
 
 
-def field_spans(text: str, pieces: list[tuple[int, int, int]], base: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
-    """Spans (start, kind, end) of labelled stretches (byte start, byte end, label), less those that touch base spans."""
-    data = text.encode()
+def field_spans(pieces: list[tuple[int, str, int]], base: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
+    """Spans (start, kind, end) of labelled stretches (start, text, label), less those that touch base spans (sorted)."""
+    begins, reach = [x for x, _, _ in base], list(itertools.accumulate((y for _, _, y in base), max))
     out = []
-    for a, b, label in pieces:
-        start = len(data[:a].decode("utf-8", "ignore"))
-        got = data[a:b].decode("utf-8", "ignore")
+    for start, got, label in pieces:
         if label == len(KINDS) and (cut := max(got.find("="), got.find(":"))) >= 0 and cut < len(got) - 1:
             start, got = start + cut + 1, got[cut + 1 :]
         shown = got.lstrip(_TRIM)
         start, got = start + len(got) - len(shown), shown.rstrip(_TRIM)
         stop = start + len(got)
-        if got and not any(x < stop and start < y for x, _, y in base):
+        before = bisect.bisect_left(begins, stop)  # base spans that begin before the end: one of them reaches in, or none
+        if got and not (before and reach[before - 1] > start):
             out.append((start, label - 1, stop))
     return out
 
@@ -353,9 +354,10 @@ def spans_of(raw: np.ndarray, off: np.ndarray, texts: pa.Array, tagger: Tagger)
         new[1:] = (np.diff(tagged) > 1) | (np.diff(labels[tagged]) != 0) | (np.diff(doc) != 0)
         heads = np.flatnonzero(new)
         tails = np.append(heads[1:], len(tagged)) - 1
+        letters = np.concatenate([[0], np.cumsum((raw & 0xC0) != 0x80)])  # code points before each byte
         for h, t in zip(heads, tails, strict=True):
-            d = int(doc[h])
-            inner.setdefault(d, []).append((int(starts[tagged[h]] - off[d]), int(ends[tagged[t]] - off[d]), int(labels[tagged[h]])))
+            d, a, b = int(doc[h]), int(starts[tagged[h]]), int(ends[tagged[t]])
+            inner.setdefault(d, []).append((int(letters[a] - letters[off[d]]), raw[a:b].tobytes().decode("utf-8", "ignore"), int(labels[tagged[h]])))
     digit = np.concatenate([[0], np.cumsum((raw >= 48) & (raw <= 57))])
     digits = digit[off[1:]] - digit[off[:-1]]
     with_at, with_plus, with_dot = (np.zeros(n, bool) for _ in range(3))
@@ -369,7 +371,7 @@ def spans_of(raw: np.ndarray, off: np.ndarray, texts: pa.Array, tagger: Tagger)
             continue
         text = texts[k].as_py() or ""
         base = base_spans(text, int(need[k]))
-        more = field_spans(text, inner[k], base) if k in inner else []
+        more = field_spans(inner[k], base) if k in inner else []
         out.append((base, sorted(base + more)))
     return out
 
@@ -379,7 +381,7 @@ def joined(spans: list[tuple[int, int, int]]) -> str:
 
 
 def find(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Per document: base counts, digest of the base spans, all spans."""
+    """Per document: base counts, digest of the base spans, all spans; how many are secrets, the field's, and in all."""
     field = field or production_field()
     rows = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     kind = rows.schema["doc_id"].dataType.simpleString()
@@ -390,12 +392,13 @@ def find(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", te
             for piece, raw, off in chunks(batch, "text", 2 << 20):
                 found = spans_of(raw, off, column(piece, "text"), tagger)
                 counts = [[sum(x[1] == k for x in base) for base, _ in found] for k in range(4)]
+                more = [[sum(x[1] == len(KINDS) - 1 for x in spans) for _, spans in found], [len(spans) - len(base) for base, spans in found], [len(spans) for _, spans in found]]
                 yield pa.RecordBatch.from_arrays(
-                    [column(piece, "doc_id"), *(pa.array(c, pa.int64()) for c in counts), pa.array([hashlib.sha256(joined(b).encode()).hexdigest() for b, _ in found]), pa.array([joined(x) for _, x in found])],
-                    ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans"],
+                    [column(piece, "doc_id"), *(pa.array(c, pa.int64()) for c in counts), pa.array([hashlib.sha256(joined(b).encode()).hexdigest() for b, _ in found]), pa.array([joined(x) for _, x in found]), *(pa.array(c, pa.int64()) for c in more)],
+                    ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_secret", "n_field", "n_spans"],
                 )
 
-    return rows.mapInArrow(run, f"doc_id {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
+    return rows.mapInArrow(run, f"doc_id {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_secret long, n_field long, n_spans long")
 
 
 def mask(text: str, spans: list[tuple[int, int, int]]) -> str:

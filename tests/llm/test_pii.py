@@ -2,6 +2,7 @@ import hashlib
 import itertools
 import random
 import re
+import time
 
 import numpy as np
 import pytest
@@ -107,3 +108,47 @@ def test_held_out_accuracy(field):
         hits += sum(a == b for a, b in zip(got, labels, strict=True) if b)
         found += sum(1 for b in labels if b)
     assert right / total > 0.98 and hits / found > 0.95, (right / total, hits / found)
+
+
+def test_added_spans_by_their_own_columns(make_docs):
+    rows = [(1, 'token = "0123456789abcdef0123456789abcdef" and a.b@c.org'), (2, "nothing here"), (3, None)]
+    got = {r.doc_id: (r.n_email, r.n_secret, r.n_field, r.n_spans) for r in pii.find(make_docs(rows)).collect()}
+    assert got == {1: (1, 1, 1, 2), 2: (0, 0, 0, 0), 3: (0, 0, 0, 0)}
+
+
+def test_spans_that_touch_base_spans(field):
+    base = [(5, 0, 9), (7, 1, 20), (30, 2, 31)]
+    for a in range(0, 40):
+        for n in (1, 4):
+            got = pii.field_spans([(a, "x" * n, 5)], base)
+            assert bool(got) == (not any(x < a + n and a < y for x, _, y in base))
+
+
+def test_long_texts_take_linear_time(field):
+    import pyarrow as pa
+
+    tagger = pii.Tagger(field)
+
+    def seconds(k):
+        text = 'Ü words token = "0123456789abcdef01234567" mail a.b@c.org +1 (234) 567-8901 1.2.3.4 ' * k
+        raw = np.frombuffer(text.encode(), np.uint8)
+        began = time.process_time()
+        base, spans = pii.spans_of(raw, np.array([0, len(raw)]), pa.array([text]), tagger)[0]
+        assert len(base) == 3 * k and len(spans) >= 4 * k
+        for a, kind, b in spans[:50]:
+            assert pii.KINDS[kind] != "secret" or text[a:b] == "0123456789abcdef01234567"
+        return time.process_time() - began
+
+    seconds(50)
+    one, four = seconds(2000), seconds(8000)
+    assert four < 8 * one + 0.3, (one, four)
+
+
+def test_templates_that_the_generator_lacks(field):
+    """Held-out wording: contexts and layouts that no rule of the labelled table makes."""
+    tagger = pii.Tagger(field)
+    found = lambda t: [pii.KINDS[k] for _, k, _ in pii.spans_of(np.frombuffer(t.encode(), np.uint8), np.array([0, len(t.encode())]), __import__("pyarrow").array([t]), tagger)[0][1]]
+    secrets = ["export API_KEY=f3a9c1d27b8e4f60a1b2c3d4e5f60718", "my password: 9f8e7d6c5b4a39281706f5e4d3c2b1a0 thanks", "secret = 'deadbeef00112233445566778899aabb'", "Access-Key: 00ffee11dd22cc33bb44aa5566778899"]
+    assert sum("secret" in found(t) for t in secrets) >= 3
+    plain = ["Chapter 12 covers 1999 to 2004 in 30 pages.", "The meeting is at 10:30 on 2024-05-01.", "Version 2.1.4 was released in March", "A token of thanks was given to the secretary.", "He scored 45-31 against them", "Zip 90210 and room 404"]
+    assert sum(bool(found(t)) for t in plain) <= 1, [found(t) for t in plain]
