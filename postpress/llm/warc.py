@@ -54,21 +54,24 @@ def member(page_id, url: str, payload: bytes, digest: str, refers_to) -> bytes:
     return deflate.compress(record) + deflate.flush()
 
 
-def read_members(stream, piece: int = 1 << 20) -> Iterator[bytes]:
-    """Inflate one gzip member after another, from pieces of the file."""
-    inflate, got, rest = zlib.decompressobj(31), [], b""
-    while True:
-        data = rest or stream.read(piece)
-        rest = b""
-        if not data:
-            if got:
-                raise EOFError("the archive ends inside a record")
-            return
-        got.append(inflate.decompress(data))
-        if inflate.eof:
-            rest = inflate.unused_data
-            yield b"".join(got)
-            inflate, got = zlib.decompressobj(31), []
+def read_members(stream, piece: int = 1 << 20, step: int = 1 << 14) -> Iterator[bytes]:
+    """Inflate one gzip member after another, from pieces of the file.
+
+    A piece is fed in steps: what is left of a step behind a member's end is copied, never what is left of the piece.
+    """
+    inflate, got = zlib.decompressobj(31), []
+    while data := stream.read(piece):
+        at, view = 0, memoryview(data)
+        while at < len(data):
+            part = view[at : at + step]
+            got.append(inflate.decompress(part))
+            at += len(part)
+            if inflate.eof:
+                at -= len(inflate.unused_data)
+                yield b"".join(got)
+                inflate, got = zlib.decompressobj(31), []
+    if got:
+        raise EOFError("the archive ends inside a record")
 
 
 _LENGTH = re.compile(rb"content-length:[ \t]*(\d+)", re.I)
