@@ -3,7 +3,8 @@
 Every string of SPAN bytes that starts at two or more places of the corpus (overlaps and one text's own places
 included) is removed wherever it stands. All places of one string choose the same anchor, the smallest hashed
 GRAM-byte piece in it, so that strings with different anchors can't be equal. A text falls into segments, the runs
-of places with one anchor; segments of an anchor that many texts share meet in one group, equal segments once.
+of places with one anchor; segments of an anchor that many texts share meet in one group, equal segments once. Of a periodic
+stretch (a run of one letter, a line again and again) one period is kept in segments: the others are known to repeat it.
 
 Groups with different segments are joined with end marks and sorted by a suffix array, whose neighbours with a
 common prefix of SPAN bytes are the repeated strings. The array is built by linear grouping: suffixes are put into groups by
@@ -25,10 +26,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bit_filter, chunks, column, materialise, may_hold, ragged_index
+from .common import bit_filter, chunks, column, materialise, may_hold, ragged_index, trim
 from .ordermin import _powers, mix64
 
 SPAN, GRAM = 200, 40
+#: Text bytes that are cut into segments at once.
+STRIPE = 1 << 20
 #: Bytes whose suffix arrays are built at once.
 LANE_BYTES = 1 << 20
 #: Different segments of an anchor beyond which their strings are compared by digests, spread over all tasks.
@@ -217,35 +220,84 @@ def window_least(v: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(behind[: n - w + 1], ahead[w - 1 : n])
 
 
-def segments_of(raw: np.ndarray, off: np.ndarray, span: int = SPAN, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Segments of all texts: anchor hash, first start (in raw), number of starts, hash of the segment's bytes."""
+def _twins(raw: np.ndarray, off: np.ndarray, anchor: np.ndarray, grams: np.ndarray, starts: np.ndarray, stops: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray]:
+    """Starts whose string stands in the same text one period before, too, and that period.
+
+    A period shows where an anchor gives way to an equal one behind it; the strings are compared byte by byte.
+    """
+    place = anchor[starts]
+    again = np.flatnonzero((starts[1:] == stops[:-1]) & (grams[place[1:]] == grams[place[:-1]])) + 1
+    number = stops[again] - starts[again]
+    at, by = ragged_index(starts[again], number), np.repeat(place[again] - place[again - 1], number)
+    inside = at - by >= off[np.searchsorted(off, at, side="right") - 1]
+    at, by = at[inside], by[inside]
+    same = np.zeros(len(at), bool)
+    for p in np.unique(by).tolist():
+        k = np.flatnonzero(by == p)
+        equal = np.concatenate([[0], np.cumsum(raw[p:] == raw[:-p])])
+        same[k] = equal[at[k] - p + span] - equal[at[k] - p] == span
+    return at[same], by[same]
+
+
+def _runs(flags: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """First and last place of each run of set flags."""
+    edge = np.diff(np.concatenate([[False], flags, [False]]).astype(np.int8))
+    return np.flatnonzero(edge == 1), np.flatnonzero(edge == -1) - 1
+
+
+def segments_of(raw: np.ndarray, off: np.ndarray, span: int = SPAN, gram: int = GRAM) -> tuple[np.ndarray, ...]:
+    """Segments of all texts: anchor hash, first start (in raw), number of starts, hash of the segment's bytes; and runs (first and
+    last start) of strings that are known to stand in their own text twice.
+
+    Of a periodic stretch one period's starts are left in segments; the others repeat these.
+    """
     n = len(raw)
     empty = np.zeros(0, np.int64)
     if n < span:
-        return empty.astype(np.uint64), empty, empty, empty.astype(np.uint64)
+        return empty.astype(np.uint64), empty, empty, empty.astype(np.uint64), empty, empty
     up, down = _powers(n + 1)
     total = np.zeros(n + 1, np.uint64)
     np.cumsum((raw.astype(np.uint64) + _U(1)) * up[:-1], out=total[1:])
     grams = mix64((total[gram:] - total[:-gram]) * down[: n - gram + 1])
     # the hash's upper half decides, of equal ones the first place does: nothing depends on how texts are batched
     packed = (grams >> _U(32) << _U(32)) | np.arange(len(grams), dtype=np.uint64)
-    least = window_least(packed, span - gram + 1)
-    anchor = (least & _U(0xFFFFFFFF)).astype(np.int64)
+    anchor = (window_least(packed, span - gram + 1) & _U(0xFFFFFFFF)).astype(np.int64)
     inside = np.zeros(len(anchor) + 1, np.int32)  # starts whose string ends in its own text
     long = np.flatnonzero(np.diff(off) >= span)
     np.add.at(inside, off[long], 1)
     np.add.at(inside, off[long + 1] - span + 1, -1)
     valid = np.cumsum(inside[:-1]) > 0
-    change = np.ones(len(anchor), bool)
-    change[1:] = (anchor[1:] != anchor[:-1]) | ~valid[:-1]
-    change[off[long]] = True
-    change &= valid
-    starts = np.flatnonzero(change)
-    stops = np.flatnonzero(valid & np.append(change[1:] | ~valid[1:], True)) + 1
+
+    def cut() -> tuple[np.ndarray, np.ndarray]:
+        change = np.ones(len(anchor), bool)
+        change[1:] = (anchor[1:] != anchor[:-1]) | ~valid[:-1]
+        change[off[long]] = True
+        change &= valid
+        return np.flatnonzero(change), np.flatnonzero(valid & np.append(change[1:] | ~valid[1:], True)) + 1
+
+    starts, stops = cut()
+    at, by = _twins(raw, off, anchor, grams, starts, stops, span)
+    known = np.zeros(len(anchor), bool)
+    if len(at):
+        known[at] = known[at - by] = True
+        valid[at] = False
+        starts, stops = cut()
     number = stops - starts
     ends = stops + span - 1
     whole = mix64((total[ends] - total[starts]) * down[starts] + number.astype(np.uint64))
-    return mix64(grams[anchor[starts]]), starts, number, whole
+    return mix64(grams[anchor[starts]]), starts, number, whole, *_runs(known)
+
+
+def striped_segments(raw: np.ndarray, off: np.ndarray, span: int = SPAN) -> tuple[np.ndarray, ...]:
+    """The same; a text that stands alone is worked on stripe by stripe, so that memory doesn't grow with it."""
+    if len(off) > 2 or len(raw) <= STRIPE + span:
+        return segments_of(raw, off, span)
+    parts = []
+    for a in range(0, len(raw) - span + 1, STRIPE):
+        part = raw[a : a + STRIPE + span - 1]
+        h, starts, number, whole, first, last = segments_of(part, np.array([0, len(part)]), span)
+        parts.append((h, starts + a, number, whole, first + a, last + a))
+    return tuple(np.concatenate(x) for x in zip(*parts, strict=True))
 
 
 # --- plans ----------------------------------------------------------------------------------------------------
@@ -262,15 +314,16 @@ def segment_tables(docs: DataFrame, span: int = SPAN, id_col: str = "doc_id", te
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for piece, raw, off in chunks(batch, "text", 2 << 20):
-                h, start, number, s = segments_of(raw, off, span)
-                cut = np.searchsorted(start, off)
-                inner = start - np.repeat(off[:-1], np.diff(cut))
-                offsets = pa.array(cut.astype(np.int32))
-                lists = [pa.ListArray.from_arrays(offsets, pa.array(v)) for v in (h.view(np.int64), s.view(np.int64), inner.astype(np.int32), number.astype(np.int32))]
-                yield pa.RecordBatch.from_arrays([column(piece, "doc_id"), column(piece, "sha"), pa.array(np.diff(off)), *lists], ["doc_id", "sha", "n_bytes", "h", "s", "first", "number"])
-
-    scanned = sha.mapInArrow(scan, f"doc_id {kind}, sha string, n_bytes long, h array<long>, s array<long>, first array<int>, number array<int>")
+            for piece, raw, off in chunks(batch, "text", STRIPE):
+                h, start, number, s, first, last = striped_segments(raw, off, span)
+                place = lambda x: (np.searchsorted(x, off), x - off[np.searchsorted(off, x, side="right") - 1])  # noqa: B023,E731
+                (cut, inner), (cut_known, inner_known) = place(start), place(first)
+                lists = [pa.ListArray.from_arrays(pa.array(cut.astype(np.int32)), pa.array(v)) for v in (h.view(np.int64), s.view(np.int64), inner.astype(np.int32), number.astype(np.int32))]
+                lists += [pa.ListArray.from_arrays(pa.array(cut_known.astype(np.int32)), pa.array(v.astype(np.int32))) for v in (inner_known, inner_known + last - first)]
+                yield pa.RecordBatch.from_arrays([column(piece, "doc_id"), column(piece, "sha"), pa.array(np.diff(off)), *lists], ["doc_id", "sha", "n_bytes", "h", "s", "first", "number", "known_first", "known_last"])
+            trim()
+
+    scanned = sha.mapInArrow(scan, f"doc_id {kind}, sha string, n_bytes long, h array<long>, s array<long>, first array<int>, number array<int>, known_first array<int>, known_last array<int>")
     table = materialise(scanned.withColumn("digest", F.substring(F.unhex("sha"), 1, 16)), "segments")
     facts = table.select("doc_id", "digest", "n_bytes", F.col("sha").alias("whole_sha256"))
 
@@ -427,7 +480,7 @@ def remove_repeats(docs: DataFrame, span: int = SPAN, id_col: str = "doc_id", te
     table, copies, whole = segment_tables(docs, span, id_col, text_col)
     # a text's segments once: of equal texts the row with the least id speaks
     reps = table.join(copies.select("digest", F.col("rep").alias("_r")), "digest").where(F.col("doc_id").eqNullSafe(F.col("_r")))
-    single = materialise(reps.select("digest", "h", "s", "first", "number"), "text-segments")
+    single = materialise(reps.select("digest", "h", "s", "first", "number", "known_first", "known_last"), "text-segments")
     if single.count() > copies.count():  # rows of equal id and text
         single = materialise(single.dropDuplicates(["digest"]), "text-segments")
     anchors = single.select(F.explode("h").alias("h")).groupBy("h").count().where("count > 1").select("h")
@@ -450,6 +503,8 @@ def remove_repeats(docs: DataFrame, span: int = SPAN, id_col: str = "doc_id", te
     marks = equal.unionByName(found)
     last = F.coalesce(F.col("inner_last"), F.col("number") - 1)
     cuts = places.join(marks, ["h", "s"]).select("digest", (F.col("first") + F.coalesce("inner_first", F.lit(0))).alias("a"), (F.col("first") + last + span).alias("b"))
+    inner = single.where(F.size("known_first") > 0).select("digest", F.explode(F.arrays_zip("known_first", "known_last")).alias("k"))
+    cuts = cuts.unionByName(inner.select("digest", F.col("k.known_first").alias("a"), (F.col("k.known_last") + span).alias("b")))
     merged = cuts.groupBy("digest").agg(F.sort_array(F.collect_list(F.struct("a", "b"))).alias("cuts"))  # stretches of one text
     merged = materialise(merged.join(whole, "digest", "left_anti"), "cuts")
     partial = _cut(_texts(own, copies, merged.select("digest")).join(merged, "digest"), with_text).dropDuplicates(["digest"])

@@ -115,3 +115,39 @@ def test_edges(make_docs):
     got = sorted(((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffix.remove_repeats(docs).collect()), key=repr)
     assert got == sorted(((d, *w) for (d, _), w in zip(rows, brute([t for _, t in rows], 200), strict=True)), key=repr)
     assert suffix.remove_repeats(docs.where("false")).collect() == []
+
+
+def test_periodic_texts(make_docs):
+    r = random.Random(3)
+    noise = lambda n: "".join(r.choice("abcdefgh ") for _ in range(n))
+    line = "the same line again and again, "
+    texts = ["x" * 900, "x" * 200, noise(300) + "x" * 450 + noise(300), "ab" * 400, "ba" * 130, line * 40, noise(50) + line * 9 + noise(100), line * 7 + noise(260), noise(250) + line * 6 + "the same", (noise(150) + "q") * 5, "abc" * 67, "zx" * 100 + "z", noise(400), "é" * 300, ("k" * 230 + "l") * 3]
+    got = run(make_docs(list(enumerate(texts))))
+    for k, want in enumerate(brute(texts, 200)):
+        assert got[k] == want, (k, texts[k][:50], got[k], want)
+    for t in (texts[0], texts[7]):
+        alone = run(make_docs([(0, t)]))
+        assert alone[0] == brute([t], 200)[0], t[:50]
+
+
+def test_stripes_of_a_long_text(make_docs, monkeypatch):
+    r = random.Random(13)
+    passage = "".join(r.choice("abcdefgh ") for _ in range(420))
+    noise = lambda n: "".join(r.choice("klmnop ") for _ in range(n))
+    texts = [noise(900) + passage + noise(700) + passage[40:300] + noise(500) + "x" * 1500, passage[100:], noise(100), "x" * 210]
+    data = np.frombuffer(texts[0].encode(), np.uint8)
+    want = brute(texts, 200)
+    got = run(make_docs(list(enumerate(texts))))
+    assert [got[k] for k in range(4)] == want
+    monkeypatch.setattr(suffix, "STRIPE", 512)
+    h, starts, number, *_ = suffix.striped_segments(data, np.array([0, len(data)]))
+    assert (np.diff(starts) >= number[:-1]).all() and len(h) > 0
+
+
+def test_ten_megabytes_of_one_letter(make_docs):
+    n = 10_000_000
+    data = np.full(n, 120, np.uint8)
+    h, _, _, _, first, last = suffix.striped_segments(data, np.array([0, n]))
+    assert len(h) <= 20 and len(first) <= 20 and last[-1] == n - 200
+    got = run(make_docs([(1, "x" * n), (2, "x" * 200), (3, "y")]))
+    assert got[1][:3] == (n, n, 1) and got[2][:3] == (200, 200, 1) and got[3][:3] == (1, 0, 0)
