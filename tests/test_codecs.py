@@ -233,3 +233,98 @@ def test_spikes_hurt_plain_blocks_only():
     coded = [size(entropy.AnsBlockPack(block_model(v, off, size=b), b)) for b in (64, 256)]
     assert plain[1] > 3 * plain[0] and coded[1] < 1.3 * coded[0]
     assert size(classic.PatchPack()) < size(classic.BlockPack(S16, 128))
+
+
+# --- sizes by value-at-a-time versions of the same methods, on unbounded whole numbers ------------------------------
+
+
+def pushed(state, model, ctx, band, value):
+    """The state after one more value, by the definition over a whole frame."""
+    n, m = model.slot_rows[ctx][band], 1 << model.m_bits[ctx]
+    first = int(model.first[ctx, band]) + (value - int(model.low[band])) * n + 1
+    return state // n * m + first + state % n
+
+
+@pytest.mark.parametrize("kind", list(KINDS))
+def test_words_are_the_greedy_parse(kind):
+    """ans_wordpack: at each place the context that spans most values in a state under 2^64; how many words, which contexts."""
+    v, off = lists(kind)
+    model = word_model(v, off)
+    got = entropy.AnsWordPack(model).encode(v, off)
+    band, values = model.buckets.band(v).tolist(), [int(x) for x in v]
+    spans, selectors = [], []
+    for a, b in zip(off, off[1:]):
+        at = int(a)
+        while at < b:
+            best = (0, 0)
+            for c, reach in enumerate(model.s):
+                state, k = 0, at
+                if model.m_bits[c] == 0:  # a run of ones: its length is the word
+                    while k < b and band[k] == 0:
+                        k += 1
+                else:
+                    while k < b and band[k] <= reach and (new := pushed(state, model, c, band[k], values[k])) < 1 << 64:
+                        state, k = new, k + 1
+                if k - at > best[0]:
+                    best = (k - at, c)
+            spans.append(best[0])
+            selectors.append(best[1])
+            at += best[0]
+    assert got.extra["spans"].tolist() == spans
+    assert got.extra["selectors"].tolist() == selectors
+    assert sum(map(len, got.data)) * 8 == sum(got.payload_bits) + sum(got.selector_bits) + sum(got.framing_bits)
+
+
+@pytest.mark.parametrize("kind", list(KINDS))
+def test_block_payloads_are_as_long_as_their_states(kind):
+    """ans_blockpack: a payload has the bytes of its block's unbounded state, or one more for what spilling costs."""
+    v, off = lists(kind)
+    model = block_model(v, off)
+    got = entropy.AnsBlockPack(model).encode(v, off)
+    first, length, lane = classic.blocks_of(off, 256)
+    band = model.buckets.band(v)
+    ctx = np.searchsorted(np.array(model.s), classic.block_max(band, first))
+    least = np.zeros(len(off) - 1)
+    for f, n, k, c in zip(first, length, lane, ctx, strict=True):
+        state = 0
+        for j in range(f, f + n):
+            if model.m_bits[c]:
+                state = pushed(state, model, c, int(band[j]), int(v[j]))
+        least[k] += 8 * -(-state.bit_length() // 8)
+    blocks = np.bincount(lane, minlength=len(off) - 1)
+    slack = got.payload_bits - least
+    assert (slack >= -8 * blocks).all() and (slack <= 16 * blocks).all(), (slack / np.maximum(blocks, 1)).max()
+    ideal = model.ideal_bits(counted(np.repeat(ctx, length), band))
+    assert sum(got.payload_bits) <= ideal + 16 * len(first) + 0.001 * ideal
+
+
+def test_production_estimates_by_groups():
+    """Windows of 64 and payloads of 64 bits: contexts from the largest feasible group on each side and around, group by group."""
+    r = np.random.default_rng(5)
+    n = np.array([1, 2, 40, 200, 333])
+    off = np.concatenate([[0], np.cumsum(n)])
+    v = np.where(r.random(off[-1]) < 0.7, 1, r.geometric(0.05, off[-1])).astype(np.uint64)
+    band = magnitudes(v)
+    got = ans.estimate_contexts(band, off, S16, 64, 64)
+    for a, b in zip(off, off[1:]):
+        for k in range(a, b):
+            sides = []
+            for kind in ("last", "first", "centre"):
+                top = int(band[k])
+                for h in range(1, 65):
+                    lo, hi = {"last": (k - h, k), "first": (k, k + h), "centre": (k - h, k + h)}[kind]
+                    if lo >= a and hi < b and int(band[lo : hi + 1].max()) * (hi - lo + 1) <= 64:
+                        top = max(top, int(band[lo : hi + 1].max()))
+                sides.append(top)
+            assert got[k] == np.searchsorted(S16, sorted(sides)[1]), (k - a, b - a, sides)
+
+
+def test_lots_in_turn():
+    from postpress.codecs.frames import hand_out
+
+    assert hand_out(7, [1] * 5, [1] * 5) == [1, 1, 1, 2, 2]
+    assert hand_out(2, [1] * 5, [1] * 5) == [0, 0, 0, 1, 1]
+    assert hand_out(7, [8, 4, 4, 3, 6], [8, 4, 2, 1, 1][:5])[-1] >= 0
+    assert normalise((74, 33, 52, 38, 52), (1, 1, 2, 4, 8))[0] == [10, 4, 3, 1, 1]
+    assert normalise_bytes([5, 1, 0, 2], 3) == [5, 1, 0, 2]
+    assert normalise_bytes([1, 1, 1], 3) == [3, 3, 2]
