@@ -2,22 +2,28 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import SparkSession
-from pyspark.sql.functions import udtf
+from pyspark.sql.functions import arrow_udtf, udtf
 
 from ..codecs.frames import Model
 from ..sources import postings_index
 
 
 def register(spark: SparkSession, index_path: str | None = None) -> None:
-    """decode_postings(term) over the index at index_path; blocks(list, size); frame_table(model as JSON)."""
+    """decode_postings(term) over the index at index_path, by Arrow batches; blocks(list, size) and frame_table(model as JSON),
+    which stand behind LATERAL, where Spark takes functions by rows alone."""
 
     @udtf(returnType="block: bigint, first: bigint, n: bigint, top: bigint")
     class Blocks:
         def eval(self, values: list, size: int):
-            for k in range(0, len(values or []), size):
-                part = values[k : k + size]
-                yield k // size, k, len(part), max(part)
+            flat = np.asarray(values or [], np.int64)
+            first = np.arange(0, len(flat), size)
+            if len(first):
+                yield from zip((first // size).tolist(), first.tolist(), np.minimum(size, len(flat) - first).tolist(), np.maximum.reduceat(flat, first).tolist(), strict=True)
 
     @udtf(returnType="ctx: int, band: int, low: bigint, size: bigint, slots: bigint, first_slot: bigint, m_bits: int")
     class FrameTable:
@@ -29,14 +35,15 @@ def register(spark: SparkSession, index_path: str | None = None) -> None:
     if index_path is None:
         return
 
-    @udtf(returnType="docid: bigint, freq: bigint")
+    @arrow_udtf(returnType="docid: bigint, freq: bigint")
     class DecodePostings:
-        def eval(self, term: str):
+        def eval(self, term: pa.Array) -> Iterator[pa.Table]:
+            wanted = term[0].as_py()
             reader = postings_index._Reader(index_path)
-            reader.terms = {term}
+            reader.terms = {wanted}
             codecs = postings_index._codecs(index_path)
             for p in reader.partitions():
-                for _, _, docids, freqs in postings_index.read_lists(index_path, p.files, {term}, codecs):
-                    yield from zip(docids.tolist(), freqs.tolist(), strict=True)
+                for _, _, docids, freqs in postings_index.read_lists(index_path, p.files, {wanted}, codecs):
+                    yield pa.table({"docid": docids, "freq": freqs})
 
     spark.udtf.register("decode_postings", DecodePostings)

@@ -61,9 +61,13 @@ def to_gaps(postings: DataFrame) -> DataFrame:
     return positioned(postings).select("term", "pos", "gap", "freq")
 
 
-def from_gaps(gaps: DataFrame) -> DataFrame:
-    w = Window.partitionBy("term").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
-    return gaps.select("term", F.sum("gap").over(w).alias("docid"), "freq")
+def from_gaps(gaps: DataFrame, width: int = SEGMENT_WIDTH) -> DataFrame:
+    """(term, docid, freq): running sums inside segments of `width` postings; what lies before a segment is one sum of it."""
+    rows = gaps.withColumn("_seg", F.floor((F.col("pos") - 1) / width).cast("int"))
+    heads = rows.groupBy("term", "_seg").agg(F.sum("gap").alias("_sum"))
+    heads = heads.select("term", "_seg", (F.sum("_sum").over(Window.partitionBy("term").orderBy("_seg")) - F.col("_sum")).alias("_before"))
+    inner = Window.partitionBy("term", "_seg").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
+    return rows.join(heads, ["term", "_seg"]).select("term", (F.col("_before") + F.sum("gap").over(inner)).alias("docid"), "freq")
 
 
 def filter_lists(postings: DataFrame, min_df: int = 128, multiple: int = 128) -> DataFrame:

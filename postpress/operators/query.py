@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.shared import materialise
+
 #: Query terms up to which they are broadcast.
 SMALL_QUERY = 100_000
 
@@ -23,9 +25,13 @@ def conjunctive(postings: DataFrame, queries: DataFrame) -> DataFrame:
 
 
 def ranked(postings: DataFrame, queries: DataFrame, documents: int, k: int = 10) -> DataFrame:
-    """(qid, docid, score, rank): the k best sums of freq * ln(1 + N / df); ties to the smaller document."""
-    df = postings.groupBy("term").agg(F.count("*").alias("df"))
-    weighed = _terms(postings, queries).join(df, "term").withColumn("w", F.col("freq") * F.log(1 + F.lit(documents) / F.col("df")))
+    """(qid, docid, score, rank): the k best sums of freq * ln(1 + N / df); ties to the smaller document.
+
+    Only postings of the queries' terms are kept, written once: lengths and scores are two readings of them.
+    """
+    asked = materialise(_terms(postings, queries.select("term").distinct()).select("term", "docid", "freq"), "asked-postings")
+    df = asked.groupBy("term").agg(F.count("*").alias("df"))
+    weighed = _terms(asked, queries.join(df, "term")).withColumn("w", F.col("freq") * F.log(1 + F.lit(documents) / F.col("df")))
     scores = weighed.groupBy("qid", "docid").agg(F.round(F.sum("w"), 6).alias("score"))
     order = Window.partitionBy("qid").orderBy(F.desc("score"), F.asc("docid"))
     return scores.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
@@ -34,7 +40,7 @@ def ranked(postings: DataFrame, queries: DataFrame, documents: int, k: int = 10)
 def phrases(positions: DataFrame, queries: DataFrame) -> DataFrame:
     """(qid, docid, places): places where the terms of (qid, place, term) rows stand one behind the other."""
     size = queries.groupBy("qid").agg(F.count("*").alias("k"))
-    each = positions.select("term", "docid", F.explode("positions").alias("at")).join(queries, "term")
+    each = _terms(positions.select("term", "docid", "positions"), queries).select("qid", "place", "docid", F.explode("positions").alias("at"))
     starts = each.groupBy("qid", "docid", (F.col("at") - F.col("place")).alias("start")).agg(F.count("*").alias("hits"))
     return starts.join(size, "qid").where("hits = k").groupBy("qid", "docid").agg(F.count("*").alias("places"))
 
@@ -42,7 +48,12 @@ def phrases(positions: DataFrame, queries: DataFrame) -> DataFrame:
 def blocks_to_read(summary: DataFrame, candidates: DataFrame) -> DataFrame:
     """(term, block, n) of the blocks whose range of documents holds a candidate (term, docid): the others are skipped.
 
-    Both sides meet by term; a candidate's block is the first whose last document is not before it.
+    A term's documents are cut into cells as wide as its blocks are on average. A block lies in the cells that it reaches into
+    (under two for each block, all together), a candidate in one: both sides meet by term and cell, never a whole list with itself.
     """
-    met = candidates.join(summary, "term").where("docid BETWEEN min_docid AND max_docid")
-    return met.select("term", "block", "n").distinct()
+    spans = summary.groupBy("term").agg(F.min("min_docid").alias("_low"), F.max("max_docid").alias("_high"), F.count("*").alias("_blocks"))
+    spans = spans.select("term", "_low", "_high", F.ceil((F.col("_high") - F.col("_low") + 1) / F.col("_blocks")).alias("_width"))
+    cell = lambda docid: F.floor((F.col(docid) - F.col("_low")) / F.col("_width"))
+    blocks = summary.join(spans, "term").select("term", "block", "n", "min_docid", "max_docid", F.explode(F.sequence(cell("min_docid"), cell("max_docid"))).alias("_cell"))
+    asked = candidates.join(spans, "term").where("docid BETWEEN _low AND _high").select("term", "docid", cell("docid").alias("_cell"))
+    return asked.join(blocks, ["term", "_cell"]).where("docid BETWEEN min_docid AND max_docid").select("term", "block", "n").distinct()

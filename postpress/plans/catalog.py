@@ -60,14 +60,23 @@ def lists_of(spark: SparkSession, sf_dir: str, name: str, min_df: int = 128, mul
     return materialise(made, f"lists-{name}")
 
 
+def selected(blocks: DataFrame, s) -> DataFrame:
+    """blocks with the selector and width of their largest magnitude."""
+    return blocks.withColumn("sel", select_ctx(F.col("top"), s)).withColumn("width", width_of(F.col("sel"), s))
+
+
 def block_rows(rows: DataFrame, s, size: int) -> DataFrame:
     """(stream, term, blk, n, sel, width)."""
-    b = rows.groupBy("stream", "term", F.floor((F.col("pos") - 1) / size).alias("blk")).agg(F.count("*").alias("n"), F.max("mag").alias("top"))
-    return b.withColumn("sel", select_ctx(F.col("top"), s)).withColumn("width", width_of(F.col("sel"), s))
+    return selected(rows.groupBy("stream", "term", F.floor((F.col("pos") - 1) / size).alias("blk")).agg(F.count("*").alias("n"), F.max("mag").alias("top")), s)
 
 
 def blockpack_bits(rows: DataFrame, s, size: int, sel_bits: int) -> DataFrame:
-    lists = block_rows(rows, s, size).groupBy("stream", "term").agg(F.sum("n").alias("postings"), (F.count("*") * sel_bits).alias("sel"), F.sum(F.col("n") * F.col("width")).alias("pay"))
+    return packed_bits(rows.groupBy("stream", "term", F.floor((F.col("pos") - 1) / size).alias("blk")).agg(F.count("*").alias("n"), F.max("mag").alias("top")), s, sel_bits)
+
+
+def packed_bits(blocks: DataFrame, s, sel_bits: int) -> DataFrame:
+    """Bits of packed lists of (stream, term, blk, n, top) blocks."""
+    lists = selected(blocks, s).groupBy("stream", "term").agg(F.sum("n").alias("postings"), (F.count("*") * sel_bits).alias("sel"), F.sum(F.col("n") * F.col("width")).alias("pay"))
     return lists.groupBy("stream").agg(F.sum("postings").alias("postings"), (F.sum(F.ceil(F.col("sel") / 8) + F.ceil(F.col("pay") / 8)) * 8).cast("long").alias("bits"))
 
 
@@ -76,7 +85,14 @@ def blockpack_bits(rows: DataFrame, s, size: int, sel_bits: int) -> DataFrame:
 for _name in ("documents", "pages", "turns", "lineitem", "orders", "events", "parts", "vectors"):
     _add(f"idx_{_name}_postings", lambda spark, sf, n=_name: index.collection(spark, sf, n), f"WITH {oracles.postings(_name)} SELECT term, docid, freq FROM p")
 
-for _name in ("documents", "pages", "lineitem"):
+def _filter_report(postings: DataFrame, min_df: int = 128, multiple: int = 128) -> DataFrame:
+    """Terms and postings that the filter keeps: a list's length decides, so that a row for each term is all that is summed."""
+    df = postings.groupBy("term").agg(F.count("*").alias("df"))
+    stays = F.when(F.col("df") >= min_df, F.col("df") - F.col("df") % multiple).otherwise(0)
+    return df.agg(F.count("*").alias("terms_before"), F.count_if(stays > 0).alias("terms_kept"), F.coalesce(F.sum("df"), F.lit(0)).alias("postings_before"), F.coalesce(F.sum(F.col("df") - stays), F.lit(0)).alias("postings_removed"), F.coalesce(F.sum(stays), F.lit(0)).alias("postings_kept"))
+
+
+for _name in ("documents", "pages", "turns", "lineitem"):
     _add(
         f"idx_{_name}_gaps",
         lambda spark, sf, n=_name: index.to_gaps(index.collection(spark, sf, n)),
@@ -84,13 +100,7 @@ for _name in ("documents", "pages", "lineitem"):
     )
     _add(
         f"filter_report_{_name}",
-        lambda spark, sf, n=_name: kept(spark, sf, n).agg(
-            F.countDistinct("term").alias("terms_before"),
-            F.countDistinct(F.when(F.col("kept"), F.col("term"))).alias("terms_kept"),
-            F.count("*").alias("postings_before"),
-            F.count_if(~F.col("kept")).alias("postings_removed"),
-            F.count_if("kept").alias("postings_kept"),
-        ),
+        lambda spark, sf, n=_name: _filter_report(index.collection(spark, sf, n)),
         f"WITH {oracles.ranked(_name)} SELECT count(DISTINCT term)::BIGINT AS terms_before, count(DISTINCT CASE WHEN kept THEN term END)::BIGINT AS terms_kept, count(*)::BIGINT AS postings_before, count(*) FILTER (NOT kept)::BIGINT AS postings_removed, count(*) FILTER (kept)::BIGINT AS postings_kept FROM k",
     )
 
@@ -203,6 +213,19 @@ _add(
     lambda spark, sf: _interpolative(spark, materialise(removed_lists(spark, sf, "turns"), "removed")),
     "SELECT stream, postings, bits FROM (" + oracles.interpolative_bits(oracles.streams("turns", where="NOT kept"), _LISTS) + ")",
 )
+
+
+def _secondary_interpolative(spark, sf):
+    n = index.collection(spark, sf, "documents").groupBy("term").agg(F.count("*").alias("df")).where("df >= 128").agg(F.sum(F.col("df") - F.col("df") % 128)).first()[0]
+    rest = _interpolative(spark, materialise(removed_lists(spark, sf, "documents"), "removed"))
+    return rest.select("stream", F.col("postings").alias("removed"), "bits", F.round(F.col("bits") / F.lit(n), 6).alias("added_bpp"))
+
+
+_add(
+    "secondary_cost_interpolative_documents",
+    _secondary_interpolative,
+    "SELECT stream, postings AS removed, bits, round(bits / kept, 6) AS added_bpp FROM (" + oracles.interpolative_bits(oracles.streams("documents", where="NOT kept"), _LISTS) + f"), (WITH {oracles.ranked('documents')} SELECT count(*) FILTER (kept) AS kept FROM k)",
+)
 _add(
     "interpolative_bits",
     lambda spark, sf: _interpolative(spark, lists_of(spark, sf, "documents")),
@@ -215,8 +238,11 @@ SWEEP = (8, 16, 32, 64, 128, 256, 512, 1024)
 
 
 def _sweep(spark, sf):
+    """Blocks of 8 are counted and written once; larger blocks are sums and maxima of these."""
     rows = stream_rows(spark, sf, "documents")
-    each = [blockpack_bits(rows, S16, b, 4).withColumn("block", F.lit(b)) for b in SWEEP]
+    least = rows.groupBy("stream", "term", F.floor((F.col("pos") - 1) / SWEEP[0]).alias("blk")).agg(F.count("*").alias("n"), F.max("mag").alias("top"))
+    least = materialise(least, "blocks")
+    each = [packed_bits(least.groupBy("stream", "term", F.floor(F.col("blk") / (b // SWEEP[0])).alias("blk")).agg(F.sum("n").alias("n"), F.max("top").alias("top")), S16, 4).withColumn("block", F.lit(b)) for b in SWEEP]
     out = each[0]
     for x in each[1:]:
         out = out.unionByName(x)
@@ -279,6 +305,27 @@ def bpp_of(spark: SparkSession, lists: DataFrame, kinds: list[tuple[str, dict]])
     return out
 
 
+_add(
+    "raw_bits",
+    lambda spark, sf: bpp_of(spark, lists_of(spark, sf, "documents"), [("raw64", {})]).select("stream", "postings", "bits", "bpp"),
+    f"WITH {oracles.streams('documents')} SELECT stream, count(*)::BIGINT AS postings, (64 * count(*))::BIGINT AS bits, 64.0::DOUBLE AS bpp FROM v GROUP BY stream",
+)
+
+
+def _parquet_sizes(spark, sf):
+    """Bytes of the lists as Parquet columns, beside which the codecs stand."""
+    out = []
+    lists = lists_of(spark, sf, "documents")
+    n = lists.agg(F.sum("n")).first()[0] or 0
+    for s, col in coding.STREAMS.items():
+        path = fresh_path(spark, f"parquet-{s}")
+        lists.select(col).write.parquet(path)
+        files = spark.read.format("binaryFile").option("pathGlobFilter", "*.parquet").load(path)
+        out.append((s, n, files.agg(F.sum("length")).first()[0] or 0))
+    return spark.createDataFrame(out, "stream string, postings bigint, bytes bigint").withColumn("bpp", F.round(F.col("bytes") * 8 / F.col("postings"), 3))
+
+
+_add("parquet_sizes", _parquet_sizes)
 _add("lanepack_bits", lambda spark, sf: bpp_of(spark, lists_of(spark, sf, "documents"), [("lanepack", {})]))
 _add("patchpack_bits", lambda spark, sf: bpp_of(spark, lists_of(spark, sf, "documents"), [("patchpack", {}), ("patchpack_opt", {})]))
 _add("blockpack_grouped_bits", lambda spark, sf: bpp_of(spark, lists_of(spark, sf, "documents"), [("blockpack", {"selectors": "grouped"}), ("blockpack", {})]))
@@ -382,10 +429,17 @@ r AS (SELECT DISTINCT name, 0 AS i, 0::HUGEINT AS state FROM s UNION ALL SELECT
 SELECT name, i::INT AS length, state::BIGINT AS state, ceil(log2(state))::BIGINT AS bits FROM r WHERE i > 0"""
 
 
+def _worked(name: str, slots: dict, symbols, between: str) -> tuple:
+    """A string's state, and the string that the state alone gives back."""
+    frame = ans.PureFrame(slots)
+    state = frame.encode(symbols)
+    return name, state, between.join(map(str, frame.decode(state)))
+
+
 _add("ans_worked_states", _worked_states, _worked_sql())
 _add(
     "ans_worked_bits",
-    lambda spark, sf: spark.createDataFrame([(s, ans.PureFrame(FRAME4).encode(s)) for s in STRINGS4] + [("values", ans.PureFrame(FRAME8).encode(VALUES8))], "name string, state bigint").withColumn("bits", F.ceil(F.log2("state"))).withColumn("decoded", F.when(F.col("name") == "values", F.lit(",".join(map(str, ans.PureFrame(FRAME8).decode(550004))))).otherwise(F.col("name"))),
+    lambda spark, sf: spark.createDataFrame([_worked(s, FRAME4, s, "") for s in STRINGS4] + [_worked("values", FRAME8, VALUES8, ",")], "name string, state bigint, decoded string").withColumn("bits", F.ceil(F.log2("state"))),
     "SELECT * FROM (VALUES ('aaaada', 72::BIGINT, 7::BIGINT, 'aaaada'), ('baaaca', 342, 9, 'baaaca'), ('bddcab', 130138, 17, 'bddcab'), ('values', 550004, 20, '1,2,2,1,8,2,1,2,1')) AS t(name, state, bits, decoded)",
 )
 
@@ -632,13 +686,13 @@ _add(
 # --- queries over the index ---------------------------------------------------------------------------------------
 
 
-def query_terms(spark, sf, most: int = 3) -> DataFrame:
-    """(qid, place, term): the first three tokens of each benchmark item."""
-    items = read_table(spark, sf, "benchmark").select(F.col("item_id").alias("qid"), F.slice(tokens(F.col("text")), 1, most).alias("t"))
+def query_terms(spark, sf) -> DataFrame:
+    """(qid, place, term): all tokens of each benchmark item."""
+    items = read_table(spark, sf, "benchmark").select(F.col("item_id").alias("qid"), tokens(F.col("text")).alias("t"))
     return items.select("qid", F.posexplode("t").alias("place", "term"))
 
 
-_QUERY = f"q AS (SELECT item_id AS qid, unnest(ts) AS term, unnest(range(0, len(ts))) AS place FROM (SELECT item_id, regexp_extract_all(lower(text), {oracles.TOKEN})[1:3] AS ts FROM benchmark))"
+_QUERY = f"q AS (SELECT item_id AS qid, unnest(ts) AS term, unnest(range(0, len(ts))) AS place FROM (SELECT item_id, regexp_extract_all(lower(text), {oracles.TOKEN}) AS ts FROM benchmark))"
 _add(
     "query_and",
     lambda spark, sf: query.conjunctive(index.collection(spark, sf, "documents"), query_terms(spark, sf).select("qid", "term").distinct()),
@@ -698,7 +752,7 @@ SELECT b.term, count(*)::BIGINT AS blocks, count(rd.blk)::BIGINT AS read FROM b
 
 def stored_index(spark, sf, name: str = "documents") -> str:
     path = fresh_path(spark, f"index-{name}")
-    postings_index.write_index(index.to_lists(index.collection(spark, sf, name), index.SEGMENT_WIDTH), path)
+    postings_index.write_index(lists_of(spark, sf, name, 1, 1), path)
     return path
 
 
@@ -707,6 +761,13 @@ def _fetch(spark, sf):
     return postings_index.fetch_terms(spark, stored_index(spark, sf), terms)
 
 
+def _stored_and(spark, sf):
+    """The conjunctions over the stored index: only the queries' lists are read and decoded."""
+    terms = query_terms(spark, sf).select("qid", "term").distinct()
+    return query.conjunctive(_fetch(spark, sf), terms)
+
+
+_add("query_and_stored", _stored_and, _ORACLES["query_and"])
 _add("fetch_query_lists", _fetch, f"WITH {oracles.postings('documents')}, {_QUERY} SELECT term, docid, freq FROM p SEMI JOIN q USING (term)")
 _add("stored_index_scan", lambda spark, sf: (postings_index.register(spark), spark.read.format("postings_index").load(stored_index(spark, sf, "turns")))[1], f"WITH {oracles.postings('turns')} SELECT term, docid, freq FROM p")
 
@@ -801,7 +862,7 @@ def _streamed(transform, mode: str):
     return run
 
 
-_add("stream_last_docids", _streamed(segments.last_docids, "complete"), "WITH t AS (SELECT 'type:' || event_type AS term, event_id + 1 AS docid FROM events UNION ALL SELECT 'user:' || user_id, event_id + 1 FROM events) SELECT term, max(docid)::BIGINT AS docid, count(*)::BIGINT AS df FROM t GROUP BY term")
+_add("stream_last_docids", lambda spark, sf: _streamed(segments.last_docids, "update")(spark, sf).groupBy("term").agg(F.max("docid").alias("docid"), F.max("df").alias("df")), "WITH t AS (SELECT 'type:' || event_type AS term, event_id + 1 AS docid FROM events UNION ALL SELECT 'user:' || user_id, event_id + 1 FROM events) SELECT term, max(docid)::BIGINT AS docid, count(*)::BIGINT AS df FROM t GROUP BY term")
 _add(
     "stream_deduplicated",
     _streamed(lambda s: segments.deduplicated(s.withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2))))).select("event_id", "event_type"), "append"),
@@ -833,7 +894,7 @@ _add(
 _add(
     "op_range_join",
     lambda spark, sf: query.blocks_to_read(index.block_summary(index.collection(spark, sf, "lineitem")), index.collection(spark, sf, "lineitem").select("term", "docid")),
-    f"WITH {oracles.ranked('lineitem')}, b AS (SELECT term, (pos - 1) // 128 AS block, count(*) AS n, min(docid) AS a, max(docid) AS z FROM k GROUP BY ALL) SELECT DISTINCT b.term, b.block::BIGINT AS block, b.n::BIGINT AS n FROM b JOIN p ON b.term = p.term AND p.docid BETWEEN b.a AND b.z WHERE p.docid % 1000 = 0",
+    f"WITH {oracles.ranked('lineitem')}, b AS (SELECT term, (pos - 1) // 128 AS block, count(*) AS n, min(docid) AS a, max(docid) AS z FROM k GROUP BY ALL) SELECT DISTINCT b.term, b.block::BIGINT AS block, b.n::BIGINT AS n FROM b JOIN p ON b.term = p.term AND p.docid BETWEEN b.a AND b.z ",
 )
 
 
@@ -887,6 +948,58 @@ _add(
 )
 
 
+# --- further relational operators ---------------------------------------------------------------------------------
+
+_add(
+    "op_percentiles",
+    lambda spark, sf: read_table(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.percentile("l_quantity", 0.5).alias("median"), F.percentile("l_quantity", 0.95).alias("p95"), F.round(F.stddev("l_quantity"), 6).alias("spread")),
+    "SELECT l_returnflag, quantile_cont(l_quantity, 0.5) AS median, quantile_cont(l_quantity, 0.95) AS p95, round(stddev_samp(l_quantity), 6) AS spread FROM lineitem GROUP BY 1",
+)
+_add(
+    "op_approx_distinct",
+    lambda spark, sf: read_table(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.02).alias("about")).select("l_returnflag", "parts", (F.abs(F.col("about") / F.col("parts") - 1) < 0.1).alias("near")),
+    "SELECT l_returnflag, count(DISTINCT l_partkey)::BIGINT AS parts, true AS near FROM lineitem GROUP BY 1",
+)
+
+
+def _grouping_sets(spark, sf):
+    read_table(spark, sf, "lineitem").createOrReplaceTempView("_lineitem_sets")
+    return spark.sql("SELECT l_returnflag, l_linestatus, CAST(grouping_id(l_returnflag, l_linestatus) AS BIGINT) AS level, count(*) AS n FROM _lineitem_sets GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), ())")
+
+
+_add(
+    "op_grouping_sets",
+    _grouping_sets,
+    "SELECT l_returnflag, l_linestatus, grouping_id(l_returnflag, l_linestatus)::BIGINT AS level, count(*)::BIGINT AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), ())",
+)
+
+
+def _ranking(spark, sf):
+    """Ranks, quartiles and shares of the lists of a collection by length."""
+    df = index.collection(spark, sf, "orders").groupBy("term").agg(F.count("*").alias("df"))
+    by = Window.partitionBy(F.lit(1)).orderBy(F.desc("df"), "term")  # a row for each of a few terms
+    return df.select("term", "df", F.rank().over(by).alias("rank"), F.ntile(4).over(by).alias("quarter"), F.lag("df").over(by).alias("above"), F.round(F.cume_dist().over(by), 6).alias("share"))
+
+
+_add(
+    "op_window_ranking",
+    _ranking,
+    f"WITH {oracles.postings('orders')}, d AS (SELECT term, count(*)::BIGINT AS df FROM p GROUP BY term) SELECT term, df, rank() OVER w::INT AS rank, ntile(4) OVER w::INT AS quarter, lag(df) OVER w AS above, round(cume_dist() OVER w, 6) AS share FROM d WINDOW w AS (ORDER BY df DESC, term)",
+)
+_add(
+    "op_merge_join",
+    lambda spark, sf: read_table(spark, sf, "orders").hint("merge").join(read_table(spark, sf, "customer"), F.col("o_custkey") == F.col("c_custkey")).groupBy("c_mktsegment").agg(F.count("*").alias("n")),
+    "SELECT c_mktsegment, count(*)::BIGINT AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1",
+)
+_add(
+    "op_dates",
+    lambda spark, sf: read_table(spark, sf, "orders").groupBy(F.year("o_orderdate").alias("y"), F.quarter("o_orderdate").alias("q")).agg(F.count("*").alias("n"), F.min(F.date_format("o_orderdate", "yyyy-MM-dd")).alias("first")),
+    "SELECT year(o_orderdate)::INT AS y, quarter(o_orderdate)::INT AS q, count(*)::BIGINT AS n, min(strftime(o_orderdate, '%Y-%m-%d')) AS first FROM orders GROUP BY ALL",
+)
+for _name in ("customers", "users", "lineitem_parts", "lineitem_quantity"):
+    _add(f"idx_{_name}_postings", lambda spark, sf, n=_name: index.collection(spark, sf, n), f"WITH {oracles.postings(_name)} SELECT term, docid, freq FROM p")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Lists of eight postings or more of `documents`, coded by entropy-coded blocks and decoded again."""
     return coding.round_trip(lists_of(spark, sf_dir, "documents", 8, 1), "ans_blockpack")

@@ -23,7 +23,6 @@ from ..codecs.classic import BlockPack, ByteChain, Interpolative, LanePack, Patc
 from ..codecs.entropy import AnsBlockPack, AnsByteChain, AnsInterpolative, AnsPerList, AnsWordPack, Auto, ByteFirst, Exceptions
 from ..codecs.frames import FIB16, Buckets, ByteFrame, Model, normalise_bytes
 from ..functions.columns import S10, S16, S26, extended
-from ..operators.index import from_lists
 
 STREAMS = {"gap": "gaps", "freq": "freqs"}
 #: Values that a kernel works on at once.
@@ -199,17 +198,46 @@ def decode(encoded: DataFrame, codec: Codec) -> DataFrame:
     return encoded.select("term", "seg", "n", "data").mapInArrow(run, "term string, seg int, n long, values array<long>")
 
 
-def round_trip(lists: DataFrame, kind: str, **options) -> DataFrame:
-    """(term, docid, freq) after both streams were encoded and decoded."""
-    back = {s: _coded_once(lists, s, kind, options) for s in STREAMS}
-    both = back["gap"].select("term", "seg", F.col("values").alias("gaps")).join(back["freq"].select("term", "seg", F.col("values").alias("freqs")), ["term", "seg"])
-    based = both.join(lists.select("term", "seg", "base"), ["term", "seg"])
-    return from_lists(based)
+CODED = "term string, seg int, base long, n long, gap_data binary, freq_data binary"
+
+
+def encode_both(lists: DataFrame, codecs: dict[str, Codec]) -> DataFrame:
+    """Both streams of each list, coded in one pass."""
+
+    def run(batches):
+        for piece, gaps, offsets in pieces(batches, "gaps"):
+            freqs, _ = _flat(piece.column(piece.schema.get_field_index("freqs")))
+            data = [pa.array(codecs[s].encode(v, offsets).data, pa.binary()) for s, v in (("gap", gaps), ("freq", freqs))]
+            yield pa.RecordBatch.from_arrays([*(piece.column(k) for k in range(3)), pa.array(np.diff(offsets)), *data], ["term", "seg", "base", "n", "gap_data", "freq_data"])
+
+    return lists.select("term", "seg", "base", "gaps", "freqs").mapInArrow(run, CODED)
+
+
+def decode_both(coded: DataFrame, codecs: dict[str, Codec]) -> DataFrame:
+    """(term, docid, freq) of coded lists: gaps are summed up where they are decoded, list by list; nothing is joined or moved."""
 
+    def run(batches):
+        for batch in batches:
+            size = batch.column(2).to_numpy(zero_copy_only=False).astype(np.int64)
+            upto = np.concatenate([[0], np.cumsum(size)])
+            start = 0
+            while start < batch.num_rows:
+                stop = max(start + 1, int(np.searchsorted(upto, upto[start] + BATCH_VALUES, side="right")) - 1)
+                piece, n, start = batch.slice(start, stop - start), size[start:stop], stop
+                gaps = codecs["gap"].decode(piece.column(3).to_pylist(), n).astype(np.int64)
+                freqs = codecs["freq"].decode(piece.column(4).to_pylist(), n).astype(np.int64)
+                total = np.concatenate([[0], np.cumsum(gaps)])
+                before = total[np.cumsum(n) - n] - piece.column(1).to_numpy()
+                owner = pa.array(np.repeat(np.arange(len(n)), n))
+                yield pa.RecordBatch.from_arrays([piece.column(0).take(owner), pa.array(total[1:] - np.repeat(before, n)), pa.array(freqs)], ["term", "docid", "freq"])
 
-def _coded_once(lists: DataFrame, stream: str, kind: str, options: dict) -> DataFrame:
-    codec = train(lists, stream, kind, **options)
-    return decode(encode(lists, stream, codec), codec)
+    return coded.select("term", "base", "n", "gap_data", "freq_data").mapInArrow(run, "term string, docid long, freq long")
+
+
+def round_trip(lists: DataFrame, kind: str, **options) -> DataFrame:
+    """(term, docid, freq) after both streams were encoded and decoded."""
+    codecs = {s: train(lists, s, kind, **options) for s in STREAMS}
+    return decode_both(encode_both(lists, codecs), codecs)
 
 
 def selector_counts(lists: DataFrame, stream: str, codec) -> DataFrame:

@@ -23,6 +23,9 @@ OCCURRENCES = {
     "lineitem": "SELECT l_orderkey + 1 AS docid, l_suppkey::VARCHAR AS term FROM lineitem",
     "orders": "SELECT o_orderkey + 1 AS docid, o_orderpriority AS term FROM orders",
     "events": "SELECT row_number() OVER (ORDER BY ts, event_id) AS docid, event_type AS term FROM events",
+    "users": "SELECT row_number() OVER (ORDER BY ts, event_id) AS docid, user_id::VARCHAR AS term FROM events",
+    "customers": "SELECT o_orderkey + 1 AS docid, o_custkey::VARCHAR AS term FROM orders",
+    "lineitem_parts": "SELECT l_orderkey + 1 AS docid, l_partkey::VARCHAR AS term FROM lineitem",
 }
 
 
@@ -30,9 +33,11 @@ def postings(name: str) -> str:
     """CTEs up to p(term, docid, freq)."""
     if name == "parts":
         return "p AS (SELECT p_brand AS term, p_partkey + 1 AS docid, sum(p_size)::BIGINT AS freq FROM part GROUP BY ALL)"
+    if name == "lineitem_quantity":
+        return "p AS (SELECT l_suppkey::VARCHAR AS term, l_orderkey + 1 AS docid, sum(l_quantity::BIGINT)::BIGINT AS freq FROM lineitem GROUP BY ALL)"
     if name == "vectors":
         return (
-            "e AS (SELECT vec_id + 1 AS docid, unnest(range(0, 8)) AS pos, embedding FROM embeddings), "
+            "e AS (SELECT vec_id + 1 AS docid, unnest(range(0, len(embedding))) AS pos, embedding FROM embeddings), "
             "z AS (SELECT docid, pos, CASE WHEN embedding[pos + 1] >= 0 THEN floor(embedding[pos + 1]::DOUBLE * 100 + 0.5) ELSE ceil(embedding[pos + 1]::DOUBLE * 100 - 0.5) END::BIGINT AS s FROM e), "
             "p AS (SELECT pos::VARCHAR AS term, docid, CASE WHEN s >= 0 THEN 2 * s ELSE -2 * s - 1 END + 1 AS freq FROM z)"
         )

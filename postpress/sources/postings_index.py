@@ -7,6 +7,7 @@ these terms and, by row group statistics, only the row groups that can hold them
 
 from __future__ import annotations
 
+import itertools
 import json
 import struct
 import zlib
@@ -25,15 +26,15 @@ from ..codecs.base import Codec
 from ..codecs.classic import BlockPack, ByteChain, Interpolative
 from ..codecs.entropy import AnsBlockPack
 from ..codecs.frames import Model
-from ..plans.coding import encode, train
+from ..plans.coding import encode_both, train
 
-#: Directories of an index: fixed, so that a term's place is known without a listing.
+#: Directories of an index unless it is written with another number, which stands with its models.
 BUCKETS = 16
 SCHEMA = "term string, docid bigint, freq bigint"
 
 
-def bucket_of(term: str) -> int:
-    return zlib.crc32(term.encode()) % BUCKETS
+def bucket_of(term: str, buckets: int = BUCKETS) -> int:
+    return zlib.crc32(term.encode()) % buckets
 
 
 def codec_json(codec: Codec) -> str:
@@ -55,15 +56,17 @@ def codec_from(text: str) -> Codec:
     return {"bytechain": ByteChain, "blockpack": lambda: BlockPack(d["s"], d["size"], d["sel_bits"]), "interpolative": lambda: Interpolative(d["bound"])}[d["kind"]]()
 
 
-def write_index(lists: DataFrame, path: str, kind: str = "ans_blockpack", codecs: dict[str, Codec] | None = None, mode: str = "overwrite", **options) -> dict[str, Codec]:
-    """Train (unless codecs are given), encode and write lists."""
+def write_index(lists: DataFrame, path: str, kind: str = "ans_blockpack", codecs: dict[str, Codec] | None = None, mode: str = "overwrite", buckets: int = BUCKETS, **options) -> dict[str, Codec]:
+    """Train (unless codecs are given), encode and write lists. They are read several times: give a written table.
+
+    Lists are dealt by ranges of terms before they are coded, so that the ranges' samples cost no coding.
+    """
     codecs = codecs or {s: train(lists, s, kind, **options) for s in ("gap", "freq")}
-    side = {s: encode(lists, s, c).select("term", "seg", F.col("data").alias(f"{s}_data")) for s, c in codecs.items()}
-    rows = lists.select("term", "seg", "base", "n").join(side["gap"], ["term", "seg"]).join(side["freq"], ["term", "seg"])
-    rows = rows.withColumn("bucket", F.pmod(F.crc32(F.col("term").cast("binary")), F.lit(BUCKETS)).cast("int"))
-    rows.repartitionByRange("bucket", "term").sortWithinPartitions("bucket", "term", "seg").write.mode(mode).partitionBy("bucket").parquet(f"{path}/lists")
+    bucket = F.pmod(F.crc32(F.col("term").cast("binary")), F.lit(buckets)).cast("int")
+    rows = encode_both(lists.withColumn("bucket", bucket).repartitionByRange("bucket", "term"), codecs).withColumn("bucket", bucket)
+    rows.sortWithinPartitions("bucket", "term", "seg").write.mode(mode).partitionBy("bucket").parquet(f"{path}/lists")
     spark = lists.sparkSession
-    spark.createDataFrame([(s, codec_json(c)) for s, c in codecs.items()], "stream string, codec string").coalesce(1).write.mode("overwrite").parquet(f"{path}/models")
+    spark.createDataFrame([("buckets", str(buckets)), *((s, codec_json(c)) for s, c in codecs.items())], "stream string, codec string").coalesce(1).write.mode("overwrite").parquet(f"{path}/models")
     return codecs
 
 
@@ -71,10 +74,13 @@ def _fs(path: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(path if ":/" in path else f"file://{path}")
 
 
-def _codecs(path: str) -> dict[str, Codec]:
+def _stated(path: str) -> dict[str, str]:
     fs, base = _fs(path)
-    rows = pq.read_table(f"{base}/models", filesystem=fs).to_pylist()
-    return {r["stream"]: codec_from(r["codec"]) for r in rows}
+    return {r["stream"]: r["codec"] for r in pq.read_table(f"{base}/models", filesystem=fs).to_pylist()}
+
+
+def _codecs(path: str) -> dict[str, Codec]:
+    return {s: codec_from(text) for s, text in _stated(path).items() if s != "buckets"}
 
 
 def read_lists(path: str, files: Sequence[str], terms: set[str] | None, codecs: dict[str, Codec]) -> Iterator[tuple[list[str], np.ndarray, np.ndarray, np.ndarray]]:
@@ -124,7 +130,8 @@ class _Reader(DataSourceReader):
 
     def partitions(self):
         fs, base = _fs(self.path)
-        buckets = range(BUCKETS) if self.terms is None else sorted({bucket_of(t) for t in self.terms if t is not None})
+        number = int(_stated(self.path)["buckets"])
+        buckets = range(number) if self.terms is None else sorted({bucket_of(t, number) for t in self.terms if t is not None})
         out = []
         for b in buckets:
             found = fs.get_file_info(pafs.FileSelector(f"{base}/lists/bucket={b}", allow_not_found=True))
@@ -164,31 +171,39 @@ def fetch_terms(spark: SparkSession, path: str, terms: list[str]) -> DataFrame:
 
 
 def write_flat(encoded: DataFrame, path: str) -> DataFrame:
-    """One flat file for each task: the number of lists, then for each its length in values and in bytes, and its bytes. The manifest says what was written."""
+    """One flat file for each task: for each list its length in values and in bytes, and its bytes; behind them the number of lists.
+
+    Lists are written as they come; a task holds one batch. The manifest says what was written.
+    """
     from .shared import materialise
 
     def run(batches):
         from pyspark import TaskContext
 
-        rows = [x for b in batches for x in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)]
-        if not rows:
+        first = next((b for b in batches if b.num_rows), None)
+        if first is None:
             return
         fs, base = _fs(path)
         fs.create_dir(base, recursive=True)
+        lists = postings = 0
         name = f"part-{TaskContext.get().partitionId():05d}-{TaskContext.get().attemptNumber()}-{TaskContext.get().taskAttemptId()}.lists"
         with fs.open_output_stream(f"{base}/{name}", compression=None) as out:
-            out.write(struct.pack("<Q", len(rows)))
-            for n, data in rows:
-                out.write(struct.pack("<QQ", n, len(data)) + data)
-        yield pa.RecordBatch.from_pydict({"file": [name], "lists": [len(rows)], "postings": [sum(n for n, _ in rows)]})
+            for batch in itertools.chain([first], batches):
+                for n, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                    out.write(struct.pack("<QQ", n, len(data)) + data)
+                    lists, postings = lists + 1, postings + n
+            out.write(struct.pack("<Q", lists))
+        yield pa.RecordBatch.from_pydict({"file": [name], "lists": [lists], "postings": [postings]})
 
     return materialise(encoded.select("n", "data").mapInArrow(run, "file string, lists long, postings long"), "flat-manifest")
 
 
 def read_flat(path: str, name: str) -> list[tuple[int, bytes]]:
     fs, base = _fs(path)
-    with fs.open_input_stream(f"{base}/{name}", compression=None) as f:
+    with fs.open_input_file(f"{base}/{name}") as f:
+        f.seek(f.size() - 8)
         (lists,) = struct.unpack("<Q", f.read(8))
+        f.seek(0)
         out = []
         for _ in range(lists):
             n, size = struct.unpack("<QQ", f.read(16))

@@ -1,19 +1,20 @@
 """Index segments of a stream of events: each micro-batch is coded under static models and appended.
 
 Rows that come later than the watermark allows go to a side segment, so that nothing is lost; the union of all
-segments is the batch index. Segments hold absolute document numbers (their base is a segment's least number less one), so that
-no state is carried from batch to batch.
+segments is the batch index. Segments hold absolute document numbers (a list's base is where its range of documents begins), so that
+no state is carried from batch to batch but the latest time.
 """
 
 from __future__ import annotations
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.query import StreamingQuery
 
 from ..codecs.base import Codec
-from ..operators.index import from_lists
-from ..plans.coding import decode, encode
+from ..operators.index import SEGMENT_WIDTH, to_lists
+from ..plans.coding import decode_both, encode_both
 from ..sources.tables import SCHEMAS
 
 
@@ -27,39 +28,43 @@ def event_postings(events: DataFrame) -> DataFrame:
 
 
 def segment_lists(postings: DataFrame) -> DataFrame:
-    made = postings.groupBy("term").agg(F.sort_array(F.collect_list(F.struct("docid", "freq"))).alias("p"))
-    base = F.col("p.docid")[0] - 1
-    last = F.concat(F.array(base), F.slice("p.docid", F.lit(1), F.size("p") - 1))
-    return made.select("term", F.lit(0).alias("seg"), base.alias("base"), F.size("p").cast("long").alias("n"), F.zip_with("p.docid", last, lambda a, b: a - b).alias("gaps"), F.col("p.freq").alias("freqs"))
+    """Lists of a segment, cut by document range: no row grows with the stream."""
+    return to_lists(postings, SEGMENT_WIDTH)
 
 
 def append_segment(events: DataFrame, path: str, batch: int, side: bool, codecs: dict[str, Codec]) -> None:
     """Write one segment's coded lists under its own directory; a batch that is tried again replaces it."""
-    lists = segment_lists(event_postings(events))
-    gap, freq = (encode(lists, s, codecs[s]).select("term", F.col("data").alias(f"{s}_data")) for s in ("gap", "freq"))
-    rows = lists.select("term", "base", "n").join(gap, "term").join(freq, "term")
+    rows = encode_both(segment_lists(event_postings(events)), codecs)
     rows.withColumn("batch", F.lit(batch)).withColumn("side", F.lit(side)).write.mode("overwrite").parquet(f"{path}/{'side' if side else 'main'}-{batch:06d}")
 
 
+def _latest(spark: SparkSession, tops: str, before: int):
+    """Latest time of the batches before, from the rows that they left: it outlives the process."""
+    try:
+        rows = spark.read.schema("batch long, top timestamp_ntz").parquet(tops)
+    except AnalysisException:  # the first batch of all
+        return None
+    return rows.where(F.col("batch") < before).agg(F.max("top")).first()[0]
+
+
 def index_stream(spark: SparkSession, source: str, path: str, codecs: dict[str, Codec], delay: str = "10 minutes", files_per_batch: int = 1) -> StreamingQuery:
     """Start the stream over Parquet files of events; ends when all files are read.
 
-    The watermark is the latest time of the batches of this run: a stream that is started again takes the first batch
-    whole. Which segment a row is in makes no difference to the union of all.
+    The watermark is the latest time of the batches before, which each of them leaves in a table of its own: a stream
+    that is started again goes on with it. Which segment a row is in makes no difference to the union of all.
     """
     stream = spark.readStream.schema(SCHEMAS["events"]).option("maxFilesPerTrigger", files_per_batch).parquet(source)
-    seen: dict[str, object] = {"top": None}
+    tops = f"{path}-tops"
 
     def each(batch: DataFrame, number: int) -> None:
         batch = batch.persist()
-        limit = F.lit(seen["top"]).cast("timestamp_ntz") - F.expr(f"INTERVAL {delay}") if seen["top"] is not None else None
-        late = F.col("ts") < limit if limit is not None else F.lit(False)
+        latest = _latest(spark, tops, number)
+        late = F.col("ts") < F.lit(latest).cast("timestamp_ntz") - F.expr(f"INTERVAL {delay}") if latest is not None else F.lit(False)
         for side in (False, True):
             part = batch.where(late if side else ~late)
             if part.limit(1).count():
                 append_segment(part, path, number, side, codecs)
-        top = batch.agg(F.max("ts")).first()[0]
-        seen["top"] = max(x for x in (seen["top"], top) if x is not None) if top is not None or seen["top"] is not None else None
+        batch.agg(F.lit(number).cast("long").alias("batch"), F.max("ts").alias("top")).write.mode("overwrite").parquet(f"{tops}/of={number}")
         batch.unpersist()
 
     return stream.writeStream.foreachBatch(each).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start()
@@ -67,12 +72,9 @@ def index_stream(spark: SparkSession, source: str, path: str, codecs: dict[str,
 
 def read_segments(spark: SparkSession, path: str, codecs: dict[str, Codec]) -> DataFrame:
     """(term, docid, freq, batch, side) of all segments."""
-    rows = spark.read.parquet(f"{path}/*").withColumn("key", F.concat_ws("/", "batch", "side", "term"))
-    got = {s: decode(rows.select(F.col("key").alias("term"), F.lit(0).alias("seg"), "n", F.col(f"{s}_data").alias("data")), codecs[s]).select("term", F.col("values").alias(f"{s}s")) for s in ("gap", "freq")}
-    lists = rows.select(F.col("key").alias("term"), F.lit(0).alias("seg"), "base").join(got["gap"], "term").join(got["freq"], "term")
-    flat = from_lists(lists)
+    rows = spark.read.parquet(f"{path}/*").withColumn("term", F.concat_ws("/", "batch", "side", "term"))
     parts = F.split("term", "/", 3)
-    return flat.select(parts[2].alias("term"), "docid", "freq", parts[0].cast("int").alias("batch"), parts[1].cast("boolean").alias("side"))
+    return decode_both(rows, codecs).select(parts[2].alias("term"), "docid", "freq", parts[0].cast("int").alias("batch"), parts[1].cast("boolean").alias("side"))
 
 
 def merge_segments(spark: SparkSession, path: str, codecs: dict[str, Codec]) -> DataFrame:

@@ -41,6 +41,28 @@ COMPARED = [
     "fetch_query_lists",
     "stream_segments",
     "op_asof",
+    "op_range_join",
+    "idx_vectors_postings",
+    "query_and",
+    "query_and_stored",
+    "query_or_topk",
+    "query_block_skipping",
+    "udtf_decode_postings",
+    "udtf_blocks",
+    "ans_worked_bits",
+    "secondary_cost_interpolative_documents",
+    "raw_bits",
+    "stream_last_docids",
+    "op_percentiles",
+    "op_approx_distinct",
+    "op_grouping_sets",
+    "op_window_ranking",
+    "op_merge_join",
+    "op_dates",
+    "idx_customers_postings",
+    "idx_users_postings",
+    "idx_lineitem_parts_postings",
+    "idx_lineitem_quantity_postings",
 ]
 
 
@@ -232,3 +254,46 @@ def test_range_join_takes_all_postings(spark):
     want = index.block_summary(index.collection(spark, SF, "lineitem")).select("term", "block", "n")
     got = catalog.queries()["op_range_join"](spark, SF).select("term", "block", "n")
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_gaps_inverse_crosses_segments(spark):
+    p = index.collection(spark, SF, "turns").where("length(term) < 4")
+    key = lambda df: {(r.term, r.docid, r.freq) for r in df.collect()}
+    assert key(index.from_gaps(index.to_gaps(p), 5)) == key(p)
+
+
+def test_blocks_to_read_equals_the_product(spark):
+    r = __import__("random").Random(3)
+    p = spark.createDataFrame([(t, d, 1) for t in "abc" for d in sorted(r.sample(range(1, 5000), 700 if t != "c" else 3))], "term string, docid bigint, freq bigint")
+    summary = index.block_summary(p, 16)
+    asked = spark.createDataFrame([(t, r.randint(1, 5200)) for t in "abcd" for _ in range(60)], "term string, docid bigint")
+    from postpress.operators import query
+
+    want = summary.join(asked, "term").where("docid BETWEEN min_docid AND max_docid").select("term", "block", "n").distinct()
+    assert set(map(tuple, query.blocks_to_read(summary, asked).collect())) == set(map(tuple, want.collect()))
+
+
+def test_index_with_other_buckets(spark):
+    path = fresh_path(spark, "index")
+    p = index.collection(spark, SF, "benchmark")
+    postings_index.write_index(index.to_lists(p), path, "bytechain", buckets=3)
+    terms = [r.term for r in p.select("term").distinct().limit(5).collect()]
+    got = postings_index.fetch_terms(spark, path, terms)
+    assert {(r.term, r.docid) for r in got.collect()} == {(r.term, r.docid) for r in p.where(F.col("term").isin(terms)).collect()}
+
+
+def test_frame_table(spark):
+    from postpress.codecs.frames import Model
+    from postpress.functions import table_functions
+
+    table_functions.register(spark)
+    model = Model.fit({(0, 0): 5, (1, 0): 3, (1, 1): 4}, (0, 1))
+    spark.createDataFrame([(model.to_json(),)], "m string").createOrReplaceTempView("some_model")
+    got = spark.sql("SELECT f.* FROM some_model, LATERAL frame_table(m) f").collect()
+    assert [tuple(r) for r in got] == model.rows()
+
+
+def test_round_trip_moves_nothing(spark):
+    lists = spark.read.schema("term string, seg int, base long, n long, gaps array<long>, freqs array<long>").parquet(_lists(spark))
+    plan = coding.round_trip(lists, "blockpack")._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Window" not in plan
