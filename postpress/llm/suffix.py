@@ -220,10 +220,10 @@ def window_least(v: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(behind[: n - w + 1], ahead[w - 1 : n])
 
 
-def _twins(raw: np.ndarray, off: np.ndarray, anchor: np.ndarray, grams: np.ndarray, starts: np.ndarray, stops: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray]:
-    """Starts whose string stands in the same text one period before, too, and that period.
+def _twins(raw: np.ndarray, off: np.ndarray, anchor: np.ndarray, grams: np.ndarray, starts: np.ndarray, stops: np.ndarray, span: int, hashed) -> tuple[np.ndarray, np.ndarray]:
+    """Starts whose string stands in the same text one period before, too, and that period. hashed: hashes of strings by start.
 
-    A period shows where an anchor gives way to an equal one behind it; the strings are compared byte by byte.
+    A period shows where an anchor gives way to an equal one behind it; strings of equal hash are compared byte by byte.
     """
     place = anchor[starts]
     again = np.flatnonzero((starts[1:] == stops[:-1]) & (grams[place[1:]] == grams[place[:-1]])) + 1
@@ -231,11 +231,12 @@ def _twins(raw: np.ndarray, off: np.ndarray, anchor: np.ndarray, grams: np.ndarr
     at, by = ragged_index(starts[again], number), np.repeat(place[again] - place[again - 1], number)
     inside = at - by >= off[np.searchsorted(off, at, side="right") - 1]
     at, by = at[inside], by[inside]
-    same = np.zeros(len(at), bool)
-    for p in np.unique(by).tolist():
-        k = np.flatnonzero(by == p)
-        equal = np.concatenate([[0], np.cumsum(raw[p:] == raw[:-p])])
-        same[k] = equal[at[k] - p + span] - equal[at[k] - p] == span
+    same = hashed(at) == hashed(at - by)
+    at, by = at[same], by[same]
+    windows = np.lib.stride_tricks.sliding_window_view(raw, span)
+    step = 1 << 13
+    same = [(windows[x] == windows[x - y]).all(1) for x, y in ((at[k : k + step], by[k : k + step]) for k in range(0, len(at), step))]
+    same = np.concatenate([np.zeros(0, bool), *same])
     return at[same], by[same]
 
 
@@ -276,7 +277,7 @@ def segments_of(raw: np.ndarray, off: np.ndarray, span: int = SPAN, gram: int =
         return np.flatnonzero(change), np.flatnonzero(valid & np.append(change[1:] | ~valid[1:], True)) + 1
 
     starts, stops = cut()
-    at, by = _twins(raw, off, anchor, grams, starts, stops, span)
+    at, by = _twins(raw, off, anchor, grams, starts, stops, span, lambda i: (total[i + span] - total[i]) * down[i])
     known = np.zeros(len(anchor), bool)
     if len(at):
         known[at] = known[at - by] = True
