@@ -271,6 +271,17 @@ class BlockPack(Codec):
         return out + ONE
 
 
+def split_chains(data: list[bytes], counts: np.ndarray) -> tuple[np.ndarray, list[bytes]]:
+    """The first counts[k] chained numbers of each byte string, and what is behind them."""
+    raw = np.frombuffer(b"".join(data), np.uint8)
+    at = np.concatenate([[0], np.cumsum([len(d) for d in data])]).astype(np.int64)
+    ends = np.flatnonzero(raw < 128)
+    first = np.searchsorted(ends, at[:-1])
+    stop = np.where(counts > 0, np.append(ends, 0)[np.minimum(first + counts - 1, len(ends))] + 1, at[:-1])
+    numbers = chain_decode(raw[ragged(at[:-1], stop - at[:-1])]).astype(np.int64) - 1
+    return numbers, [raw[a:b].tobytes() for a, b in zip(stop.tolist(), at[1:].tolist(), strict=True)]
+
+
 class PatchPack(Codec):
     """Blocks in a width that covers most values; the high parts of the others, with their places, are patched in.
 
@@ -322,13 +333,10 @@ class PatchPack(Codec):
         per = np.bincount(lane[block_of[out]], minlength=lists)
         cut = np.concatenate([[0], np.cumsum(per)])
         gaps, highs = self.inner.encode(gap.astype(np.uint64), cut), self.inner.encode(high, cut)
-        data, framing = [], np.zeros(lists, np.int64)
-        for k in range(lists):
-            size = chain_encode(np.array([len(gaps.data[k]) + 1], np.uint64))[0].tobytes()
-            data.append(head[k] + body[k] + size + gaps.data[k] + highs.data[k])
-            framing[k] = 8 * len(size)
+        raw, size = chain_encode(np.array([len(g) + 1 for g in gaps.data], np.uint64))
+        data = [b"".join(x) for x in zip(head, body, by_owner(raw, size), gaps.data, highs.data, strict=True)]
         blocks = np.bincount(lane, minlength=lists)
-        return coded(data, selector=14 * blocks, framing=framing + (-14 * blocks % 8), exceptions=per)
+        return coded(data, selector=14 * blocks, framing=8 * size + (-14 * blocks % 8), exceptions=per)
 
     def decode(self, data, n):
         offsets = np.concatenate([[0], np.cumsum(n)])
@@ -347,12 +355,8 @@ class PatchPack(Codec):
         size = (np.bincount(lane, weights=width * length, minlength=len(n)).astype(np.int64) + 7) // 8
         tails = [d[(s - b) // 8 + z :] for d, s, b, z in zip(data, start.tolist(), begin.tolist(), size.tolist(), strict=True)]
         per = np.bincount(lane, weights=count, minlength=len(n)).astype(np.int64)
-        gaps, highs = [], []
-        for t in tails:
-            k = next(i for i, b in enumerate(t) if b < 128) + 1
-            m = int(chain_decode(np.frombuffer(t[:k], np.uint8))[0]) - 1
-            gaps.append(t[k : k + m])
-            highs.append(t[k + m :])
+        cut, tails = split_chains(tails, np.ones(len(tails), np.int64))
+        gaps, highs = [t[:k] for t, k in zip(tails, cut.tolist(), strict=True)], [t[k:] for t, k in zip(tails, cut.tolist(), strict=True)]
         gap, high = self.inner.decode(gaps, per).astype(np.int64), self.inner.decode(highs, per)
         upto = np.cumsum(gap)
         heads = np.cumsum(count) - count
@@ -419,31 +423,24 @@ class LanePack(Codec):
         body = pack(order_val[order], np.concatenate([widths, pads.reshape(-1)])[order], who[key[order] // 2] if len(sel) else key[order], lists)
         chains = np.bincount(who[lead], minlength=lists) if len(sel) else np.zeros(lists, np.int64)
         waste = np.bincount(who, weights=pad, minlength=lists) if len(sel) else 0
-        data, framing = [], np.zeros(lists, np.int64)
-        for k in range(lists):
-            size = chain_encode(np.array([len(head[k]) + 1], np.uint64))[0].tobytes()
-            data.append(size + head[k] + body[k])
-            framing[k] = 8 * len(size)
-        return coded(data, selector=8 * chains, framing=framing, waste=waste)
+        raw, size = chain_encode(np.array([len(h) + 1 for h in head], np.uint64))
+        data = [b"".join(x) for x in zip(by_owner(raw, size), head, body, strict=True)]
+        return coded(data, selector=8 * chains, framing=8 * size, waste=waste)
 
     def decode(self, data, n):
         out = np.zeros(int(n.sum()), np.uint64)
-        sels, tails, lanes = [], [], []
-        for k, d in enumerate(data):
-            m = next(i for i, b in enumerate(d) if b < 128) + 1
-            size = int(chain_decode(np.frombuffer(d[:m], np.uint8))[0]) - 1
-            head = np.frombuffer(d[m : m + size], np.uint8)
-            sel = np.repeat(head & 15, (head >> 4).astype(np.int64) + 1)
-            sels.append(sel.astype(np.int64))
-            lanes.append(np.full(len(sel), k))
-            tails.append(d[m + size :])
-        if not sels:
+        if not len(data):
             return out
-        sel, lane = np.concatenate(sels), np.concatenate(lanes)
+        size, rest = split_chains(data, np.ones(len(data), np.int64))
+        begin = np.cumsum([len(d) for d in rest]) - [len(d) for d in rest]
+        head = np.frombuffer(b"".join(rest), np.uint8)[ragged(begin, size)]
+        times = (head >> 4).astype(np.int64) + 1
+        sel, lane = np.repeat((head & 15).astype(np.int64), times), np.repeat(np.repeat(np.arange(len(data)), size), times)
+        tails = [d[k:] for d, k in zip(rest, size.tolist(), strict=True)]
         groups = np.array(LANE_GROUPS)
         field, begin = joined_bits(tails)
         count, width, bits = groups[sel, 0], groups[sel, 1], groups[sel, 2]
-        upto, per = np.cumsum(count) - count, np.array([len(s) for s in sels])
+        upto, per = np.cumsum(count) - count, np.bincount(lane, minlength=len(data))
         lead = np.concatenate([[0], np.cumsum(per)])[:-1]
         inner = upto - np.append(upto, 0)[np.minimum(lead, len(upto))][lane]
         count = np.minimum(count, n[lane] - inner)

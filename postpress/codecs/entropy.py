@@ -7,7 +7,7 @@ import numpy as np
 from . import ans
 from .base import Codec, checked, coded, owners
 from .bits import ONE, U, chain_decode, chain_encode, joined_bits, magnitudes, pack, ragged, unpack
-from .classic import ByteChain, Interpolative, block_max, blocks_of, by_owner, sums
+from .classic import ByteChain, Interpolative, block_max, blocks_of, by_owner, split_chains, sums
 from .frames import Buckets, ByteFrame, Model, normalise_bytes
 from ..functions.columns import S16
 
@@ -17,31 +17,31 @@ def _chained(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return chain_encode(counts.astype(np.uint64) + ONE)
 
 
-def split_chains(data: list[bytes], counts: np.ndarray) -> tuple[np.ndarray, list[bytes]]:
-    """The first counts[k] chained numbers of each byte string, and what is behind them."""
-    raw = np.frombuffer(b"".join(data), np.uint8)
-    at = np.concatenate([[0], np.cumsum([len(d) for d in data])]).astype(np.int64)
-    ends = np.flatnonzero(raw < 128)
-    first = np.searchsorted(ends, at[:-1])
-    stop = np.where(counts > 0, np.append(ends, 0)[np.minimum(first + counts - 1, len(ends))] + 1, at[:-1])
-    numbers = chain_decode(raw[ragged(at[:-1], stop - at[:-1])]).astype(np.int64) - 1
-    return numbers, [raw[a:b].tobytes() for a, b in zip(stop.tolist(), at[1:].tolist(), strict=True)]
+def lanes_of(n: np.ndarray, lane: int) -> tuple[np.ndarray, np.ndarray]:
+    """Lanes of lists of n symbols (one at least), and the symbols of each lane: equal shares, none over `lane` (0: no bound)."""
+    parts = np.maximum(1, -(-n // lane)) if lane else np.ones(len(n), np.int64)
+    share = -(-n // parts)
+    inner = ragged(np.zeros(len(n)), parts)
+    return parts, np.clip(np.repeat(n, parts) - inner * np.repeat(share, parts), 0, np.repeat(share, parts))
 
 
 class AnsByteChain(Codec):
-    """Byte chains of a list, then one stream under the global byte frame; with split, later bytes have their own frame."""
+    """Byte chains of a list, then one stream under the global byte frame; with split, later bytes have their own frame.
+
+    lane: streams of more symbols are cut into lanes with a state each, which step on side by side.
+    """
 
     trains = "bytes"
 
-    def __init__(self, frames: list[ByteFrame], unit: int = 1):
-        self.frames, self.unit = frames, unit
-        self.name = "ans_bytechain" + ("_split" if len(frames) > 1 else "") + ("" if frames[0].layout == "range" else f"_{frames[0].layout}")
+    def __init__(self, frames: list[ByteFrame], unit: int = 1, lane: int = 0):
+        self.frames, self.unit, self.lane = frames, unit, lane
+        self.name = "ans_bytechain" + ("_split" if len(frames) > 1 else "") + ("" if frames[0].layout == "range" else f"_{frames[0].layout}") + (f"_lanes{lane}" if lane else "")
 
     @classmethod
-    def fit(cls, histogram: np.ndarray, m_bits: int = 12, layout: str = "range", split: bool = False, unit: int = 1):
+    def fit(cls, histogram: np.ndarray, m_bits: int = 12, layout: str = "range", split: bool = False, unit: int = 1, lane: int = 0):
         """histogram: 2 x 256 counts of first and later bytes."""
         rows = histogram if split else histogram.sum(0, keepdims=True)
-        return cls([ByteFrame(normalise_bytes(r.tolist(), m_bits), layout) for r in rows], unit)
+        return cls([ByteFrame(normalise_bytes(r.tolist(), m_bits), layout) for r in rows], unit, lane)
 
     def _streams(self, values, offsets):
         raw, n = chain_encode(checked(values))
@@ -54,25 +54,44 @@ class AnsByteChain(Codec):
     def encode(self, values, offsets):
         streams = self._streams(values, offsets)
         lists = len(offsets) - 1
-        got = [ans.bytes_encode(x, np.concatenate([[0], np.cumsum(n)]), f, self.unit) for (x, n), f in zip(streams, self.frames, strict=True)]
-        # the number of later bytes, and with split the first stream's bytes, stand in front
-        numbers = [streams[0][1] - np.diff(offsets) if len(streams) == 1 else streams[1][1]]
-        if len(streams) > 1:
-            numbers.append(np.array([len(d) for d in got[0]], np.int64))
-        raw, size = _chained(np.stack(numbers, 1).reshape(-1))
-        framing = size.reshape(lists, -1).sum(1)
+        payload, owner = [], []
+        for (x, n), f in zip(streams, self.frames, strict=True):
+            parts, length = lanes_of(n, self.lane)
+            payload += ans.bytes_encode(x, np.concatenate([[0], np.cumsum(length)]), f, self.unit)
+            owner.append(np.repeat(np.arange(lists), parts))
+        # the number of later bytes, then the bytes of all lanes but the last, stand in front of the lanes, stream by stream
+        owner = np.concatenate(owner)
+        order = np.argsort(owner, kind="stable")
+        sizes, owner = np.array([len(p) for p in payload], np.int64)[order], owner[order]
+        final = np.append(owner[1:] != owner[:-1], True) if len(owner) else np.zeros(0, bool)
+        later = streams[0][1] - np.diff(offsets) if len(streams) == 1 else streams[1][1]
+        numbers, of = np.concatenate([later, sizes[~final]]), np.concatenate([np.arange(lists), owner[~final]])
+        place = np.argsort(of, kind="stable")
+        raw, size = _chained(numbers[place])
+        framing = np.bincount(of[place], weights=size, minlength=lists).astype(np.int64)
         heads = by_owner(raw, framing)
-        return coded([h + b"".join(p) for h, p in zip(heads, zip(*got, strict=True), strict=True)], framing=8 * framing)
+        bodies = by_owner(np.frombuffer(b"".join(payload[k] for k in order.tolist()), np.uint8), np.bincount(owner, weights=sizes, minlength=lists).astype(np.int64))
+        return coded([h + d for h, d in zip(heads, bodies, strict=True)], framing=8 * framing)
 
     def decode(self, data, n):
-        k = len(self.frames)
-        numbers, rest = split_chains(data, np.full(len(data), k, np.int64))
-        numbers = numbers.reshape(-1, k)
-        if k == 1:
-            return chain_decode(ans.bytes_decode(rest, n + numbers[:, 0], self.frames[0], self.unit).astype(np.uint8))
-        cut = numbers[:, 1].tolist()
-        first = ans.bytes_decode([d[:c] for d, c in zip(rest, cut, strict=True)], n, self.frames[0], self.unit).astype(np.uint8)
-        later = ans.bytes_decode([d[c:] for d, c in zip(rest, cut, strict=True)], numbers[:, 0], self.frames[1], self.unit).astype(np.uint8)
+        later, rest = split_chains(data, np.ones(len(data), np.int64))
+        lengths = [n + later] if len(self.frames) == 1 else [n, later]
+        lanes = [lanes_of(x, self.lane) for x in lengths]
+        total = sum(parts for parts, _ in lanes)
+        known, rest = split_chains(rest, total - 1)
+        sizes = np.zeros(int(total.sum()), np.int64)
+        final = np.cumsum(total) - 1
+        sizes[np.delete(np.arange(len(sizes)), final)] = known
+        sizes[final] = np.array([len(d) for d in rest], np.int64) - np.bincount(np.repeat(np.arange(len(data)), total - 1), weights=known, minlength=len(data)).astype(np.int64)
+        payload = by_owner(np.frombuffer(b"".join(rest), np.uint8), sizes)
+        out, skip = [], np.zeros(len(data), np.int64)
+        for (parts, length), f in zip(lanes, self.frames, strict=True):
+            at = ragged(np.cumsum(total) - total + skip, parts)
+            out.append(ans.bytes_decode([payload[k] for k in at.tolist()], length, f, self.unit).astype(np.uint8))
+            skip = skip + parts
+        if len(out) == 1:
+            return chain_decode(out[0])
+        first, later = out
         # a list's first bytes take later ones until a byte without the mark; both streams are in list order
         out, at = bytearray(), 0
         for b in first.tolist():

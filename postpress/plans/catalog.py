@@ -355,6 +355,7 @@ VARIANTS = {
     "ans_bytechain_spread": ("ans_bytechain", {"layout": "spread"}),
     "ans_bytechain_table": ("ans_bytechain", {"layout": "table"}),
     "ans_bytechain_wide": ("ans_bytechain", {"unit": 4}),
+    "ans_bytechain_lanes": ("ans_bytechain", {"lane": 512}),
     "ans_wordpack_60": ("ans_wordpack", {"k_bits": 60, "inline": True}),
     "ans_wordpack_28": ("ans_wordpack", {"k_bits": 28}),
     "ans_wordpack_128": ("ans_wordpack", {"k_bits": 128}),

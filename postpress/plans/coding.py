@@ -146,7 +146,7 @@ def train(lists: DataFrame, stream: str, kind: str, sample: float | None = None,
             hist[c, b] = n
         if sample:
             hist += 1  # bytes that the sample lacks stay codable
-        return AnsByteChain.fit(hist, o.get("m_bits", 12), o.get("layout", "range"), o.get("split", False), o.get("unit", 1))
+        return AnsByteChain.fit(hist, o.get("m_bits", 12), o.get("layout", "range"), o.get("split", False), o.get("unit", 1), o.get("lane", 0))
     s = tuple(range(64)) if plan.trains == "ranges" else reach(lists, stream, plan)
     got = counts(lists, stream, plan, s, sample)
     if plan.trains == "ranges":

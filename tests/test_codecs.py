@@ -57,7 +57,7 @@ def all_codecs(v, off):
     yield from (classic.WordPack(x) for x in ("9", "16", "28r", "64"))
     yield from (classic.BlockPack(), classic.BlockPack(S26, 16), classic.BlockPack(selectors="grouped"))
     fit = entropy.AnsByteChain.fit
-    yield from (fit(hist), fit(hist, split=True), fit(hist, layout="spread"), fit(hist, layout="table"), fit(hist, unit=4))
+    yield from (fit(hist), fit(hist, split=True), fit(hist, layout="spread"), fit(hist, layout="table"), fit(hist, unit=4), fit(hist, lane=64), fit(hist, split=True, lane=50), fit(hist, layout="table", lane=300))
     yield from (entropy.AnsBlockPack(bm), entropy.AnsBlockPack(bm, 16), entropy.AnsBlockPack(bm, unit=2), entropy.AnsBlockPack(bm, selector_frame=selectors), entropy.AnsBlockPack(block_model(v, off, FIB16, buckets=fib)))
     yield from (entropy.AnsWordPack(wm), entropy.AnsWordPack(wm, 60, True), entropy.AnsWordPack(wm, selector_frame=selectors), entropy.AnsWordPack(word_model(v, off, FIB16, buckets=fib)), entropy.AnsWordPack(wm, 128))
     yield from (entropy.ByteFirst(entropy.AnsBlockPack(block_model(raw_values, raw_off))), entropy.ByteFirst(entropy.AnsWordPack(word_model(raw_values, raw_off))), entropy.Exceptions(entropy.AnsBlockPack(block_model(low, off))))
