@@ -60,3 +60,15 @@ def test_edges(spark, make_docs):
     for _, f in corpus_pipeline.STAGES:
         empty = materialise(f(spark, empty, ""), "empty")
     assert empty.collect() == []
+
+
+def test_clashing_columns_pass_all_stages(spark, make_docs):
+    names = ["q", "bins", "left", "whole", "last", "bin", "_size", "_pattern", "_draw", "_copy", "d", "digest", "key", "keys", "_gone", "class_id", "salt", "kept", "n_words"]
+    docs = make_docs([(k, " ".join(f"the w{k * 100 + j} of" for j in range(60)) + (" mail a.b@c.org" if k % 2 else ""), "ab"[k % 2]) for k in range(12)])
+    for i, n in enumerate(names):
+        docs = docs.withColumn(n, F.col("doc_id") * 100 + i)
+    for name, f in corpus_pipeline.STAGES[:-1]:
+        docs = materialise(f(spark, docs, ""), name)
+        rows = docs.collect()
+        assert rows and all(r[n] == r.doc_id * 100 + i for r in rows for i, n in enumerate(names)), name
+    assert corpus_pipeline.STAGES[-1][1](spark, docs, "").count() == docs.count()
