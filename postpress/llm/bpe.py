@@ -32,6 +32,10 @@ CACHE_WORDS = 200_000
 CACHE_CHARS = 64
 #: Pairs whose check a task keeps.
 MOST_PAIRS = 250_000
+#: A pair of tokens is one whole number, which takes less than half a tuple's memory.
+KEY_BITS = 32
+#: Text bytes whose ids, printed ids and decoded bytes are gathered at once: a gather takes many bytes for each of them.
+GATHER_BYTES = 1 << 17
 #: Fixed value: the pattern that splits text into words.
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
@@ -69,19 +73,20 @@ class Vocabulary:
         self.print_offsets = np.concatenate([[0], np.cumsum(self.print_lengths)])
         self.print_bytes = np.frombuffer(b"".join(printed), np.uint8)
         # a merge's rank, the token it makes, and the two parts of each token
-        self.rank: dict[tuple[int, int], int] = {}
+        self.rank: dict[int, int] = {}
         self.made, self.left, self.right = [-1] * size, [-1] * size, [-1] * size
         for k, m in enumerate(spec["model"]["merges"]):
             a, b = m if isinstance(m, list) else m.split(" ")
             pair, whole = (known[a], known[b]), known[a + b]
-            if pair not in self.rank:
-                self.rank[pair] = k
+            key = pair[0] << KEY_BITS | pair[1]
+            if key not in self.rank:
+                self.rank[key] = k
                 if self.made[whole] < 0:
                     self.made[whole], (self.left[whole], self.right[whole]) = k, pair
         single = {t[0]: i for i, t in enumerate(self.tokens) if len(t) == 1}
         self.single = [single[b] for b in range(256)]
         self._automaton(size)
-        self.pairs: dict[tuple[int, int], bool] = {}
+        self.pairs: dict[int, bool] = {}
 
     def _stands(self, token: int) -> bool:
         """Whether the merge loop over the token's own bytes ends in that token: it does if its two parts stand
@@ -96,7 +101,7 @@ class Vocabulary:
         """
         rank, made, limit = self.rank, self.made, until
         while True:
-            k = rank.get((a, b))
+            k = rank.get(a << KEY_BITS | b)
             if k is not None and k < limit:
                 return False
             if made[a] > made[b]:
@@ -126,7 +131,7 @@ class Vocabulary:
 
     def compatible(self, a: int, b: int) -> bool:
         """Whether the merge loop leaves tokens a and b side by side."""
-        key = (a, b)
+        key = a << KEY_BITS | b
         found = self.pairs.get(key)
         if found is None:
             if len(self.pairs) > MOST_PAIRS:
@@ -209,6 +214,30 @@ class Encoder:
         return b"".join(out)
 
 
+def digests(enc: Encoder, batches: Iterator[pa.RecordBatch], with_ids: bool = False) -> Iterator[pa.RecordBatch]:
+    """Counts and digests of (doc_id, text) batches, in pieces."""
+    for batch in batches:
+        for piece, _, _ in chunks(batch, "text", GATHER_BYTES):
+            coded = [enc.encode(t) for t in column(piece, "text").to_pylist()]
+            counts = np.array([len(c) // 4 for c in coded], np.int64)
+            ids = np.frombuffer(b"".join(coded), "<u4").astype(np.int64)
+            ends = np.cumsum(counts)
+            plain, plain_n = enc.voc.decode(ids)
+            shown, shown_n = enc.voc.printed(ids)
+            text_at, show_at = (np.concatenate([[0], np.cumsum(n)])[np.concatenate([[0], ends])] for n in (plain_n, shown_n))
+            texts, prints = plain.tobytes(), shown.tobytes()
+            id_sha, text_sha = [], []
+            for k in range(len(coded)):
+                id_sha.append(hashlib.sha256(prints[show_at[k] : max(show_at[k], show_at[k + 1] - 1)]).hexdigest())
+                text_sha.append(hashlib.sha256(texts[text_at[k] : text_at[k + 1]].decode("utf-8", "replace").encode()).hexdigest())
+            arrays = [column(piece, "doc_id"), pa.array(counts), pa.array(id_sha), pa.array(text_sha)]
+            names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
+            if with_ids:
+                arrays.append(pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]).astype(np.int32)), pa.array(ids.astype(np.int32))))
+                names.append("ids")
+            yield pa.RecordBatch.from_arrays(arrays, names)
+
+
 def encode_digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
     """Per document: token count, digest of the printed ids, digest of the text decoded from the ids (and the ids)."""
     rows = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
@@ -216,26 +245,7 @@ def encode_digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", tex
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = Encoder(vocabulary)  # the task's own: a worker that lives on holds no tables
-        for batch in batches:
-            for piece, _, _ in chunks(batch, "text", 1 << 20):
-                coded = [enc.encode(t) for t in column(piece, "text").to_pylist()]
-                counts = np.array([len(c) // 4 for c in coded], np.int64)
-                ids = np.frombuffer(b"".join(coded), "<u4").astype(np.int64)
-                ends = np.cumsum(counts)
-                plain, plain_n = enc.voc.decode(ids)
-                shown, shown_n = enc.voc.printed(ids)
-                text_at, show_at = (np.concatenate([[0], np.cumsum(n)])[np.concatenate([[0], ends])] for n in (plain_n, shown_n))
-                texts, prints = plain.tobytes(), shown.tobytes()
-                id_sha, text_sha = [], []
-                for k in range(len(coded)):
-                    id_sha.append(hashlib.sha256(prints[show_at[k] : max(show_at[k], show_at[k + 1] - 1)]).hexdigest())
-                    text_sha.append(hashlib.sha256(texts[text_at[k] : text_at[k + 1]].decode("utf-8", "replace").encode()).hexdigest())
-                arrays = [column(piece, "doc_id"), pa.array(counts), pa.array(id_sha), pa.array(text_sha)]
-                names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
-                if with_ids:
-                    arrays.append(pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]).astype(np.int32)), pa.array(ids.astype(np.int32))))
-                    names.append("ids")
-                yield pa.RecordBatch.from_arrays(arrays, names)
+        yield from digests(enc, batches, with_ids)
         del enc
         trim()
 

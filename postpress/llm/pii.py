@@ -411,21 +411,29 @@ def mask(text: str, spans: list[tuple[int, int, int]]) -> str:
     return "".join(out) + text[at:]
 
 
+#: Text bytes whose spans are found at once on the way to a redacted table: the arrays take many bytes for each of them.
+REDACT_BYTES = 1 << 20
+
+
+def redacted(tagger: Tagger, batches: Iterator[pa.RecordBatch], text_col: str) -> Iterator[pa.RecordBatch]:
+    """batches with masked texts, in pieces."""
+    for batch in batches:
+        for piece, raw, off in chunks(batch, text_col, REDACT_BYTES):
+            texts = column(piece, text_col)
+            found = spans_of(raw, off, texts, tagger)
+            new = [t if not s else mask(t, s) for t, (_, s) in zip(texts.to_pylist(), found, strict=True)]
+            arrays = list(piece.columns)
+            arrays[piece.schema.get_field_index(text_col)] = pa.array(new, texts.type)
+            yield pa.RecordBatch.from_arrays(arrays, names=piece.schema.names)
+        trim()
+
+
 def redact(docs: DataFrame, field: Field | None = None, text_col: str = "text", length_col: str | None = None) -> DataFrame:
     """docs with all spans replaced by their kind; null texts stay null; length_col: code points of the new text."""
     field = field or production_field()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tagger = Tagger(field)
-        for batch in batches:
-            for piece, raw, off in chunks(batch, text_col, 2 << 20):
-                texts = column(piece, text_col)
-                found = spans_of(raw, off, texts, tagger)
-                new = [t if not s else mask(t, s) for t, (_, s) in zip(texts.to_pylist(), found, strict=True)]
-                arrays = list(piece.columns)
-                arrays[piece.schema.get_field_index(text_col)] = pa.array(new, texts.type)
-                yield pa.RecordBatch.from_arrays(arrays, names=piece.schema.names)
-            trim()
+        yield from redacted(Tagger(field), batches, text_col)
 
     out = docs.mapInArrow(run, docs.schema)
     if length_col:

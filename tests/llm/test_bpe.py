@@ -58,3 +58,18 @@ def test_edges(make_docs):
     empty = hashlib.sha256(b"").hexdigest()
     assert [(r.n_tokens, r.ids_sha256, r.decoded_sha256) for r in rows if r.doc_id in (1, 2)] == [(0, empty, empty)] * 2
     assert bpe.encode_digests(docs.where("false"), PATH).collect() == []
+
+
+def test_a_worker_gathers_small_pieces(encoder):
+    import tracemalloc
+
+    import pyarrow as pa
+
+    texts = ["the mix of words and 12 numbers\n" * 60] * 1000
+    batch = pa.RecordBatch.from_arrays([pa.array(range(1000)), pa.array(texts)], ["doc_id", "text"])
+    tracemalloc.start()
+    n = sum(b.num_rows for b in bpe.digests(encoder, iter([batch])))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert n == 1000 and peak < 16 << 20  # 2 MB of text
+    assert all(isinstance(k, int) for k in (*encoder.voc.rank, *encoder.voc.pairs))

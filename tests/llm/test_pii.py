@@ -152,3 +152,13 @@ def test_templates_that_the_generator_lacks(field):
     assert sum("secret" in found(t) for t in secrets) >= 3
     plain = ["Chapter 12 covers 1999 to 2004 in 30 pages.", "The meeting is at 10:30 on 2024-05-01.", "Version 2.1.4 was released in March", "A token of thanks was given to the secretary.", "He scored 45-31 against them", "Zip 90210 and room 404"]
     assert sum(bool(found(t)) for t in plain) <= 1, [found(t) for t in plain]
+
+
+def test_pieces_on_the_way_to_a_redacted_table_are_small():
+    import pyarrow as pa
+
+    texts = ["write to ann@example.org or call +44 20 7946 0958 now " * 40] * 2000
+    batch = pa.RecordBatch.from_arrays([pa.array(texts)], ["text"])
+    got = list(pii.redacted(pii.Tagger(pii.production_field()), iter([batch]), "text"))
+    assert sum(b.num_rows for b in got) == 2000
+    assert max(b.get_total_buffer_size() for b in got) <= 2 << 20 and len(got) == -(-sum(map(len, texts)) // (1 << 20))
