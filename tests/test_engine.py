@@ -297,3 +297,18 @@ def test_round_trip_moves_nothing(spark):
     lists = spark.read.schema("term string, seg int, base long, n long, gaps array<long>, freqs array<long>").parquet(_lists(spark))
     plan = coding.round_trip(lists, "blockpack")._jdf.queryExecution().executedPlan().toString()
     assert "Exchange" not in plan and "Window" not in plan
+
+
+def test_streams_go_to_files_in_order_of_time(spark, monkeypatch):
+    monkeypatch.setattr(segments, "write_by_time", lambda events, path, write=segments.write_by_time: write(events, path, 1500))
+    events = tables.read_table(spark, SF, "events")
+    path = fresh_path(spark, "by-time")
+    assert segments.write_by_time(events, path) == 7
+    ranges = spark.read.parquet(path).groupBy(F.input_file_name().alias("f")).agg(F.min("ts").alias("a"), F.max("ts").alias("z"), F.count("*").alias("n")).orderBy("a").collect()
+    assert len(ranges) == 7 and all(x.z < y.a for x, y in zip(ranges, ranges[1:])) and max(x.n for x in ranges) < 1700
+    assert [x.f for x in ranges] == sorted((x.f for x in ranges), key=lambda f: os.stat(f.removeprefix("file://")).st_mtime_ns)
+    got = catalog.queries()["stream_deduplicated"](spark, SF)
+    assert "LocalTableScan" not in got._jdf.queryExecution().executedPlan().toString()  # a table in the driver's memory
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, events.select("event_id", "event_type").collect()))
+    last = catalog.queries()["stream_last_docids"](spark, SF)
+    assert {tuple(x) for x in last.collect()} == {tuple(x) for x in segments.last_docids(events).select(*last.columns).collect()}
