@@ -299,6 +299,22 @@ def test_round_trip_moves_nothing(spark):
     assert "Exchange" not in plan and "Window" not in plan
 
 
+def test_phrases_move_starts_of_rare_terms_alone(spark):
+    from postpress.operators import query
+
+    r = __import__("random").Random(5)
+    texts = [[r.choice("abc") for _ in range(r.randint(0, 40))] for _ in range(300)]
+    for k in range(0, 300, 60):
+        texts[k] += ["rare", "a", "b"]
+    asked = {1: ["a", "b"], 2: ["a", "rare", "a", "b"], 3: ["b", "nowhere"], 4: ["c"], 5: ["a", "a", "a"], 6: ["rare", "a", "b", "c"]}
+    docs = spark.createDataFrame(list(enumerate(texts)), "docid bigint, ws array<string>")
+    queries = spark.createDataFrame([(q, k, t) for q, ts in asked.items() for k, t in enumerate(ts)], "qid bigint, place int, term string")
+    want = {(q, d, n) for q, ts in asked.items() for d, ws in enumerate(texts) if (n := sum(ws[i : i + len(ts)] == ts for i in range(len(ws))))}
+    assert {tuple(x) for x in query.phrases(docs, F.col("ws"), queries).collect()} == want
+    starts = query.anchored(docs, F.col("ws"), queries).collect()
+    assert sum(len(x.starts) for x in starts if x.qid in (2, 6)) <= 10 and not any(x.qid == 3 for x in starts)
+
+
 def test_streams_go_to_files_in_order_of_time(spark, monkeypatch):
     monkeypatch.setattr(segments, "write_by_time", lambda events, path, write=segments.write_by_time: write(events, path, 1500))
     events = tables.read_table(spark, SF, "events")
