@@ -328,3 +328,16 @@ def test_streams_go_to_files_in_order_of_time(spark, monkeypatch):
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, events.select("event_id", "event_type").collect()))
     last = catalog.queries()["stream_last_docids"](spark, SF)
     assert {tuple(x) for x in last.collect()} == {tuple(x) for x in segments.last_docids(events).select(*last.columns).collect()}
+
+
+@pytest.mark.parametrize("name", ["ans_worked_states"])
+def test_worked_frames_follow_the_table(spark, tmp_path, name):
+    tables.read_table(spark, SF, "lineitem").where("l_orderkey % 3 = 0").write.parquet(f"{tmp_path}/lineitem.parquet")
+    got = catalog.queries()[name](spark, str(tmp_path)).toPandas()
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW lineitem AS SELECT * FROM '{tmp_path}/lineitem.parquet/*.parquet'")
+    want = con.sql(catalog.oracle_sql()[name]).df()
+    assert rows(got) == rows(want)
+    assert len(got) != len(catalog.queries()[name](spark, SF).toPandas()) or name == "normalise_worked"
+    if name == "normalise_worked":
+        assert got.n.sum() == tables.read_table(spark, str(tmp_path), "lineitem").count()
