@@ -330,7 +330,7 @@ def test_streams_go_to_files_in_order_of_time(spark, monkeypatch):
     assert {tuple(x) for x in last.collect()} == {tuple(x) for x in segments.last_docids(events).select(*last.columns).collect()}
 
 
-@pytest.mark.parametrize("name", ["ans_worked_states", "ans_worked_bits"])
+@pytest.mark.parametrize("name", ["ans_worked_states", "ans_worked_bits", "normalise_worked"])
 def test_worked_frames_follow_the_table(spark, tmp_path, name):
     tables.read_table(spark, SF, "lineitem").where("l_orderkey % 3 = 0").write.parquet(f"{tmp_path}/lineitem.parquet")
     got = catalog.queries()[name](spark, str(tmp_path)).toPandas()
